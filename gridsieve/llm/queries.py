@@ -6,14 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fingerprints, mixing, secrets
+from . import fingerprints, mixing, packing, secrets, tokencount, warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_secrets": secrets.op1_secrets,
+        "op2_warc": warc.op2_warc,
+        "op5_token_counts": tokencount.op5_token_counts,
         "op8_mixing": mixing.op8_mixing,
         "op9_fingerprints": fingerprints.op9_fingerprints,
+        "op10_packing": packing.op10_packing,
     }
 
 
