@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fingerprints, mixing, packing, secrets, tokencount, warc
+from . import fingerprints, jaccard, mixing, packing, secrets, tokencount, warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_secrets": secrets.op1_secrets,
         "op2_warc": warc.op2_warc,
         "op5_token_counts": tokencount.op5_token_counts,
+        "op6_jaccard": jaccard.op6_jaccard,
         "op8_mixing": mixing.op8_mixing,
         "op9_fingerprints": fingerprints.op9_fingerprints,
         "op10_packing": packing.op10_packing,
