@@ -6,13 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fingerprints, jaccard, mixing, packing, secrets, tokencount, warc
+from . import fingerprints, jaccard, mixing, packing, repeats, secrets, tokencount, warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_secrets": secrets.op1_secrets,
         "op2_warc": warc.op2_warc,
+        "op3_repeats": repeats.op3_repeats,
         "op5_token_counts": tokencount.op5_token_counts,
         "op6_jaccard": jaccard.op6_jaccard,
         "op8_mixing": mixing.op8_mixing,
