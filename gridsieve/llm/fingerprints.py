@@ -17,10 +17,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table, text_of
+from .common import stored, table, text_of
 
 #: Rows aimed at in each range of ids, and the most ranges.
 ROWS_PER_RANGE, MOST_RANGES, COARSE = 800, 8192, 64
+#: Bits by which texts without copies are told apart before texts move.
+BITMAP_BITS = 1 << 22
 
 
 def canonical(text: Column) -> Column:
@@ -39,21 +41,32 @@ def _hex(h1: Column, h2: Column) -> Column:
     return F.lower(F.concat(F.lpad(F.hex(h1), 16, "0"), F.lpad(F.hex(h2), 16, "0")))
 
 
+def may_have_copies(rows: DataFrame) -> DataFrame:
+    """The rows whose digest may occur more than once, by a bitmap of fixed size over one half of the digest."""
+    twice = rows.groupBy("_h1", "_h2").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1")
+    place = F.pmod(F.col("_h1"), F.lit(BITMAP_BITS))
+    maps = twice.groupBy(F.bitmap_bucket_number(place).alias("_bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(place)).alias("_bits"))
+    rows = rows.withColumn("_bucket", F.bitmap_bucket_number(place)).withColumn("_bit", F.bitmap_bit_position(place))
+    rows = rows.join(F.broadcast(maps), "_bucket")  # at most BITMAP_BITS / 8 bytes
+    byte = F.conv(F.hex(F.substring(F.col("_bits"), (F.col("_bit") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    return rows.where(F.pmod(F.floor(byte / F.pow(F.lit(2), F.pmod("_bit", F.lit(8)))), F.lit(2)) == 1).drop("_bucket", "_bit", "_bits")
+
+
 def collisions(docs: DataFrame) -> DataFrame:
     """(h1, h2, canon, ordinal) of the texts whose digest another canonical text has too: as a rule none.
 
-    Digests are counted first, on rows of three longs; only texts of digests that occur more than
-    once are compared, and a group of copies collapses to its least and greatest text in each map task.
+    Digests are counted on rows of two longs; the texts that may have a copy are compared as bytes, a
+    group of copies collapsing to one text in each map task.
     """
-    rows = docs.select(text_of().alias("_t")).withColumn("_c", canonical(F.col("_t")))
+    rows = docs.select(text_of().alias("_t")).select(canonical(F.col("_t")).alias("_c"))
     h1, h2 = wide_hash(F.col("_c"))
     rows = rows.select(h1.alias("_h1"), h2.alias("_h2"), "_c")
-    twice = rows.groupBy("_h1", "_h2").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("_h1", "_h2")
-    same = rows.join(twice, ["_h1", "_h2"], "left_semi")
-    mixed = same.groupBy("_h1", "_h2").agg(F.min("_c").alias("_lo"), F.max("_c").alias("_hi")).where("_lo <> _hi")
-    texts = same.join(mixed.select("_h1", "_h2"), ["_h1", "_h2"], "left_semi").distinct()
+    texts = may_have_copies(rows).distinct()
+    mixed = stored(texts.groupBy("_h1", "_h2").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("_h1", "_h2"), "collisions")
+    if not mixed.limit(1).count():
+        return mixed.withColumn("_c", F.lit("")).withColumn("_ordinal", F.lit(0))
     order = Window.partitionBy("_h1", "_h2").orderBy("_c")
-    return texts.withColumn("_ordinal", F.row_number().over(order) - 1)
+    return stored(texts.join(mixed, ["_h1", "_h2"], "left_semi").withColumn("_ordinal", F.row_number().over(order) - 1), "collisions")
 
 
 def fingerprint_groups(docs: DataFrame) -> DataFrame:
