@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fingerprints, jaccard, mixing, packing, repeats, secrets, tokencount, warc
+from . import fingerprints, jaccard, mixing, packing, repeats, secrets, tokencount, toxicity, vectors, warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,8 +14,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_secrets": secrets.op1_secrets,
         "op2_warc": warc.op2_warc,
         "op3_repeats": repeats.op3_repeats,
+        "op4_toxicity": toxicity.op4_toxicity,
         "op5_token_counts": tokencount.op5_token_counts,
         "op6_jaccard": jaccard.op6_jaccard,
+        "op7_vectors": vectors.op7_vectors,
         "op8_mixing": mixing.op8_mixing,
         "op9_fingerprints": fingerprints.op9_fingerprints,
         "op10_packing": packing.op10_packing,
