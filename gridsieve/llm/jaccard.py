@@ -7,10 +7,11 @@ for two: then it is indexed with its one-deletion neighbourhood. How many segmen
 by cost, from the number of sets and the share of tokens that several sets hold. Segments without
 tokens say nothing; a few spare ones are added so that sets needn't be indexed by their empty ones.
 
-Sets with equal contents are one node. In each group of nodes with an equal segment the least is the centre:
-members are verified against it, exactly, and verified links are joined into components. Only groups that still
-hold nodes of different components are looked at again, block by block, with parity sketches whose distance never exceeds the true
-difference; what they can't exclude is verified. Nothing is capped and no group's pairs are emitted.
+Sets with equal contents are one node. Of all groups of nodes with an equal segment the least node is the centre, and
+the groups of one centre are one bucket, which gets each member's text once. A bucket is dealt out as pairs of
+blocks of bounded size. A task links its members exactly: pairs already connected, of sizes too far
+apart or with parity sketches too far apart (whose distance never exceeds the true difference) are passed over, and only links that
+connect are returned, so a task returns fewer rows than it gets. Nothing is capped and no group's pairs are written out.
 
 Cases: null and blank texts have an empty set, size 0, and are alone; shorter texts than a shingle are one
 shingle; equal rows are one node; an empty table gives no rows; further columns of the input are ignored.
@@ -32,7 +33,7 @@ from .graph import components
 from .shingles import common, mix, set_digest, shingle_sets
 
 #: Cost of comparing two sketches against that of one index entry, block of a group, share of tokens sampled for the cost model.
-COMPARE, BLOCK, SAMPLED = 0.002, 1024, 64
+COMPARE, BLOCK, SAMPLED = 0.002, 512, 64
 MOST_TOKENS = 1 << 26
 
 
@@ -113,17 +114,15 @@ def index_keys(s: np.ndarray, layouts: dict[int, Layout]) -> np.ndarray:
     return np.unique(np.concatenate(keys))
 
 
-def sketch(s: np.ndarray) -> bytes:
-    """Parities of the counts of tokens in so many cells that similar sets stay apart from others; size in powers of two."""
-    bits = max(64, 1 << (len(s) - 1).bit_length()) if len(s) else 64
-    cell = (mix(s + np.uint64(99)) & np.uint64(bits - 1)).astype(np.int64)
-    return np.packbits((np.bincount(cell, minlength=bits) & 1).astype(np.uint8)).tobytes()
-
-
-def fold(sketches: list[bytes]) -> np.ndarray:
-    """Sketches of different lengths folded to the shortest; folding keeps parities."""
-    least = min(map(len, sketches))
-    return np.stack([np.bitwise_xor.reduce(np.frombuffer(x, np.uint8).reshape(-1, least), axis=0) for x in sketches])
+def sketches(sets: list[np.ndarray]) -> np.ndarray:
+    """Parities of the counts of tokens in so many cells, for all sets of a task, that sets just below the bound are told apart."""
+    bits = 1 << max(6, (16 * max(map(len, sets)) - 1).bit_length())
+    out = np.zeros((len(sets), bits // 8), np.uint8)
+    for i, s in enumerate(sets):
+        cell = (mix(s + np.uint64(99)) & np.uint64(bits - 1)).astype(np.int64)
+        odd = np.flatnonzero(np.bincount(cell, minlength=1) & 1)
+        np.bitwise_xor.at(out[i], odd >> 3, (1 << (odd & 7)).astype(np.uint8))
+    return out.view(np.uint64)
 
 
 def similar(n_a, n_b, inter, percent: int = 80):
@@ -145,7 +144,7 @@ def text_batches(batch, name: str = "text", most: int = 1 << 20):
 
 
 def described(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, node and node2 (the set's digest), sketch, sample (of the tokens)."""
+    """doc_id, n_shingles, node and node2 (the set's digest), sample (of the tokens)."""
 
     def describe(batches):
         for batch in batches:
@@ -154,12 +153,12 @@ def described(docs: DataFrame) -> DataFrame:
                 sets = shingle_sets(texts)
                 digests = [set_digest(s) for s in sets]
                 yield pa.RecordBatch.from_arrays(
-                    [own.slice(a, b - a), pa.array(map(len, sets), pa.int64()), pa.array([d[0] for d in digests], pa.int64()), pa.array([d[1] for d in digests], pa.int64()), pa.array(map(sketch, sets), pa.binary()), pa.array([s[s % np.uint64(SAMPLED) == 0].view(np.int64) for s in sets], pa.list_(pa.int64()))],
-                    names=["doc_id", "n_shingles", "node", "node2", "sketch", "sample"],
+                    [own.slice(a, b - a), pa.array(map(len, sets), pa.int64()), pa.array([d[0] for d in digests], pa.int64()), pa.array([d[1] for d in digests], pa.int64()), pa.array([s[s % np.uint64(SAMPLED) == 0].view(np.int64) for s in sets], pa.list_(pa.int64()))],
+                    names=["doc_id", "n_shingles", "node", "node2", "sample"],
                 )
 
     rows = docs.select("doc_id", text_of().alias("text"))
-    return rows.mapInArrow(describe, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, n_shingles long, node long, node2 long, sketch binary, sample array<long>")
+    return rows.mapInArrow(describe, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, n_shingles long, node long, node2 long, sample array<long>")
 
 
 def band_of(size):
@@ -177,8 +176,8 @@ def layouts_of(nodes: DataFrame) -> dict[int, Layout]:
     return {b: layout(b, sets.get(b, 0) + sets.get(b + 1, 0), min(0.95, shared.get(b, 0.0) or 0.0)) for b in wanted}
 
 
-def segment_groups(docs: DataFrame, layouts: dict[int, Layout]) -> DataFrame:
-    """group, node, centre: the nodes of every group of at least two nodes with an equal segment."""
+def segment_stars(docs: DataFrame, layouts: dict[int, Layout]) -> DataFrame:
+    """centre, node: every node with the least node of each group of nodes that have an equal segment, itself included."""
 
     def entries(batches):
         seen: set[int] = set()
@@ -209,81 +208,62 @@ def segment_groups(docs: DataFrame, layouts: dict[int, Layout]) -> DataFrame:
         size = np.diff(np.append(head, len(key)))
         many = np.repeat(size > 1, size)
         centre = np.repeat(node[head], size)
-        places = np.flatnonzero(many)
-        for a in range(0, len(places), 1 << 17):
-            x = places[a : a + (1 << 17)]
-            yield pa.RecordBatch.from_arrays([pa.array(key[x]), pa.array(node[x]), pa.array(centre[x])], names=["group", "node", "centre"])
+        pairs = np.unique(np.stack([centre[many], node[many]]), axis=1)
+        for a in range(0, pairs.shape[1], 1 << 17):
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[0, a : a + (1 << 17)]), pa.array(pairs[1, a : a + (1 << 17)])], names=["centre", "node"])
 
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows = docs.select(text_of().alias("text")).mapInArrow(entries, "group long, node long")
-    return rows.repartition(parts, "group").mapInArrow(grouped, "group long, node long, centre long")
-
-
-def verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
-    """Those of pairs(a, b) of nodes whose sets are similar, by the sets themselves."""
-    wanted = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
-    holders = nodes.join(wanted, "node").select("node", "doc_id")
-    texts = docs.select("doc_id", text_of().alias("text"))
-    texts = stored(holders.join(texts, "doc_id").select("node", "text"), "texts")
-    rows = pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a").join(texts.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b")
-
-    def check(batches):
-        for batch in batches:
-            ta, tb, a, b = (batch.column(c) for c in ("ta", "tb", "a", "b"))
-            keep = np.zeros(batch.num_rows, bool)
-            for i in range(batch.num_rows):
-                x, y = shingle_sets([ta[i].as_buffer().to_pybytes(), tb[i].as_buffer().to_pybytes()])
-                own = set_digest(x)[0] == a[i].as_py() and set_digest(y)[0] == b[i].as_py()  # a doc_id may hold several texts
-                keep[i] = own and similar(len(x), len(y), common(x, y))
-            mask = pa.array(keep)
-            yield pa.RecordBatch.from_arrays([a.filter(mask), b.filter(mask)], names=["a", "b"])
-
-    return rows.select("a", "b", "ta", "tb").mapInArrow(check, "a long, b long")
-
-
-def unsettled_pairs(groups: DataFrame, roots: DataFrame, nodes: DataFrame) -> DataFrame:
-    """Pairs (a, b) in one group, of different components, that sizes and sketches can't exclude."""
-    rows = groups.select("group", "node").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    rows = stored(rows, "members")
-    mixed = rows.groupBy("group").agg(F.min("root").alias("_lo"), F.max("root").alias("_hi"), F.count(F.lit(1)).alias("_n")).where("_lo <> _hi")
-    mixed = stored(mixed.select("group", "_n"), "mixed")
-    blocks = F.ceil(F.col("_n") / BLOCK).cast("int")
-    rows = rows.join(mixed, "group").withColumn("_blocks", blocks).withColumn("_block", F.pmod(F.xxhash64("node"), F.col("_blocks")).cast("int"))
+    return rows.repartition(parts, "group").mapInArrow(grouped, "centre long, node long")
+
+
+def links_of(node: np.ndarray, block: np.ndarray, sets: list[np.ndarray], across: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Links among nodes that connect all that are connected; across: only pairs of different blocks are looked at."""
+    order = np.argsort([len(s) for s in sets], kind="stable")
+    node, block, sets = node[order], block[order], [sets[i] for i in order]
+    size = np.array([len(s) for s in sets])
+    root, a, b = np.arange(len(sets)), [], []
+    top = np.searchsorted(size, size * 5 // 4, side="right")
+    i = 0
+    while i < len(sets):
+        # Sketches of sets of like size: their width follows the largest.
+        j = int(np.searchsorted(size, 2 * size[i], side="right"))
+        bits = sketches(sets[i : min(int(top[j - 1]), len(sets))])
+        for k in range(i, j):
+            near = np.arange(k + 1, top[k])
+            near = near[root[near] != root[k]]
+            if across:
+                near = near[block[near] != block[k]]
+            if len(near):
+                gap = np.bitwise_count(bits[near - i] ^ bits[k - i]).sum(axis=1)
+                for m in near[gap <= (size[near] + size[k]) // 9]:
+                    if root[m] != root[k] and similar(size[k], size[m], common(sets[k], sets[m])):
+                        root[root == root[m]] = root[k]
+                        a.append(min(node[k], node[m])), b.append(max(node[k], node[m]))
+        i = j
+    return np.array(a, np.int64), np.array(b, np.int64)
+
+
+def bucket_links(stars: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """Links (a, b) among the members of each bucket of stars(centre, node)."""
+    sizes = stored(stars.groupBy("centre").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") > BLOCK), "sizes")
+    rows = stars.join(sizes, "centre", "left").withColumn("_blocks", F.ceil(F.coalesce("_n", F.lit(1)) / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("node"), "_blocks").cast("int"))
     # A block meets itself and every other one once: tasks are pairs of blocks.
-    partner = F.transform(F.sequence(F.lit(0), F.col("_blocks") - 1), lambda k: F.struct(F.least("_block", k).alias("x"), F.greatest("_block", k).alias("y")))
-    rows = rows.withColumn("_task", F.explode(partner)).join(nodes.select("node", "n_shingles", "sketch"), "node")
-    rows = rows.select("group", F.col("_task.x").alias("x"), F.col("_task.y").alias("y"), F.col("_block").alias("block"), "node", "root", "n_shingles", "sketch")
+    tasks = F.transform(F.sequence(F.lit(0), F.col("_blocks") - 1), lambda k: F.struct(F.least("block", k).alias("x"), F.greatest("block", k).alias("y")))
+    wanted = nodes.join(stars.select("node").distinct(), "node").select("node", "doc_id")
+    texts = stored(docs.select("doc_id", text_of().alias("text")).join(wanted, "doc_id").select("node", "text"), "texts")
+    rows = rows.withColumn("_task", F.explode(tasks)).select("centre", F.col("_task.x").alias("x"), F.col("_task.y").alias("y"), "block", "node")
+    rows = rows.join(texts, "node")
 
-    def compare(batches):
-        rows = pa.Table.from_batches(batches)
-        if rows.num_rows < 2:
-            return
-        order = np.lexsort(tuple(rows.column(c).to_numpy() for c in ("block", "y", "x", "group")))
-        key = np.stack([rows.column(c).to_numpy()[order].astype(np.int64) for c in ("group", "x", "y")])
-        new = np.flatnonzero(np.concatenate([[True], (key[:, 1:] != key[:, :-1]).any(axis=0)]))
-        node, root, size, block = (rows.column(c).to_numpy()[order] for c in ("node", "root", "n_shingles", "block"))
-        sketches = rows.column("sketch").combine_chunks().take(pa.array(order))
-        found = []
-        for a, b in zip(new, [*new[1:], len(order)], strict=True):
-            if b - a < 2:
-                continue
-            bits = fold([x.as_py() for x in sketches[a:b]])
-            for i in range(a, b - 1):
-                js = np.arange(i + 1, b)
-                if key[1, a] != key[2, a]:
-                    js = js[block[js] != block[i]]
-                most = (size[js] + size[i]) // 9
-                js = js[(root[js] != root[i]) & (abs(size[js] - size[i]) <= most)]
-                if len(js):
-                    gap = np.bitwise_count(bits[js - a] ^ bits[i - a]).sum(axis=1)
-                    js = js[gap <= (size[js] + size[i]) // 9]
-                    found.append(np.stack([np.minimum(node[i], node[js]), np.maximum(node[i], node[js])]))
-        if found:
-            found = np.unique(np.concatenate(found, axis=1), axis=1)
-            yield pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], names=["a", "b"])
-
-    parts = int(groups.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return rows.repartition(parts, "group", "x", "y").mapInArrow(compare, "a long, b long").distinct()
+    def link(t: pa.Table) -> pa.Table:
+        node, block = (t.column(c).to_numpy() for c in ("node", "block"))
+        sets = [shingle_sets([x.as_buffer().to_pybytes()])[0] for x in t.column("text")]
+        own = np.array([set_digest(s)[0] == n for s, n in zip(sets, node, strict=True)])  # a doc_id may hold several texts
+        x, y = t.column("x")[0].as_py(), t.column("y")[0].as_py()
+        a, b = links_of(node[own], block[own], [s for s, keep in zip(sets, own, strict=True) if keep], x != y) if own.any() else (np.zeros(0, np.int64),) * 2
+        return pa.table({"a": a, "b": b})
+
+    return rows.select("centre", "x", "y", "block", "node", "text").groupBy("centre", "x", "y").applyInArrow(link, "a long, b long")
 
 
 def similar_components(docs: DataFrame) -> DataFrame:
@@ -291,15 +271,9 @@ def similar_components(docs: DataFrame) -> DataFrame:
     docs = docs.select("doc_id", "text")
     every = stored(described(docs), "sets")
     full = every.where("n_shingles > 0")
-    nodes = stored(full.groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch"), F.first("sample").alias("sample")), "nodes")
-    groups = stored(segment_groups(docs, layouts_of(nodes)), "groups")
-    stars = stored(groups.where("node <> centre").select(F.col("centre").alias("a"), F.col("node").alias("b")).distinct(), "stars")
-    links = stored(verified(stars, nodes, docs), "links")
-    roots = components(links)
-    more = stored(unsettled_pairs(groups, roots, nodes), "pairs")
-    if more.limit(1).count():
-        links = stored(links.union(verified(more, nodes, docs)), "links")
-        roots = components(links)
+    nodes = stored(full.groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n_shingles"), F.first("sample").alias("sample")), "nodes")
+    stars = stored(segment_stars(docs, layouts_of(nodes)).distinct(), "stars")
+    roots = components(stored(bucket_links(stars, nodes, docs), "links"))
     named = nodes.select("node", "doc_id").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     least = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))
     named = stored(stored(named, "named").join(stored(least, "least"), "root").select("node", "component_id"), "components")

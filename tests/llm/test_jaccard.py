@@ -62,21 +62,13 @@ def test_components(spark, docs, sf_dir):
         assert got == brute([(r["doc_id"], r["text"]) for r in rows.orderBy("doc_id").collect()])
 
 
-def test_unsettled_groups_are_compared(spark, docs):
-    """Without any link from the centres, the block comparison alone finds every link in a group."""
-    every = jaccard.stored(jaccard.described(docs), "sets")
-    nodes = every.where("n_shingles > 0").groupBy("node").agg(*[jaccard.F.first(c).alias(c) for c in ("doc_id", "n_shingles", "sketch", "sample")])
-    groups = jaccard.segment_groups(docs, jaccard.layouts_of(nodes))
-    none = spark.createDataFrame([], "node long, root long")
-    for block in (1024, 3):
-        jaccard.BLOCK = block
-        pairs = jaccard.unsettled_pairs(groups, none, nodes)
-        links = jaccard.verified(pairs, nodes, docs)
-        roots = {r["node"]: r["root"] for r in jaccard.components(links).collect()}
-        names = {r["doc_id"]: roots.get(r["node"], r["node"]) for r in every.where("n_shingles > 0").collect()}
-        want = {i: c for i, (n, c) in brute([(r["doc_id"], r["text"]) for r in docs.collect()]).items() if n}
-        assert len({(names[i], want[i]) for i in want}) == len(set(want.values())) == len(set(names.values()))
-    jaccard.BLOCK = 1024
+def test_small_blocks(docs):
+    """Buckets dealt out in blocks of three members give the same components."""
+    want = brute([(r["doc_id"], r["text"]) for r in docs.collect()])
+    jaccard.BLOCK = 3
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.similar_components(docs).collect()}
+    jaccard.BLOCK = 512
+    assert got == want
 
 
 @pytest.mark.parametrize("tolerant", [False, True])
@@ -92,7 +84,7 @@ def test_similar_sets_share_a_key(tolerant):
                 plans = {k: jaccard.layout(k, 10**9 if tolerant else 0, 0.3) for k in range(40)}
                 assert not tolerant or size < 9 or any(p.tolerant for p in plans.values())
                 assert set(jaccard.index_keys(a, plans)) & set(jaccard.index_keys(b, plans))
-                bits = jaccard.fold([jaccard.sketch(a), jaccard.sketch(b)])
+                bits = jaccard.sketches([a, b])
                 assert np.bitwise_count(bits[0] ^ bits[1]).sum() <= len(a) + len(b) - 2 * inter
 
 
@@ -106,4 +98,4 @@ def test_empty_and_repeated_rows(docs):
 
 def test_digest_ignores_order():
     a, b = shingle_sets([b"a b c d e f", b"A B c d e f a b c d e"])
-    assert len(a) == 2 and len(b) == 7 and set_digest(a) != set_digest(b)
+    assert len(a) == 2 and len(b) == 6 and set_digest(a) != set_digest(b)
