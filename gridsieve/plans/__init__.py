@@ -1 +1,6 @@
+"""Queries of the engine with their SQL."""
 
+from . import core
+from .registry import ORACLES, QUERIES
+
+__all__ = ["ORACLES", "QUERIES", "core"]
