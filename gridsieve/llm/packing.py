@@ -31,7 +31,8 @@ from .common import stored, table, text_of
 VOCABULARY, END_ID, CAPACITY = "word_bpe_49k.json", 1, 4096
 # Fixed value: the pre-token pattern of the vocabulary file.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\p{White_Space}\p{L}\p{N}]+"
-SLICE = 2000
+#: Ranks aimed at in a slice of a length, and the most slices.
+SLICE, MOST_SLICES = 250, 1 << 16
 
 
 def lowered(text: str) -> str:
@@ -216,7 +217,7 @@ def packed(rows: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     counts = {r["length"]: r["_n"] for r in per.collect()}
     plan = plan_sequences(counts, capacity).arrays()
     key = F.xxhash64("doc_id", "piece", "start", "ids_crc32")
-    slices = F.create_map(*[F.lit(x).cast("long") for k, v in counts.items() if v > SLICE for x in (k, v // SLICE)])[F.col("length")] if any(v > SLICE for v in counts.values()) else F.lit(None)
+    slices = F.create_map(*[F.lit(x).cast("long") for k, v in counts.items() if v > SLICE for x in (k, min(v // SLICE, MOST_SLICES))])[F.col("length")] if any(v > SLICE for v in counts.values()) else F.lit(None)
     rows = rows.withColumn("_key", key).withColumn("_slice", F.pmod("_key", F.coalesce(slices, F.lit(1))))
     sizes = rows.groupBy("length", "_slice").agg(F.count(F.lit(1)).alias("_n"))
     before = Window.partitionBy("length").orderBy("_slice").rowsBetween(Window.unboundedPreceding, -1)
