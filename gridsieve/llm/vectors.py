@@ -29,8 +29,9 @@ from .common import stored, table
 from .graph import components
 
 THRESHOLD = 0.93
-#: Filters a vector passes on average, and at least; vectors in a filter, were they spread evenly; vectors of a filter compared at once.
-PASSED, LEAST, MEET, BLOCK = 16, 10, 2.0, 1024
+#: Filters a vector passes on average, and at least; vectors in a filter, were they spread evenly; vectors of a filter compared at once,
+#: and filters of so few that they are compared together.
+PASSED, LEAST, MEET, BLOCK, SMALL = 16, 10, 2.0, 1024, 24
 
 
 def cap_bound(d: int, share: float) -> float:
@@ -100,19 +101,43 @@ def meet(x: np.ndarray, count: np.ndarray, passed: list[np.ndarray], here: int,
     np.fill_diagonal(near, False)
     if block is not None:
         near &= block[:, None] != block[None, :]
-    earlier = np.concatenate([p[p < here] for p in passed])
+    before = [p[p < here] for p in passed]
+    earlier = np.concatenate(before)
     new = near
     if len(earlier) and near.any():
         names, columns = np.unique(earlier, return_inverse=True)
-        shared = np.bincount(columns) > 1
         m = np.zeros((len(x), len(names)), np.float32)
-        m[np.repeat(np.arange(len(x)), [int((p < here).sum()) for p in passed]), columns] = 1
-        m = m[:, shared]
+        m[np.repeat(np.arange(len(x)), list(map(len, before))), columns] = 1
+        m = m[:, m.sum(axis=0) > 1]
         new = near & (m @ m.T == 0)
     least = np.where(near.any(axis=1), near.argmax(axis=1), np.arange(len(x)))
     return new @ count, least
 
 
+def meet_small(x: np.ndarray, group: np.ndarray, count: np.ndarray, passed: list[np.ndarray], here: np.ndarray, block: np.ndarray, across: np.ndarray, threshold: float):
+    """The same for many filters of a few vectors each, rows in order of group: neighbours at each distance are compared at once."""
+    links, least = np.zeros(len(x), np.int64), np.arange(len(x))
+    norm = np.linalg.norm(x, axis=1)
+    k = 1
+    while k < len(x):
+        i = np.flatnonzero(group[k:] == group[:-k])
+        if not len(i):
+            break
+        j = i + k
+        use = ~across[i] | (block[i] != block[j])
+        i, j = i[use], j[use]
+        for a in range(0, len(i), 20_000):
+            p, q = i[a : a + 20_000], j[a : a + 20_000]
+            near = np.einsum("ij,ij->i", x[p], x[q]) >= threshold * norm[p] * norm[q]
+            for u, v in zip(p[near].tolist(), q[near].tolist(), strict=True):
+                least[v] = min(least[v], u)
+                if np.intersect1d(passed[u], passed[v], assume_unique=True)[0] == here[u]:
+                    links[u] += count[v]
+                    links[v] += count[u]
+        k += 1
+    return links, least
+
+
 def nodes_of(vectors: DataFrame) -> DataFrame:
     """Per row: vec_id, node (null where it links with nothing), label, embedding."""
     v = F.col("embedding").cast("array<double>")
@@ -140,31 +165,43 @@ def linked(nodes: DataFrame, most: int, threshold: float = THRESHOLD) -> DataFra
                     passed = product_code(int(d), most).decode(unit[a : a + 256])
                     n = [len(p) for p in passed]
                     of = pa.array(np.repeat(rows[a : a + 256], n))
-                    yield pa.RecordBatch.from_arrays([batch.column("label").take(of), pa.array(np.repeat(np.full(len(n), d, np.int32), n)), pa.array(np.concatenate(passed)), batch.column("node").take(of), batch.column("copies").take(of), pa.array(np.repeat(np.array([unit[a + i].tobytes() for i in range(len(n))], object), n), pa.binary()), pa.array(np.repeat(np.array([p.tobytes() for p in passed], object), n), pa.binary())], names=["label", "d", "filter", "node", "copies", "vector", "passed"])
+                    yield pa.RecordBatch.from_arrays([batch.column("label").take(of), pa.array(np.repeat(np.full(len(n), d, np.int32), n)), pa.array(np.concatenate(passed)), batch.column("node").take(of), batch.column("copies").take(of), pa.array(np.repeat(np.array([x[a + i].astype(kind).tobytes() for i in range(len(n))], object), n), pa.binary()), pa.array(np.repeat(np.array([p.tobytes() for p in passed], object), n), pa.binary())], names=["label", "d", "filter", "node", "copies", "vector", "passed"])
 
     def compare(batches):
         got = list(batches)
         if not got:
             return
-        t = pa.Table.from_batches(got)
-        label = t.column("label").combine_chunks().dictionary_encode()
-        label = (label.chunk(0) if isinstance(label, pa.ChunkedArray) else label).indices.to_numpy()
-        keys = [t.column(c).to_numpy() for c in ("y", "x", "filter", "d")] + [label]
+        every = pa.Table.from_batches(got).combine_chunks()
+        del got
+        d = every.column("d").to_numpy()
+        for width in np.unique(d):
+            yield from compared(every.filter(pa.array(d == width)).combine_chunks() if (d != width).any() else every, int(width))
+
+    def compared(t, width):
+        one = lambda c: t.column(c).chunk(0)
+        values = np.frombuffer(b"".join(one("vector").to_pylist()), kind).reshape(-1, width)
+        lists = [np.frombuffer(v, np.int64) for v in one("passed").to_pylist()]
+        label = one("label").dictionary_encode().indices.to_numpy()
+        keys = [t.column(c).to_numpy() for c in ("y", "x", "filter")] + [label]
         by = np.lexsort(keys)
         key = np.stack([k[by].astype(np.int64) for k in keys])
-        heads = np.flatnonzero(np.concatenate([[True], (key[:, 1:] != key[:, :-1]).any(axis=0)]))
+        new = np.concatenate([[True], (key[:, 1:] != key[:, :-1]).any(axis=0)])
+        heads = np.flatnonzero(new)
+        sizes = np.diff(np.append(heads, len(by)))
         node, copies, block = (t.column(c).to_numpy()[by] for c in ("node", "copies", "block"))
-        for a, b in zip(heads, [*heads[1:], len(by)], strict=True):
-            if b - a < 2:
-                continue
-            rows = t.take(pa.array(by[a:b]))
-            x = np.stack([np.frombuffer(v.as_buffer(), np.float64) for v in rows.column("vector")])
-            passed = [np.frombuffer(v.as_buffer(), np.int64) for v in rows.column("passed")]
-            links, least = meet(x, copies[a:b], passed, int(key[2, a]), block[a:b] if key[0, a] != key[1, a] else None, threshold)
-            linked = least != np.arange(b - a)
-            some = linked | (links > 0)
-            yield pa.RecordBatch.from_arrays([pa.array(node[a:b][some]), pa.array(links[some].astype(np.int64)), pa.array(node[a:b][least][some])], names=["node", "links", "least"])
-
+        row = lambda rows, links, least: pa.RecordBatch.from_arrays([pa.array(node[rows]), pa.array(links.astype(np.int64)), pa.array(node[least])], names=["node", "links", "least"])
+        for a, b in zip(heads[sizes > SMALL].tolist(), (heads + sizes)[sizes > SMALL].tolist(), strict=True):
+            links, least = meet(values[by[a:b]].astype(np.float64), copies[a:b], [lists[i] for i in by[a:b].tolist()], int(key[2, a]), block[a:b] if key[0, a] != key[1, a] else None, threshold)
+            some = np.flatnonzero((least != np.arange(b - a)) | (links > 0))
+            yield row(a + some, links[some], a + least[some])
+        rows = np.flatnonzero(np.repeat((sizes > 1) & (sizes <= SMALL), sizes))
+        if len(rows):
+            group = np.repeat(np.arange(len(heads)), sizes)[rows]
+            links, least = meet_small(values[by[rows]].astype(np.float64), group, copies[rows], [lists[i] for i in by[rows].tolist()], key[2, rows], block[rows], (key[0] != key[1])[rows], threshold)
+            some = np.flatnonzero((least != np.arange(len(rows))) | (links > 0))
+            yield row(rows[some], links[some], rows[least[some]])
+
+    kind = np.float64 if "double" in nodes.schema["embedding"].dataType.simpleString() else np.float32
     parts = int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows = stored(nodes.repartition(parts).mapInArrow(decode, "label string, d int, filter long, node long, copies long, vector binary, passed binary"), "filters")
     full = rows.groupBy("label", "d", "filter").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1")

@@ -49,15 +49,15 @@ def table(spark):
 
 
 def test_links(spark, table, sf_dir):
-    for rows, block in ((table, 1024), (table, 3), (spark.read.parquet(f"{sf_dir}/embeddings.parquet"), 1024)):
-        vectors.BLOCK = block
+    for rows, block, small in ((table, 1024, 24), (table, 3, 24), (table, 1024, 1), (spark.read.parquet(f"{sf_dir}/embeddings.parquet"), 1024, 24)):
+        vectors.BLOCK, vectors.SMALL = block, small
         want = brute(rows.orderBy("vec_id").collect())
         got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in vectors.near_duplicates(rows).collect()}
         assert got.keys() == want.keys()
         assert all(got[k][0] <= want[k][0] for k in want)
         assert sum(n for n, _ in got.values()) >= 0.99 * sum(n for n, _ in want.values())
         assert sum(got[k] == want[k] for k in want) >= 0.98 * len(want)
-    vectors.BLOCK = 1024
+    vectors.BLOCK, vectors.SMALL = 1024, 24
 
 
 def test_cases(table):
