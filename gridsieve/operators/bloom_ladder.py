@@ -59,7 +59,7 @@ def cover(queries: DataFrame, levels: int) -> DataFrame:
             left = f"CASE WHEN {low} <= {high} AND {low} % 2 = 1 THEN array({low}) ELSE array() END"
             right = f"CASE WHEN {low} <= {high} AND {high} % 2 = 0 THEN array({high}) ELSE array() END"
             expr = f"array_distinct(concat({left}, {right}))"
-        pieces.append(F.transform(F.expr(expr), lambda v, j=j: F.struct(F.lit(j).alias("level"), v.cast("long").alias("v"))))
+        pieces.append(F.expr(f"transform({expr}, v -> named_struct('level', {j}, 'v', CAST(v AS BIGINT)))"))
     return queries.select(*queries.columns, F.inline(F.concat(*pieces)))
 
 

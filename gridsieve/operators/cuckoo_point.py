@@ -14,7 +14,7 @@ SLOTS, LOAD, SHARD, TRIES = 4, 0.95, 1 << 16, 500
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
-    h = x.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    h = np.atleast_1d(x).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
     h = (h ^ (h >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
     return h ^ (h >> np.uint64(32))
 
@@ -47,7 +47,7 @@ class Cuckoo:
                 for _ in range(TRIES):
                     s = int(draw.integers(SLOTS))
                     self.table[at, s], mark = mark, int(self.table[at, s])
-                    at ^= int(self.step(np.array(mark)))
+                    at ^= int(self.step(np.array([mark]))[0])
                     if (self.table[at] == 0).any():
                         self.table[at, int((self.table[at] == 0).argmax())] = mark
                         break

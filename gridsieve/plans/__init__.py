@@ -1,6 +1,6 @@
 """Queries of the engine with their SQL."""
 
-from . import core
+from . import baselines, core
 from .registry import ORACLES, QUERIES
 
-__all__ = ["ORACLES", "QUERIES", "core"]
+__all__ = ["ORACLES", "QUERIES", "baselines", "core"]
