@@ -1,6 +1,6 @@
 """Queries of the engine with their SQL."""
 
-from . import baselines, core
+from . import baselines, core, experiments
 from .registry import ORACLES, QUERIES
 
-__all__ = ["ORACLES", "QUERIES", "baselines", "core"]
+__all__ = ["ORACLES", "QUERIES", "baselines", "core", "experiments"]

@@ -221,7 +221,7 @@ LEVELS, LBITS = 9, 15.0
 def ladder_sql(split: list[float], queries: str, confirm: bool = True, by: str = "width") -> str:
     """Independent of the descent: a query is maybe when some number in it passes its own and all coarser levels up to its piece."""
     n = "(SELECT count(*) FROM keys)"
-    ctes = {"keys": o.keys(TRIE_KEYS), "queries": queries, "truth": o.hit("queries", "keys", "k", "p", "q", "truth")}
+    ctes = {"keys": o.keys(TRIE_KEYS), "ranked": o.ranked(), "queries": queries, "truth": o.hit("queries", "keys", "k", "p", "q", "truth")}
     for j, b in enumerate(split):
         if b:
             h = bloom_point.hash_count(b)
