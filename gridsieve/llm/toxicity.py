@@ -31,7 +31,7 @@ from .common import table, text_of
 from .shingles import POWERS, SPACE, mix
 
 #: Labelled rows and their characters for training, landmark words, words of a sentence at most.
-MOST_ROWS, MOST_CHARS, LANDMARKS, SENTENCE = 4000, 24_000_000, 160, 12
+MOST_ROWS, MOST_CHARS, LANDMARKS, SENTENCE = 3000, 6_000_000, 160, 12
 #: Characters that a subsequence may span, discount of each, characters of a word compared at once.
 SPAN, DECAY, LONG = 5, 0.6, 24
 #: Rounds of choosing the positive sentences, and those chosen of a document.
@@ -147,7 +147,8 @@ class Model:
         new = np.flatnonzero(np.isnan(got))
         for i in range(0, len(new), 4096):
             part = new[i : i + 4096]
-            got[part] = self.likeness(raw, start[where[part]], end[where[part]]) @ self.weights[:-1]
+            # Rounded, so that a word's part doesn't depend on what it is computed with.
+            got[part] = np.round(self.likeness(raw, start[where[part]], end[where[part]]) @ self.weights[:-1], 5)
         if len(known) > 500_000:
             known.clear()
         known.update(zip(distinct[new].tolist(), got[new].tolist(), strict=True))
@@ -172,11 +173,11 @@ class Model:
             out[ids, 0] = m[first]
             out[ids, 1] = (total[first + k] - total[first]) / k
             out[ids, 2] = np.add.reduceat((m > 0).astype(float), first) / n
-        return np.clip(out, -10, 10)
+        return np.round(np.clip(out, -10, 10), 4)
 
     def score(self, texts: list[bytes], known: dict | None = None) -> np.ndarray:
-        z = self.margins(texts, known) @ self.slope[:-1] + self.slope[-1]
-        return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+        z = (self.margins(texts, known) * self.slope[:-1]).sum(axis=1) + self.slope[-1]
+        return np.round(1 / (1 + np.exp(-np.clip(z, -30, 30))), 9)
 
 
 def laid_out(texts: list[bytes]):
@@ -197,16 +198,22 @@ def sentences(raw: np.ndarray, start: np.ndarray, bounds: np.ndarray) -> tuple[n
     return head, text[head]
 
 
-def fit_hinge(x: np.ndarray, y: np.ndarray, weight: np.ndarray, c: float = 1.0, rounds: int = 12) -> np.ndarray:
-    """A linear machine with squared hinge loss (the last column is the constant), by Newton steps."""
+def fit_hinge(x: np.ndarray, rows: np.ndarray, y: np.ndarray, weight: np.ndarray, c: float = 1.0, rounds: int = 12) -> np.ndarray:
+    """A linear machine with squared hinge loss on these rows (the last column is the constant), by Newton steps over slices."""
     w = np.zeros(x.shape[1])
     ridge = np.eye(x.shape[1])
     ridge[-1, -1] = 1e-3
     for _ in range(rounds):
-        gap = 1 - y * (x @ w)
-        on = gap > 0
-        xs = x[on] * weight[on, None]
-        step = np.linalg.solve(ridge + 2 * c * xs.T @ x[on], ridge @ w - 2 * c * xs.T @ (y[on] * gap[on]))
+        slope, bend = ridge @ w, ridge.copy()
+        for i in range(0, len(rows), 16384):
+            part = slice(i, i + 16384)
+            xs = x[rows[part]].astype(np.float64)
+            gap = 1 - y[part] * (xs @ w)
+            on = np.maximum(gap, 0) > 0
+            xs, gain = xs[on], weight[part][on]
+            slope -= 2 * c * xs.T @ (gain * y[part][on] * gap[on])
+            bend += 2 * c * (xs * gain[:, None]).T @ xs
+        step = np.linalg.solve(bend, slope)
         w = w - step
         if np.abs(step).max() < 1e-6:
             break
@@ -260,25 +267,25 @@ def train(texts: list[bytes], labels: np.ndarray) -> Model | None:
     whiten = vectors[:, keep] / np.sqrt(values[keep])
     model = Model(phi, np.zeros(len(names) + 1), np.zeros(4))
     xs, owner, base = [], [], 0
-    for i in range(0, len(texts), 200):
-        raw, start, end, bounds = laid_out(texts[i : i + 200])
+    for i in range(0, len(texts), 40):
+        raw, start, end, bounds = laid_out(texts[i : i + 40])
         if not len(start):
-            base += len(texts[i : i + 200])
+            base += len(texts[i : i + 40])
             continue
         low = raw.copy()
         distinct = {}
         text = low.tobytes().lower()
         number = np.array([distinct.setdefault(text[a:b], len(distinct)) for a, b in zip(start.tolist(), end.tolist(), strict=True)])
         first = np.unique(number, return_index=True)[1]
-        z = np.concatenate([model.likeness(raw, start[first[j : j + 4096]], end[first[j : j + 4096]]) for j in range(0, len(first), 4096)]) @ whiten
+        z = np.concatenate([model.likeness(raw, start[first[j : j + 4096]], end[first[j : j + 4096]]) for j in range(0, len(first), 4096)]) @ whiten.astype(np.float32)
         head, own = sentences(raw, start, bounds)
-        xs.append(np.add.reduceat(z[number], head, axis=0).astype(np.float32))
+        xs.append(np.column_stack([np.add.reduceat(z[number], head, axis=0), np.ones(len(head), np.float32)]).astype(np.float32))
         owner.append(own + base)
-        base += len(texts[i : i + 200])
+        base += len(texts[i : i + 40])
     if not xs:
         return None
     x, owner = np.concatenate(xs), np.concatenate(owner)
-    x = np.column_stack([x, np.ones(len(x), np.float32)]).astype(np.float64)
+    del xs
     toxic = y[owner] == 1
     negative = np.flatnonzero(~toxic)
     positive = np.flatnonzero(toxic)
@@ -288,7 +295,7 @@ def train(texts: list[bytes], labels: np.ndarray) -> Model | None:
         rows = np.concatenate([negative, chosen])
         sign = np.where(toxic[rows], 1.0, -1.0)
         weight = np.where(sign > 0, len(negative) / len(chosen), 1.0) / len(negative) * 200
-        w = fit_hinge(x[rows], sign, weight)
+        w = fit_hinge(x, rows, sign, weight)
         m = x[positive] @ w
         order = np.lexsort((-m, owner[positive]))
         own = owner[positive][order]
@@ -297,7 +304,7 @@ def train(texts: list[bytes], labels: np.ndarray) -> Model | None:
         chosen = positive[order[(nth == 0) | (nth < CHOSEN) & (m[order] > 0)]]
     model.weights = np.append(whiten @ w[:-1], w[-1])
     known: dict = {}
-    margins = np.concatenate([model.margins(texts[i : i + 200], known) for i in range(0, len(texts), 200)])
+    margins = np.concatenate([model.margins(texts[i : i + 40], known) for i in range(0, len(texts), 40)])
     model.slope = fit_logistic(margins, y)
     return model
 
@@ -305,9 +312,9 @@ def train(texts: list[bytes], labels: np.ndarray) -> Model | None:
 def sample_of(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_chars: int = MOST_CHARS) -> tuple[list[bytes], np.ndarray]:
     """A bounded number of labelled documents that aren't held out, chosen by digest; longer ones only while their characters fit."""
     held = F.crc32(F.col("doc_id").cast("string")) % 5 == 0
-    known = labels.where(F.col("toxic").isNotNull() & ~held).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    rows = docs.select("doc_id", "text").join(known, "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(most_rows)
-    sizes = rows.select("doc_id", text_of().alias("text"), "toxic", F.length(text_of()).alias("n"))
+    known = labels.where(F.col("toxic").isNotNull() & ~held).groupBy("doc_id").agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows)
+    rows = docs.select("doc_id", text_of().alias("text")).join(F.broadcast(known), "doc_id")  # at most most_rows ids
+    sizes = rows.select("doc_id", "text", "toxic", F.length("text").alias("n")).orderBy(F.xxhash64("doc_id"), "doc_id", "text")
     texts, y, total = [], [], 0
     for r in sizes.toLocalIterator():
         if total + r["n"] <= most_chars:
