@@ -39,8 +39,10 @@ def asof(points: DataFrame, table: DataFrame, at: str, key: str, values: list[st
         right = right.withColumn("_range", range_number(F.col("_at"), cuts))
         left = left.withColumn("_range", range_number(F.col("_at"), cuts))
         lasts = right.groupBy(*by, "_range").agg(F.max_by("_row", "_at").alias("_row"))
-        ranges = F.explode(F.sequence(F.col("_range") + 1, F.coalesce(F.lead("_range").over(Window.partitionBy(*by).orderBy("_range")), F.lit(len(cuts)))))
-        carried = lasts.where(F.col("_range") < len(cuts)).select(*by, ranges.alias("_range"), F.lit(None).alias("_at"), F.lit(-1).alias("_side"), "_row")
+        # The last row of a range is carried into the ranges up to the next one that has rows, included.
+        upto = F.coalesce(F.lead("_range").over(Window.partitionBy(*by).orderBy("_range")), F.lit(len(cuts)))
+        lasts = lasts.withColumn("_upto", upto).where(F.col("_range") < len(cuts))
+        carried = lasts.select(*by, F.explode(F.sequence(F.col("_range") + 1, "_upto")).alias("_range"), F.lit(None).alias("_at"), F.lit(-1).alias("_side"), "_row")
         right = right.unionByName(carried)
     else:
         right, left = right.withColumn("_range", F.lit(0)), left.withColumn("_range", F.lit(0))

@@ -21,6 +21,8 @@ from . import model
 
 #: Metadata bits of a segment; segments encoded together in one group.
 META_BITS, CHUNK = 20, 256
+#: Keys of one filter that are ranked in one task; larger filters are ranked by key range.
+ONE_TASK = 2_000_000
 SEGMENTS = "filter_id string, seg long, ones int, nbits long, codec string, payload binary"
 
 
@@ -134,7 +136,8 @@ def build_filter(keys: DataFrame, grid: int | None = None, bits_per_key: float |
     base = Settings(1, **settings)
     grid = grid or k_for_budget(bits_per_key, base.beta or 10**9, keys_per_piece=base.keys_per_piece or 10**9)
     s = replace(base, grid=grid)
-    ranked = model.rank_keys(keys)
+    largest = keys.groupBy("filter_id").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    ranked = model.rank_keys(keys, "window" if largest <= ONE_TASK else "bucketed", max(64, largest // ONE_TASK))
     pieces = model.fit_spline(ranked, s.keys_per_piece)
     cells = grids.ones(grids.place_ranked(ranked, pieces, grid, s.keys_per_piece, s.numeric))
     segments = encode_segments(cells, s)

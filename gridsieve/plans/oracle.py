@@ -101,7 +101,8 @@ def exponential(name: str, widths: list[int], low: int = 0, span: int = 1 << 50)
 
 def halves(name: str, widths: list[int]) -> str:
     """Left ends from the keys of the other half."""
-    return f"SELECT filter_id, qid, width, k AS p, k + width AS q FROM (SELECT filter_id, k, (row_number() OVER (ORDER BY k) - 1) * {len(widths)} + i AS qid, width FROM (SELECT filter_id, k FROM ({keys(name, HALF_OTHER)})), (SELECT width, row_number() OVER (ORDER BY width) - 1 AS i FROM {widths_of(widths)}))"
+    numbered = f"SELECT filter_id, k, row_number() OVER (PARTITION BY filter_id ORDER BY k) - 1 AS id FROM ({keys(name, HALF_OTHER)})"
+    return f"SELECT filter_id, id * {len(widths)} + i AS qid, width, k AS p, k + width AS q FROM ({numbered}), (SELECT width, row_number() OVER (ORDER BY width) - 1 AS i FROM {widths_of(widths)})"
 
 
 HALF = f"{mix(f'(k % {P})', 80)} % 2 = 0"
