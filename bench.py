@@ -43,7 +43,7 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     from gridsieve.functions.keyspace import uniform50
     from gridsieve.operators import probe, trie_range
-    from gridsieve.operators.filter import build_filter, packed
+    from gridsieve.operators.filter import build_filter
     from gridsieve.plans import QUERIES
 
     noop = lambda df: df.write.format("noop").mode("overwrite").save()
@@ -58,12 +58,11 @@ def main() -> None:
         more[f"build_ns_per_key_{n}"] = round(s / n * 1e9)
         if times == 1:
             f = build_filter(keys, 4096).stored()
-            data = packed(f).cache()
-            data.count()
             m = 2_000_000
             qs = spark.range(m).select(F.lit("bench").alias("filter_id"), F.expr(uniform50("id", 9)).alias("p")).withColumn("q", F.col("p") + 256).cache()
             qs.count()
-            out = qs.join(F.broadcast(data), "filter_id").select(probe.might_contain()("packed", "p", "q").alias("maybe"))
+            noop(probe.probe_arrow(f, qs.limit(1000)))
+            out = probe.probe_arrow(f, qs)
             took["arrow_2m_probes"] = s = seconds(lambda: noop(out))
             more["arrow_probe_ns"], more["probes_per_second"] = round(s / m * 1e9), round(m / s)
             took["trie_build"] = seconds(lambda keys=keys: noop(trie_range.build(keys, "real", 6)))

@@ -21,7 +21,7 @@ from ..functions.asof import asof
 from .filter import GridFilter, PackedFilter, packed
 
 #: Bytes of packed filters that may be broadcast.
-MOST_BROADCAST = 256 << 20
+MOST_BROADCAST = 64 << 20
 
 
 def cells_of(f: GridFilter, queries: DataFrame) -> DataFrame:
@@ -94,16 +94,37 @@ def opened(data: bytes) -> PackedFilter:
 
 
 def probe_arrow(f: GridFilter, queries: DataFrame) -> DataFrame:
-    """Broadcasts the packed filters where their bytes allow, and takes the segment engine else."""
-    rows = packed(f)
+    """Probes packed filters that each worker holds once, where their bytes allow, and takes the segment engine else.
+
+    Filters travel as a broadcast, not as a column: a column would repeat a filter's bytes for every query.
+    """
+    rows = packed(f).persist()
     size = rows.agg(F.coalesce(F.sum(F.length("packed")), F.lit(0))).first()[0]
     if size > MOST_BROADCAST:
+        rows.unpersist()
         return probe_segment(f, queries)
-    out = queries.join(F.broadcast(rows), "filter_id")
-    return out.select(*queries.columns, might_contain()("packed", F.col("p").cast("long"), F.col("q").cast("long")).alias("maybe"))
+    shared = queries.sparkSession.sparkContext.broadcast({r["filter_id"]: bytes(r["packed"]) for r in rows.toLocalIterator()})
+    rows.unpersist()
+
+    @F.pandas_udf("boolean")
+    def might(filter_id: pd.Series, p: pd.Series, q: pd.Series) -> pd.Series:
+        out = np.zeros(len(p), bool)
+        known = (filter_id.notna() & p.notna() & q.notna()).to_numpy()
+        codes, names = pd.factorize(filter_id)
+        for i, name in enumerate(names):
+            at = known & (codes == i)
+            if name in shared.value:
+                out[at] = opened(shared.value[name]).might_contain(p.to_numpy()[at].astype(np.int64), q.to_numpy()[at].astype(np.int64))
+        return pd.Series(out)
+
+    known = f.meta.select("filter_id")
+    out = queries.join(F.broadcast(known) if len(shared.value) <= 100_000 else known, "filter_id", "left_semi")
+    return out.select(*queries.columns, might("filter_id", F.col("p").cast("long"), F.col("q").cast("long")).alias("maybe"))
 
 
 def might_contain():
+    """The SQL function over a packed column: for filters of blocks, a few kilobytes each."""
+
     @F.pandas_udf("boolean")
     def grid_might_contain(data: pd.Series, p: pd.Series, q: pd.Series) -> pd.Series:
         out = np.zeros(len(data), bool)

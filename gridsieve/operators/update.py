@@ -20,7 +20,8 @@ def placed_ops(f: GridFilter, ops: DataFrame) -> DataFrame:
 def apply_ops(f: GridFilter, ops: DataFrame, allow_unsafe: bool = False) -> tuple[GridFilter, DataFrame]:
     """The new filter, and touched(filter_id, seg). Deletes need repeats of cells (dup) or they lose other keys' cells.
 
-    Deletes beyond a cell's multiplicity are rejected: a cell never goes below zero.
+    Inserts are of new keys: one that is present counts once more in its cell, as a filter can't tell. Deletes beyond a
+    cell's multiplicity are rejected: a cell never goes below zero.
     """
     s = f.settings
     changes = placed_ops(f, ops)

@@ -118,7 +118,7 @@ def test_laws(spark, sf_dir):
 
 def test_updates_equal_a_frozen_rebuild(spark):
     f = build_filter(table(spark, range(0, 3000, 7)), 8, keys_per_piece=50, dup=True, beta=10).stored()
-    ops = spark.createDataFrame([("g", "insert", k) for k in range(1, 3000, 50)] + [("g", "delete", k) for k in range(0, 3000, 70)], "filter_id string, op string, k long")
+    ops = spark.createDataFrame([("g", "insert", k) for k in range(1, 3000, 50) if k % 7] + [("g", "delete", k) for k in range(0, 3000, 70)], "filter_id string, op string, k long")
     new, touched = update.apply_ops(f, ops)
     final = set(range(0, 3000, 7)) - set(range(0, 3000, 70)) | set(range(1, 3000, 50))
     want = update.rebuilt_ones(f, table(spark, final))
