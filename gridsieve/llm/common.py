@@ -45,3 +45,19 @@ def text_of(column: str = "text") -> Column:
 
 def word_count(text: Column) -> Column:
     return F.regexp_count(text, F.lit(WORD)).cast("long")
+
+
+#: Bits of the map by which rows without a partner are told apart before a join moves them.
+BITMAP_BITS = 1 << 22
+
+
+def may_match(rows: DataFrame, key: Column, wanted: DataFrame, wanted_key: Column) -> DataFrame:
+    """The rows whose key (a long) may be among the wanted ones, by a bitmap of fixed size: its broadcast never grows."""
+    place = lambda c: F.pmod(F.xxhash64(c), F.lit(BITMAP_BITS))
+    at = place(wanted_key)
+    maps = wanted.groupBy(F.bitmap_bucket_number(at).alias("_bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(at)).alias("_bits"))
+    columns = rows.columns
+    rows = rows.withColumn("_bucket", F.bitmap_bucket_number(place(key))).withColumn("_bit", F.bitmap_bit_position(place(key)))
+    rows = rows.join(F.broadcast(maps), "_bucket")  # at most BITMAP_BITS / 8 bytes
+    byte = F.conv(F.hex(F.substring(F.col("_bits"), (F.col("_bit") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    return rows.where(F.pmod(F.floor(byte / F.pow(F.lit(2), F.pmod("_bit", F.lit(8)))), F.lit(2)) == 1).select(*columns)

@@ -17,12 +17,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import stored, table, text_of
+from .common import may_match, stored, table, text_of
 
 #: Rows aimed at in each range of ids, and the most ranges.
 ROWS_PER_RANGE, MOST_RANGES, COARSE = 800, 8192, 64
-#: Bits by which texts without copies are told apart before texts move.
-BITMAP_BITS = 1 << 22
 
 
 def canonical(text: Column) -> Column:
@@ -44,12 +42,7 @@ def _hex(h1: Column, h2: Column) -> Column:
 def may_have_copies(rows: DataFrame) -> DataFrame:
     """The rows whose digest may occur more than once, by a bitmap of fixed size over one half of the digest."""
     twice = rows.groupBy("_h1", "_h2").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1")
-    place = F.pmod(F.col("_h1"), F.lit(BITMAP_BITS))
-    maps = twice.groupBy(F.bitmap_bucket_number(place).alias("_bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(place)).alias("_bits"))
-    rows = rows.withColumn("_bucket", F.bitmap_bucket_number(place)).withColumn("_bit", F.bitmap_bit_position(place))
-    rows = rows.join(F.broadcast(maps), "_bucket")  # at most BITMAP_BITS / 8 bytes
-    byte = F.conv(F.hex(F.substring(F.col("_bits"), (F.col("_bit") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
-    return rows.where(F.pmod(F.floor(byte / F.pow(F.lit(2), F.pmod("_bit", F.lit(8)))), F.lit(2)) == 1).drop("_bucket", "_bit", "_bits")
+    return may_match(rows, F.col("_h1"), twice, F.col("_h1"))
 
 
 def collisions(docs: DataFrame) -> DataFrame:

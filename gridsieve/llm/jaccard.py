@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import stored, table, text_of
+from .common import may_match, stored, table, text_of
 from .graph import components
 from .shingles import common, mix, set_digest, shingle_sets
 
@@ -250,10 +250,11 @@ def bucket_links(stars: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFra
     rows = stars.join(sizes, "centre", "left").withColumn("_blocks", F.ceil(F.coalesce("_n", F.lit(1)) / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("node"), "_blocks").cast("int"))
     # A block meets itself and every other one once: tasks are pairs of blocks.
     tasks = F.transform(F.sequence(F.lit(0), F.col("_blocks") - 1), lambda k: F.struct(F.least("block", k).alias("x"), F.greatest("block", k).alias("y")))
-    wanted = nodes.join(stars.select("node").distinct(), "node").select("node", "doc_id")
-    texts = stored(docs.select("doc_id", text_of().alias("text")).join(wanted, "doc_id").select("node", "text"), "texts")
-    rows = rows.withColumn("_task", F.explode(tasks)).select("centre", F.col("_task.x").alias("x"), F.col("_task.y").alias("y"), "block", "node")
-    rows = rows.join(texts, "node")
+    rows = rows.select("node", F.explode(tasks).alias("_task"), "centre", "block").select("node", F.struct("centre", F.col("_task.x").alias("x"), F.col("_task.y").alias("y"), "block").alias("_at"))
+    # A node is in no more buckets than it has index keys; its text moves once to them and once with them.
+    wanted = stored(rows.groupBy("node").agg(F.collect_list("_at").alias("_at")).join(nodes.select("node", F.col("doc_id").alias("_id")), "node"), "wanted")
+    texts = may_match(docs.select("doc_id", text_of().alias("text")), F.col("doc_id"), wanted, F.col("_id"))
+    rows = texts.join(wanted, F.col("doc_id") == F.col("_id")).select("node", "text", F.explode("_at").alias("_at")).select("_at.*", "node", "text")
 
     def link(t: pa.Table) -> pa.Table:
         node, block = (t.column(c).to_numpy() for c in ("node", "block"))

@@ -88,7 +88,8 @@ def plan_mix(docs: DataFrame, seed: str = SEED, weights=WEIGHTS, budget: float =
 
 def mixed_documents(docs: DataFrame, seed: str = SEED) -> DataFrame:
     """The documents of the mix: one row a pass, a document at the edge cut to its first words. Same columns."""
-    plan = plan_mix(docs, seed).select(F.col("doc_id").alias("_id"), F.col("size").alias("_size"), "whole", "part").distinct()
+    # Rows that repeat a doc_id and size are taken alike, so a row meets one row of the plan.
+    plan = plan_mix(docs, seed).groupBy(F.col("doc_id").alias("_id"), F.col("size").alias("_size")).agg(F.max("whole").alias("whole"), F.max("part").alias("part"))
     rows = docs.withColumn("_words", word_count(text_of())).join(plan, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_words") == F.col("_size")))
     takes = F.concat(F.array_repeat(F.col("_words"), F.col("whole").cast("int")), F.when(F.col("part") > 0, F.array("part")).otherwise(F.array().cast("array<bigint>")))
     rows = rows.withColumn("_take", F.explode(takes))
