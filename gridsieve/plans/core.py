@@ -49,9 +49,9 @@ def key_distinct(spark, d):
     return keys(spark, d, "text_length")
 
 
-@query("key_string_prefix", """SELECT page_id, CAST(list_reduce(list_transform(range(8), lambda i: CASE WHEN i < octet_length(encode(url)) THEN CAST(('0x' || substr(hex(encode(url)), CAST(2 * i + 1 AS INT), 2)) AS HUGEINT) ELSE 0::HUGEINT END), lambda a, x: a * 256 + x) AS DECIMAL(20,0)) AS prefix FROM pages""")
+@query("key_string_prefix", """SELECT page_id, CAST(list_reduce(list_transform(range(8), lambda i: CASE WHEN i < octet_length(encode(url)) THEN CAST(('0x' || substr(hex(encode(url)), CAST(2 * i + 1 AS INT), 2)) AS HUGEINT) ELSE 0::HUGEINT END), lambda a, x: a * 256 + x) AS VARCHAR) AS prefix FROM pages""")
 def key_string_prefix(spark, d):
-    return load(spark, d, "pages").select("page_id", encode_string_prefix(F.col("url"), 8).alias("prefix"))
+    return load(spark, d, "pages").select("page_id", encode_string_prefix(F.col("url"), 8).cast("string").alias("prefix"))
 
 
 RANKED = o.chain({"keys": o.keys("price"), "ranked": o.ranked()}, "SELECT * FROM ranked")

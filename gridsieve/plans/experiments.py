@@ -59,11 +59,11 @@ def trie_sql(name, bits, work, where="true", by="width"):
     return o.chain(ctes, o.fpr(by))
 
 
-def rows_of(spark, d, kind, name, param, work, where="true", by="width", s=150, ks=None):
+def rows_of(spark, d, kind, name, param, work, where="true", by="width", s=150, ks=None, edge="clamp"):
     ks = keys(spark, d, name).where(spark_text(where)) if ks is None else ks
     qs = work.make(spark, d, name, ks)
     if kind == "grid":
-        answers = probe.probe(build_filter(ks, param, keys_per_piece=s), qs)
+        answers = probe.probe(build_filter(ks, param, keys_per_piece=s, edge=edge), qs)
     elif kind == "trie":
         answers = trie_range.probe(trie_range.build(ks, "real", param), qs)
     else:
@@ -71,17 +71,21 @@ def rows_of(spark, d, kind, name, param, work, where="true", by="width", s=150,
     return measure.fpr(exact.exact_truth(answers, ks), *([by] if by else []))
 
 
-def experiment(name: str, arms: list[tuple[dict, str, str, object, Work]], where: str = "true", by: str = "width", s: int = 150):
-    """Registers a query over arms (labels, filter kind, key set, parameter, workload)."""
+def experiment(name: str, arms: list[tuple[dict, str, str, object, Work]], where: str = "true", by: str = "width", s: int = 150, edge: str = "guard"):
+    """Registers a query over arms (labels, filter kind, key set, parameter, workload).
+
+    Guarded edges by default: workloads over a whole domain mostly lie outside a narrow key set's hull, where a clamped
+    edge shares the first key's cell.
+    """
     text = lambda v: f"'{v}'" if isinstance(v, str) else f"CAST({v} AS DOUBLE)"
 
     def sql_of(labels, kind, keyset, param, work):
-        inner = grid_sql(keyset, s, param, work, where, by) if kind == "grid" else trie_sql(keyset, param, work, where, by) if kind == "trie" else baselines.ladder_sql(param, work.sql(keyset), by=by)
+        inner = grid_sql(keyset, s, param, work, where, by, edge) if kind == "grid" else trie_sql(keyset, param, work, where, by) if kind == "trie" else baselines.ladder_sql(param, work.sql(keyset), by=by)
         return "SELECT " + ", ".join(f"{text(v)} AS {k}" for k, v in labels.items()) + f", '{kind}' AS kind, * FROM ({inner})"
 
     @query(name, " UNION ALL ".join(sql_of(*a) for a in arms))
     def run(spark, d):
-        parts = [rows_of(spark, d, kind, keyset, param, work, where, by, s).select(*[F.lit(v if isinstance(v, str) else float(v)).alias(k) for k, v in labels.items()], F.lit(kind).alias("kind"), "*") for labels, kind, keyset, param, work in arms]
+        parts = [rows_of(spark, d, kind, keyset, param, work, where, by, s, edge=edge).select(*[F.lit(v if isinstance(v, str) else float(v)).alias(k) for k, v in labels.items()], F.lit(kind).alias("kind"), "*") for labels, kind, keyset, param, work in arms]
         return reduce(DataFrame.union, parts)
 
     return run
@@ -92,7 +96,7 @@ experiment("w1_synthetic_pareto", [
     ({"keyset": n, "workload": w, "param": p}, kind, n, p, work)
     for n in ("uni50", "norm") for w, work in (("uniform", U), ("exponential", X)) for kind, ps in (("grid", (16, 256)), ("trie", (0, 6))) for p in ps
 ])
-experiment("w2_real_pareto", [({"keyset": n, "param": p}, kind, n, p, halves([0, 256])) for n in ("time", "cell", "ids") for kind, p in (("grid", 64), ("trie", 4))], where=o.HALF)
+experiment("w2_real_pareto", [({"keyset": n, "param": p}, kind, n, p, halves([0, 256])) for n in ("time", "cell", "ids") for kind, p in (("grid", 64), ("trie", 4))], where=o.HALF, s=30)
 experiment("w3_correlation", [({"keyset": "uni50", "degree": g}, kind, "uni50", p, correlated(1000, 1, int(42 * (1 - g)))) for g in (0.0, 0.2, 0.4, 0.6, 0.8, 1.0) for kind, p in (("grid", 4096), ("trie", 6))])
 experiment("w3_correlation_ladder", [({"keyset": "uni50", "degree": g}, "ladder", "uni50", baselines.TWO, correlated(60, 1, int(42 * (1 - g)))) for g in (0.0, 1.0)])
 experiment("w4_range_width", [({"keyset": "uni50", "param": p}, kind, "uni50", p, uniform50(800, [10**i for i in range(7)])) for kind, p in (("grid", 4096), ("trie", 6))])

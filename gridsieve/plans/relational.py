@@ -247,9 +247,9 @@ def fn_bits(spark, d):
     return load(spark, d, "orders").select("o_orderkey", F.shiftleft(k, 3).alias("l"), F.shiftright(k, 2).alias("r"), k.bitwiseAND(255).alias("a"), k.bitwiseXOR(85).alias("x"), F.bit_count(k).alias("n"), F.bin(k).alias("b"))
 
 
-@query("fn_datetime", "SELECT event_id, epoch_us(ts) AS micros, CAST(date_trunc('month', ts) AS DATE) AS month, CAST(CAST(ts + INTERVAL 36 HOUR AS DATE) AS VARCHAR) AS later FROM events")
+@query("fn_datetime", "SELECT event_id, epoch_us(ts) AS micros, CAST(CAST(date_trunc('month', ts) AS DATE) AS VARCHAR) AS month, CAST(CAST(ts + INTERVAL 36 HOUR AS DATE) AS VARCHAR) AS later FROM events")
 def fn_datetime(spark, d):
-    return load(spark, d, "events").select("event_id", F.unix_micros(c("ts").cast("timestamp")).alias("micros"), F.date_trunc("month", "ts").cast("date").alias("month"), (c("ts") + F.expr("INTERVAL 36 HOURS")).cast("date").cast("string").alias("later"))
+    return load(spark, d, "events").select("event_id", F.unix_micros(c("ts").cast("timestamp")).alias("micros"), F.date_trunc("month", "ts").cast("date").cast("string").alias("month"), (c("ts") + F.expr("INTERVAL 36 HOURS")).cast("date").cast("string").alias("later"))
 
 
 @query("fn_string", "SELECT o_orderkey, repeat('1', CAST(o_orderkey % 5 AS INT)) || '0' || lpad(bin(o_orderkey % 16), 4, '0') AS code, length(o_orderpriority) AS n, substr(o_orderpriority, 3, 4) AS s FROM orders")
