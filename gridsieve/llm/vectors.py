@@ -6,7 +6,7 @@ every choice of one codeword a block is a direction. All directions that a vecto
 list decoding: sums over one half of the blocks against the sorted sums over the other. Vectors meet in the filters they
 share and every meeting is verified in double precision. A pair counts in the least filter that it shares, so
 that links are counted once though no pair is ever written out: each task returns a row for
-each of its vectors. Large filters are dealt out as pairs of blocks.
+each of its vectors, with the least one that it is connected to by the links found there. Large filters are dealt out as pairs of blocks.
 
 Only vectors of one label and length can link. Equal ones are one node with a count.
 
@@ -91,8 +91,34 @@ def product_code(d: int, n: int) -> ProductCode:
     return ProductCode(d, n)
 
 
+def forest(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """The least member of each one's component under the links (a, b) of n members."""
+    root = list(range(n))
+    for u, v in zip(a.tolist(), b.tolist(), strict=True):
+        while root[u] != u:
+            root[u] = u = root[root[u]]
+        while root[v] != v:
+            root[v] = v = root[root[v]]
+        root[max(u, v)] = min(u, v)
+    for u in range(n):  # parents are never larger
+        root[u] = root[root[u]]
+    return np.array(root, np.int64)
+
+
+def forest_of(near: np.ndarray) -> np.ndarray:
+    """The same for a symmetric matrix: every member's row is read once."""
+    least, left = np.arange(len(near)), near.any(axis=1)
+    for head in np.flatnonzero(left).tolist():
+        front = np.array([head] if left[head] else [], np.int64)
+        while len(front):
+            left[front] = False
+            least[front] = head
+            front = np.flatnonzero(near[front].any(axis=0) & left)
+    return least
+
+
 def meet(x: np.ndarray, count: np.ndarray, passed: list[np.ndarray], here: int, block: np.ndarray | None, threshold: float):
-    """Of vectors in one filter: links that count here (with counts), and the least member that each reaches directly.
+    """Of vectors in one filter: links that count here (with counts), and the least member that each reaches by links found here.
 
     Where two blocks meet, only pairs across them count.
     """
@@ -110,13 +136,12 @@ def meet(x: np.ndarray, count: np.ndarray, passed: list[np.ndarray], here: int,
         m[np.repeat(np.arange(len(x)), list(map(len, before))), columns] = 1
         m = m[:, m.sum(axis=0) > 1]
         new = near & (m @ m.T == 0)
-    least = np.where(near.any(axis=1), near.argmax(axis=1), np.arange(len(x)))
-    return new @ count, least
+    return new @ count, forest_of(near)
 
 
 def meet_small(x: np.ndarray, group: np.ndarray, count: np.ndarray, passed: list[np.ndarray], here: np.ndarray, block: np.ndarray, across: np.ndarray, threshold: float):
     """The same for many filters of a few vectors each, rows in order of group: neighbours at each distance are compared at once."""
-    links, least = np.zeros(len(x), np.int64), np.arange(len(x))
+    links, found = np.zeros(len(x), np.int64), [np.zeros((2, 0), np.int64)]
     norm = np.linalg.norm(x, axis=1)
     k = 1
     while k < len(x):
@@ -129,13 +154,13 @@ def meet_small(x: np.ndarray, group: np.ndarray, count: np.ndarray, passed: list
         for a in range(0, len(i), 20_000):
             p, q = i[a : a + 20_000], j[a : a + 20_000]
             near = np.einsum("ij,ij->i", x[p], x[q]) >= threshold * norm[p] * norm[q]
+            found.append(np.stack([p[near], q[near]]))
             for u, v in zip(p[near].tolist(), q[near].tolist(), strict=True):
-                least[v] = min(least[v], u)
                 if np.intersect1d(passed[u], passed[v], assume_unique=True)[0] == here[u]:
                     links[u] += count[v]
                     links[v] += count[u]
         k += 1
-    return links, least
+    return links, forest(len(x), *np.concatenate(found, axis=1))
 
 
 def nodes_of(vectors: DataFrame) -> DataFrame:
@@ -149,7 +174,7 @@ def nodes_of(vectors: DataFrame) -> DataFrame:
 
 
 def linked(nodes: DataFrame, most: int, threshold: float = THRESHOLD) -> DataFrame:
-    """nodes(node, label, copies, embedding) to (node, links, least): a row for each node in each filter task."""
+    """nodes(node, label, copies, embedding) to (node, links, least): a row for each linked node in each filter task, least being its root there."""
 
     def decode(batches):
         for batch in batches:

@@ -83,3 +83,57 @@ def test_list_decoding_finds_all(table):
         for row, got in zip(every, code.decode(x)):
             want = np.flatnonzero(row >= code.bound)
             assert len(want) < vectors.LEAST or set(got) == set(want)
+
+
+def fans(linked):
+    """Unit vectors of which just these pairs have cosine 0.95: a Gram matrix's root."""
+    n = max(map(max, linked)) + 1
+    gram = np.eye(n)
+    for a, b in linked:
+        gram[a, b] = gram[b, a] = 0.95
+    for _ in range(500):  # nearest correlation matrix with the links held
+        w, v = np.linalg.eigh(gram)
+        gram = (v * np.maximum(w, 1e-9)) @ v.T
+        np.fill_diagonal(gram, 1)
+        for a, b in linked:
+            gram[a, b] = gram[b, a] = 0.95
+    w, v = np.linalg.eigh(gram)
+    return v * np.sqrt(np.maximum(w, 0))
+
+
+@pytest.mark.parametrize("linked", [[(0, 3), (1, 2), (2, 3)], [(k, k + 1) for k in range(9)], [(0, 9), (1, 8), (8, 9), (2, 7), (7, 8), (3, 7)]])
+def test_task_connects_all_that_its_links_connect(linked):
+    """A filter's vectors get one root for each component of the links found there."""
+    x = fans(linked)
+    n = len(x)
+    near = x @ x.T >= 0.93 * np.outer(np.linalg.norm(x, axis=1), np.linalg.norm(x, axis=1))
+    np.fill_diagonal(near, False)
+    want = np.arange(n)
+    for _ in range(n):
+        want = np.minimum(want, np.where(near, want[None, :], n).min(axis=1))
+    assert all(near[a, b] for a, b in linked)
+    count, passed = np.ones(n, np.int64), [np.array([5])] * n
+    links, least = vectors.meet(x, count, passed, 5, None, 0.93)
+    assert (links == near.sum(axis=1)).all() and (least == want).all()
+    links, least = vectors.meet_small(x, np.zeros(n, int), count, passed, np.full(n, 5), np.zeros(n, int), np.zeros(n, bool), 0.93)
+    assert (links == near.sum(axis=1)).all() and (least == want).all()
+
+
+def test_chains_and_bridged_groups(spark):
+    """Components are those of the found links: chains of small turns, and large groups joined by one vector between them."""
+    draw = np.random.default_rng(8)
+    turns = [[math.cos(0.3 * k), math.sin(0.3 * k)] + [0.0] * 14 for k in draw.permutation(10)]
+    left, right = np.zeros(16), np.zeros(16)
+    left[2] = 1
+    right[2], right[3] = math.cos(0.66), math.sin(0.66)
+    groups = [c + 0.02 * draw.standard_normal(16) for c in (left, right) for _ in range(60)]
+    middle = [(left + right) / 2]
+    rows = [(k, [float(x) for x in v], 0) for k, v in enumerate([*turns, *groups, *middle])]
+    some = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    want = brute(some.orderBy("vec_id").collect())
+    assert len({c for _, c in want.values()}) == 2
+    for small in (24, 1):
+        vectors.SMALL = small
+        got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in vectors.near_duplicates(some).collect()}
+        assert {k: c for k, (_, c) in got.items()} == {k: c for k, (_, c) in want.items()}
+    vectors.SMALL = 24
