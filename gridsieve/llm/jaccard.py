@@ -14,7 +14,10 @@ apart or with parity sketches too far apart (whose distance never exceeds the tr
 connect are returned, so a task returns fewer rows than it gets. Nothing is capped and no group's pairs are written out.
 
 Cases: null and blank texts have an empty set, size 0, and are alone; shorter texts than a shingle are one
-shingle; equal rows are one node; an empty table gives no rows; further columns of the input are ignored.
+shingle; equal rows are one node; an empty table gives no rows; further columns of the input are ignored. Rows with a null doc_id
+link by their texts like others; component_id passes nulls over and is null where a component has no other ids. Of each
+component one row is kept: least doc_id, nulls last, then the least hash of its text, then of all its columns. Blank rows that repeat
+a doc_id and text are one; those without a doc_id all stay, as nothing says that they are the same.
 Sets are named by 64 of their 128 digest bits in the index (about 2e-17 n^2 expected ambiguities).
 """
 
@@ -143,8 +146,13 @@ def text_batches(batch, name: str = "text", most: int = 1 << 20):
         yield start, batch.num_rows, texts
 
 
+def row_of():
+    """A hash that names a row by doc_id and text; never null."""
+    return F.xxhash64("doc_id", text_of())
+
+
 def described(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, node and node2 (the set's digest), sample (of the tokens)."""
+    """doc_id, row, n_shingles, node and node2 (the set's digest), sample (of the tokens)."""
 
     def describe(batches):
         for batch in batches:
@@ -153,12 +161,12 @@ def described(docs: DataFrame) -> DataFrame:
                 sets = shingle_sets(texts)
                 digests = [set_digest(s) for s in sets]
                 yield pa.RecordBatch.from_arrays(
-                    [own.slice(a, b - a), pa.array(map(len, sets), pa.int64()), pa.array([d[0] for d in digests], pa.int64()), pa.array([d[1] for d in digests], pa.int64()), pa.array([s[s % np.uint64(SAMPLED) == 0].view(np.int64) for s in sets], pa.list_(pa.int64()))],
-                    names=["doc_id", "n_shingles", "node", "node2", "sample"],
+                    [own.slice(a, b - a), batch.column("row").slice(a, b - a), pa.array(map(len, sets), pa.int64()), pa.array([d[0] for d in digests], pa.int64()), pa.array([d[1] for d in digests], pa.int64()), pa.array([s[s % np.uint64(SAMPLED) == 0].view(np.int64) for s in sets], pa.list_(pa.int64()))],
+                    names=["doc_id", "row", "n_shingles", "node", "node2", "sample"],
                 )
 
-    rows = docs.select("doc_id", text_of().alias("text"))
-    return rows.mapInArrow(describe, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, n_shingles long, node long, node2 long, sample array<long>")
+    rows = docs.select("doc_id", row_of().alias("row"), text_of().alias("text"))
+    return rows.mapInArrow(describe, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, row long, n_shingles long, node long, node2 long, sample array<long>")
 
 
 def band_of(size):
@@ -252,40 +260,56 @@ def bucket_links(stars: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFra
     tasks = F.transform(F.sequence(F.lit(0), F.col("_blocks") - 1), lambda k: F.struct(F.least("block", k).alias("x"), F.greatest("block", k).alias("y")))
     rows = rows.select("node", F.explode(tasks).alias("_task"), "centre", "block").select("node", F.struct("centre", F.col("_task.x").alias("x"), F.col("_task.y").alias("y"), "block").alias("_at"))
     # A node is in no more buckets than it has index keys; its text moves once to them and once with them.
-    wanted = stored(rows.groupBy("node").agg(F.collect_list("_at").alias("_at")).join(nodes.select("node", F.col("doc_id").alias("_id")), "node"), "wanted")
-    texts = may_match(docs.select("doc_id", text_of().alias("text")), F.col("doc_id"), wanted, F.col("_id"))
-    rows = texts.join(wanted, F.col("doc_id") == F.col("_id")).select("node", "text", F.explode("_at").alias("_at")).select("_at.*", "node", "text")
+    wanted = stored(rows.groupBy("node").agg(F.collect_list("_at").alias("_at")).join(nodes.select("node", F.col("row").alias("_row")), "node"), "wanted")
+    texts = may_match(docs.select(row_of().alias("row"), text_of().alias("text")), F.col("row"), wanted, F.col("_row"))
+    rows = texts.join(wanted, F.col("row") == F.col("_row")).select("node", "text", F.explode("_at").alias("_at")).select("_at.*", "node", "text")
 
     def link(t: pa.Table) -> pa.Table:
         node, block = (t.column(c).to_numpy() for c in ("node", "block"))
         sets = [shingle_sets([x.as_buffer().to_pybytes()])[0] for x in t.column("text")]
-        own = np.array([set_digest(s)[0] == n for s, n in zip(sets, node, strict=True)])  # a doc_id may hold several texts
+        own = np.flatnonzero([set_digest(s)[0] == n for s, n in zip(sets, node, strict=True)])  # were two rows named alike
+        once = own[np.unique(node[own], return_index=True)[1]]  # a row may be repeated
         x, y = t.column("x")[0].as_py(), t.column("y")[0].as_py()
-        a, b = links_of(node[own], block[own], [s for s, keep in zip(sets, own, strict=True) if keep], x != y) if own.any() else (np.zeros(0, np.int64),) * 2
+        a, b = links_of(node[once], block[once], [sets[i] for i in once], x != y)
         return pa.table({"a": a, "b": b})
 
     return rows.select("centre", "x", "y", "block", "node", "text").groupBy("centre", "x", "y").applyInArrow(link, "a long, b long")
 
 
-def similar_components(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id: the least doc_id reachable by links."""
+def grouped(docs: DataFrame) -> DataFrame:
+    """doc_id, row, n_shingles, root (of the component; null for empty sets), component_id."""
     docs = docs.select("doc_id", "text")
     every = stored(described(docs), "sets")
     full = every.where("n_shingles > 0")
-    nodes = stored(full.groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n_shingles"), F.first("sample").alias("sample")), "nodes")
+    nodes = stored(full.groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.min("row").alias("row"), F.first("n_shingles").alias("n_shingles"), F.first("sample").alias("sample")), "nodes")
     stars = stored(segment_stars(docs, layouts_of(nodes)).distinct(), "stars")
     roots = components(stored(bucket_links(stars, nodes, docs), "links"))
     named = nodes.select("node", "doc_id").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     least = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    named = stored(stored(named, "named").join(stored(least, "least"), "root").select("node", "component_id"), "components")
-    alone = every.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
-    return full.select("doc_id", "n_shingles", "node").join(named, "node").select("doc_id", "n_shingles", "component_id").union(alone)
+    named = stored(stored(named, "named").join(stored(least, "least"), "root").select("node", "root", "component_id"), "components")
+    alone = every.where("n_shingles = 0").select("doc_id", "row", "n_shingles", F.lit(None).cast("long").alias("root"), F.col("doc_id").alias("component_id"))
+    return full.select("doc_id", "row", "n_shingles", "node").join(named, "node").select("doc_id", "row", "n_shingles", "root", "component_id").union(alone)
+
+
+def similar_components(docs: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, component_id: the least doc_id reachable by links."""
+    return grouped(docs).select("doc_id", "n_shingles", "component_id")
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """The documents of which each component's least doc_id is kept; same columns."""
-    kept = similar_components(docs).where("doc_id = component_id").select(F.col("doc_id").alias("_kept")).distinct()
-    return docs.join(kept, F.col("doc_id") == F.col("_kept"), "left_semi")
+    """One row of each component, and blank rows, as the cases above say; same columns."""
+    rows = stored(grouped(docs), "grouped")
+    best = rows.where("root is not null").groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row"))["row"].alias("_row")).select("_row")
+    blank = rows.where("root is null").select(F.col("row").alias("_row")).distinct()
+    # Blank rows without an id aren't told apart, so none of them counts as repeated.
+    times = rows.where("root is not null or doc_id is not null").groupBy(F.col("row").alias("_row")).agg(F.count(F.lit(1)).alias("_n")).where("_n > 1")
+    again = stored(best.union(blank).join(times, "_row", "left_semi"), "again")
+    kept = stored(best.union(blank).join(again, "_row", "left_anti"), "kept")
+    once = docs.join(kept, row_of() == F.col("_row"), "left_semi")
+    hashed = [c for c, kind in docs.dtypes if "map<" not in kind]
+    more = may_match(docs.withColumn("_own", row_of()), F.col("_own"), again, F.col("_row")).join(again, F.col("_own") == F.col("_row"), "left_semi")
+    more = more.groupBy("_own").agg(F.min_by(F.struct(*docs.columns), F.xxhash64(*hashed)).alias("_one")).select("_one.*")
+    return once.union(more)
 
 
 def op6_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
