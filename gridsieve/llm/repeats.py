@@ -51,7 +51,7 @@ def hashes(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
 
 
 def anchored_blocks(raw: np.ndarray, bounds: np.ndarray, window: int = WINDOW, gram: int = GRAM):
-    """Of texts in a row with these bounds: text, first and last window start, anchor, gram and block hash of each anchor."""
+    """Of at most 2^24 bytes of texts in a row with these bounds: text, first and last window start, anchor, gram and block hash of each anchor."""
     starts = np.arange(len(raw) - window + 1)
     text = np.searchsorted(bounds, starts, side="right") - 1
     inside = starts + window <= bounds[text + 1]
@@ -98,7 +98,10 @@ def keyed(docs: DataFrame) -> DataFrame:
 
 
 def slices(batch, most: int = 1 << 20):
-    """(rows from, to, bytes in a row, bounds) of slices of an Arrow batch of texts."""
+    """(first row, bytes in a row, bounds, place of the bytes in the first text) of slices of an Arrow batch of texts.
+
+    A text above so many bytes comes in pieces that overlap by WINDOW - 1, so each of its windows lies in one of them.
+    """
     column = batch.column("text").cast(pa.large_string()) if batch.num_rows else None
     if column is None:
         return
@@ -107,7 +110,12 @@ def slices(batch, most: int = 1 << 20):
     a = 0
     while a < len(column):
         b = max(a + 1, int(np.searchsorted(offsets, offsets[a] + most, side="right")) - 1)
-        yield a, b, data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a]
+        if offsets[b] - offsets[a] <= most:
+            yield a, data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], 0
+        else:
+            for at in range(0, int(offsets[b] - offsets[a]) - WINDOW + 1, most - WINDOW + 1):
+                piece = data[offsets[a] + at : min(offsets[a] + at + most, offsets[b])]
+                yield a, piece, np.array([0, len(piece)]), at
         a = b
 
 
@@ -117,14 +125,14 @@ def first_digits(docs: DataFrame) -> DataFrame:
     def emit(batches):
         for batch in batches:
             doc, tag = (batch.column(c).to_numpy() for c in ("doc", "tag"))
-            for a, _, raw, bounds in slices(batch):
+            for a, raw, bounds, at in slices(batch):
                 if len(raw) < WINDOW:
                     continue
                 text, first, final, anchor, gram, block = anchored_blocks(raw, bounds)
                 if not len(text):
                     continue
                 d, t = doc[a:][text], tag[a:][text]
-                p = pack(t, first - bounds[text], anchor - first, final - first)
+                p = pack(t, first - bounds[text] + at, anchor - first, final - first)
                 order = np.lexsort((p, d, block, gram))
                 same = np.concatenate([[False], (gram[order][1:] == gram[order][:-1]) & (block[order][1:] == block[order][:-1])])
                 # A later equal block of these texts is covered here and now; it travels by document.

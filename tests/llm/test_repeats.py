@@ -53,3 +53,34 @@ def test_cases(spark, docs):
     twice = repeats.without_repeats(some.union(some), keep_bytes=True).collect()
     assert len(twice) == 4 and {tuple(r) for r in twice} == set(once.values())
     assert once[6][2] == 0 and once[8][2] > 0
+
+
+def test_pieces_of_long_texts():
+    """Each window of a text lies in one of its pieces, at its place."""
+    import pyarrow as pa
+
+    texts = ["a" * 500, "", "".join(map(chr, range(33, 120))) * 40, "é" * 130, "b" * 401, "c" * 400, "d" * 499]
+    seen = []
+    for a, raw, bounds, at in repeats.slices(pa.RecordBatch.from_pydict({"text": texts}), 400):
+        assert len(raw) <= 400 and (at == 0 or len(bounds) == 2)
+        for k in range(len(bounds) - 1):
+            b = raw[bounds[k] : bounds[k + 1]].tobytes()
+            assert texts[a + k].encode()[at : at + len(b)] == b
+            seen += [(a + k, at + i) for i in range(len(b) - 99)]
+    assert sorted(seen) == [(i, s) for i, t in enumerate(texts) for s in range(len(t.encode()) - 99)]
+
+
+def test_text_above_16_mib(spark):
+    """Repeats that lie behind 2^24 bytes of a text, within it and from it to another document."""
+    draw = np.random.default_rng(5)
+    long = draw.integers(97, 123, (1 << 24) + 300_000, dtype=np.uint8)
+    a, b = (1 << 24) + 1_000, (1 << 24) + 200_000
+    long[b : b + 5_000] = long[a : a + 5_000]
+    long[b + 5_000] = long[a + 5_000] ^ 1
+    long[b - 1] = long[a - 1] ^ 1
+    long = long.tobytes()
+    other = b"A" * 50 + long[b + 20_000 : b + 23_000] + b"B" * 50
+    rows = spark.createDataFrame([(1, long.decode()), (2, other.decode())], "doc_id long, text string")
+    got = {r["doc_id"]: tuple(r)[1:] for r in repeats.without_repeats(rows).collect()}
+    kept = long[:b] + long[b + 5_000 :]
+    assert got == {1: (len(long), 5_000, 1, hashlib.sha256(kept).hexdigest()), 2: (3_100, 3_000, 1, hashlib.sha256(b"A" * 50 + b"B" * 50).hexdigest())}
