@@ -47,6 +47,21 @@ def word_count(text: Column) -> Column:
     return F.regexp_count(text, F.lit(WORD)).cast("long")
 
 
+#: A key is frequent when it has more than this part of all rows that have partners: there can't be more such keys.
+FREQUENT_KEYS = 10_000
+
+
+def meeting(rows: DataFrame, wanted: DataFrame, key: list[str]) -> DataFrame:
+    """rows with wanted(key, n, ...), n being how often a key occurs among the rows.
+
+    Frequent keys, fewer than FREQUENT_KEYS by their definition, are met by broadcast, so that none of them is one task; the others by shuffle.
+    """
+    bound = wanted.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("_n")).first()["_n"] / FREQUENT_KEYS
+    frequent, others = wanted.where(F.col("n") > bound), wanted.where(F.col("n") <= bound)
+    met = rows.join(F.broadcast(frequent), key)
+    return met.unionByName(rows.join(F.broadcast(frequent.select(*key)), key, "left_anti").join(others, key))
+
+
 #: Bits of the map by which rows without a partner are told apart before a join moves them.
 BITMAP_BITS = 1 << 22
 

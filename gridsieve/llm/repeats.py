@@ -2,21 +2,25 @@
 
 Only suffixes at anchors are ordered: the anchor of a window of WINDOW bytes is the place in it
 whose GRAM-byte digit has the least hash (leftmost on ties), so equal windows have equal anchors at equal places, and
-neighbouring windows share one. The most significant digit of an anchor's suffix is its gram, the next one the
-whole block of bytes that the windows of the anchor span; passes go digit by digit and leave out
-what is alone:
+neighbouring windows share one. Digits are taken from the most significant one on, each longer than the one before, and
+what is alone under a digit is left out of the next pass:
 
-1. by gram and block. Equal blocks: all but the first are covered whole (map tasks drop theirs before the
-   shuffle). A gram alone needs no more. Different blocks under one gram go on, first occurrences only.
-2. by window, within a gram: the windows of these blocks are ordered by all WINDOW bytes, and
-   equal groups are the repeated windows. Grams with many blocks are dealt over several tasks,
-3. whose least windows meet once more by a wide hash.
+1. the gram of GRAM bytes, and the whole block of bytes that the windows of an anchor span. Equal blocks: all but
+   the first are covered whole (map tasks drop theirs before the shuffle). A gram with one block needs no more.
+2. the core: windows are classed by the anchor's place in them; those of a class share all but CLASS - 1 of their bytes, whatever
+   surrounds them. A block has at most five cores, and a core that occurs once has no repeated window.
+3. the window: those under shared cores, by all WINDOW bytes. Equal groups are the repeated windows.
+
+Every pass has a row for each block, core or window at most, whatever the size of a group. Digits are compared by 128 hash bits
+(blocks: 64 beside the 64 of their gram). A digit that many rows share is no task of its own: grams that are frequent in a sample of texts are
+dealt by block, cores and windows are counted with partial sums and the frequent ones met by broadcast.
 
 A window is covered when an equal one starts earlier: smaller doc_id, or the same document and an earlier start.
 
 Cases: null text is empty; texts shorter than a window lose nothing; rows that repeat both doc_id and text are one
-document, treated alike; different texts under one doc_id are documents in order of a digest; null
-doc_ids come first; an empty table gives no rows; further columns of the input are ignored.
+document, treated alike; different texts under one doc_id are documents in order of a digest (of TAG bits: more than a few
+hundred texts of one id may be taken for each other); null doc_ids stand for a digest of their texts, below -2^62, and so come first; an empty
+table gives no rows; further columns of the input are ignored.
 """
 
 from __future__ import annotations
@@ -28,12 +32,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import stored, table, text_of
+from .common import meeting, stored, table, text_of
 from .shingles import POWERS, mix
 
-WINDOW, GRAM = 100, 20
-#: Blocks of one gram that a task compares at once.
-BLOCKS = 256
+WINDOW, GRAM, CLASS = 100, 20, 17
+TAG = 18
+#: One text of so many is sampled for frequent grams; from so many sampled anchors on a gram is frequent; rows aimed at in a share of one.
+SAMPLED, FREQUENT, SHARE = 64, 1000, 20_000
+#: Blocks that a map task remembers, so that copies in later slices don't travel.
+REMEMBERED = 1 << 16
 _draw = np.random.default_rng(3)
 VALUES = _draw.integers(1, 1 << 63, (2, 256), dtype=np.uint64)
 SPANS = "doc long, tag int, start int, end int, anchor int, gram long, blocks int"
@@ -79,7 +86,7 @@ def anchored_blocks(raw: np.ndarray, bounds: np.ndarray, window: int = WINDOW, g
 
 def pack(tag, start, left, length):
     """A document's tag, a block's start, its anchor's place and length, ordered by tag and start."""
-    return (tag.astype(np.int64) << 46) | (start.astype(np.int64) << 15) | (left.astype(np.int64) << 8) | length.astype(np.int64)
+    return (tag.astype(np.int64) << 45) | (start.astype(np.int64) << 14) | (left.astype(np.int64) << 7) | length.astype(np.int64)
 
 
 def batch_of(columns: dict) -> pa.RecordBatch:
@@ -93,8 +100,9 @@ def span_rows(doc, tag, start, end, anchor=None, gram=None, blocks=None) -> pa.R
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    """doc, tag, text: ids without nulls, and 17 bits of digest that tell the texts of one id apart."""
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("doc"), F.shiftrightunsigned(F.xxhash64(text_of()), 47).cast("int").alias("tag"), text_of().alias("text"))
+    """doc_id, doc, tag, text: ids without nulls, and bits of digest that tell the texts of one id apart."""
+    unnamed = F.lit(-(1 << 63)) + F.shiftrightunsigned(F.xxhash64(F.lit(1), text_of()), 2)
+    return docs.select("doc_id", F.coalesce(F.col("doc_id").cast("long"), unnamed).alias("doc"), F.shiftrightunsigned(F.xxhash64(text_of()), 64 - TAG).cast("int").alias("tag"), text_of().alias("text"))
 
 
 def slices(batch, most: int = 1 << 20):
@@ -119,10 +127,33 @@ def slices(batch, most: int = 1 << 20):
         a = b
 
 
+def frequent_grams(docs: DataFrame) -> dict[int, int]:
+    """Grams that many anchors of a sample of texts have, with the number of shares they are dealt in: at most 10,000."""
+
+    def emit(batches):
+        for batch in batches:
+            for _, raw, bounds, _ in slices(batch):
+                if len(raw) >= WINDOW:
+                    yield batch_of({"gram": anchored_blocks(raw, bounds)[4].view(np.int64)})
+
+    some = docs.where(F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(SAMPLED)) == 0).select(text_of().alias("text"))
+    n = some.mapInArrow(emit, "gram long").groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= FREQUENT)
+    return {r["gram"]: -(-r["n"] * SAMPLED // SHARE) for r in n.orderBy(F.desc("n")).limit(10_000).collect()}
+
+
 def first_digits(docs: DataFrame) -> DataFrame:
     """Spans (SPANS): with blocks = 0 covered ones, else blocks that share a gram with others and come first."""
+    frequent = frequent_grams(docs)
+    hot = np.array(sorted(frequent), np.int64)
+    shares = np.array([frequent[g] for g in hot.tolist()], np.uint64)
+
+    def among(x, known):
+        """Which values of x are known, and their places there; known is sorted."""
+        at = np.minimum(np.searchsorted(known, x), max(0, len(known) - 1))
+        return (known[at] == x) if len(known) else np.zeros(len(x), bool), at
 
     def emit(batches):
+        copied = (np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64))  # blocks seen twice, with the least place that was sent
         for batch in batches:
             doc, tag = (batch.column(c).to_numpy() for c in ("doc", "tag"))
             for a, raw, bounds, at in slices(batch):
@@ -137,13 +168,26 @@ def first_digits(docs: DataFrame) -> DataFrame:
                 same = np.concatenate([[False], (gram[order][1:] == gram[order][:-1]) & (block[order][1:] == block[order][:-1])])
                 # A later equal block of these texts is covered here and now; it travels by document.
                 same &= np.concatenate([[False], (d[order][1:] != d[order][:-1]) | (p[order][1:] != p[order][:-1])])
+                known, at = among(block[order], copied[0])
+                if known.any():
+                    sent, place = copied[1][at], copied[2][at]
+                    same |= known & ((d[order] > sent) | ((d[order] == sent) & (p[order] > place)))
                 once, again = order[~same], order[same]
-                yield batch_of({"key": gram[once].view(np.int64), "block": block[once].view(np.int64), "doc": d[once], "p": p[once], "covered": np.zeros(len(once), bool)})
+                twice = once[among(block[once], np.unique(block[again]))[0]]
+                if len(twice):
+                    b, x, y = (np.concatenate([old, new[twice]]) for old, new in zip(copied, (block, d, p), strict=True))
+                    by = np.lexsort((y, x, b))
+                    by = by[np.concatenate([[True], b[by][1:] != b[by][:-1]])]
+                    copied = tuple(v[by][-REMEMBERED:] for v in (b, x, y))
+                key = gram[once].view(np.int64).copy()
+                dealt, at = among(key, hot)
+                key[dealt] = mix(gram[once][dealt] + np.uint64(1) + block[once][dealt] % shares[at[dealt]]).view(np.int64)
+                yield batch_of({"key": key, "block": block[once].view(np.int64), "doc": d[once], "p": p[once], "covered": np.zeros(len(once), bool)})
                 if len(again):
                     yield batch_of({"key": mix(d[again].view(np.uint64) + again.astype(np.uint64)).view(np.int64), "block": np.zeros(len(again), np.int64), "doc": d[again], "p": p[again], "covered": np.ones(len(again), bool)})
 
     def unpacked(p):
-        tag, start, left, length = p >> 46, (p >> 15) & ((1 << 31) - 1), (p >> 8) & 127, p & 255
+        tag, start, left, length = p >> 45, (p >> 14) & ((1 << 31) - 1), (p >> 7) & 127, p & 127
         return tag, start, start + length + WINDOW, start + left
 
     def settle(batches):
@@ -166,6 +210,7 @@ def first_digits(docs: DataFrame) -> DataFrame:
         new_block = new_gram | np.concatenate([[True], block[1:] != block[:-1]])
         group = np.cumsum(new_gram) - 1
         distinct = np.bincount(group, new_block).astype(np.int64)[group]
+        distinct[among(gram, dealt_keys)[0]] = 2  # other blocks of the gram may be in other shares
         head = np.flatnonzero(new_block)
         first = np.repeat(head, np.diff(np.append(head, len(gram))))
         later = (doc != doc[first]) | (p != p[first])  # not an equal row
@@ -176,108 +221,110 @@ def first_digits(docs: DataFrame) -> DataFrame:
                 tag, start, end, anchor = unpacked(p[y])
                 yield span_rows(doc[y], tag, start, end, anchor, gram[y], distinct[y]) if flagged else span_rows(doc[y], tag, start, end)
 
+    dealt_keys = np.unique(np.concatenate([np.zeros(0, np.int64), *(mix(np.full(int(n), g, np.int64).view(np.uint64) + np.uint64(1) + np.arange(n, dtype=np.uint64)).view(np.int64) for g, n in zip(hot.tolist(), shares.tolist(), strict=True))]))
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    rows = keyed(docs).mapInArrow(emit, "key long, block long, doc long, p long, covered boolean")
+    rows = keyed(docs).select("doc", "tag", "text").mapInArrow(emit, "key long, block long, doc long, p long, covered boolean")
     return rows.repartition(parts, "key").mapInArrow(settle, SPANS)
 
 
-def window_order(docs: DataFrame, blocks: DataFrame) -> DataFrame:
-    """Covered spans among the windows of these blocks (SPANS, blocks > 1)."""
-    per = blocks.groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end", "anchor", "gram", "blocks")).alias("found"))
-    rows = keyed(docs).join(per, ["doc", "tag"])
-    fields = ("start", "end", "anchor", "gram", "blocks")
+def pieces(batch, most: int = 1 << 20):
+    """(bytes, places of the found stretches in them, row, number of the stretch) of parts of an Arrow batch(text, found(start, ...)).
+
+    No stretch is longer than 2 * WINDOW, so parts that overlap by as much hold every one of them, however long a text is.
+    """
+    column, found = batch.column("text").cast(pa.large_string()), batch.column("found")
+    offsets = np.frombuffer(column.buffers()[1], np.int64)[column.offset : column.offset + len(column) + 1]
+    data = np.frombuffer(column.buffers()[2], np.uint8)
+    row = np.repeat(np.arange(batch.num_rows), found.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64))
+    at = offsets[row] + found.flatten().field("start").to_numpy()
+    step = most - 2 * WINDOW
+    part = at // step
+    order = np.argsort(part, kind="stable")
+    heads = np.flatnonzero(np.concatenate([[True], part[order][1:] != part[order][:-1]])) if len(order) else []
+    for which in np.split(order, heads[1:]) if len(order) else ():
+        base = int(part[which[0]]) * step
+        yield data[base : base + most], at[which] - base, row[which], which
+
+
+def both_hashes(raw: np.ndarray, start: np.ndarray, end: np.ndarray, salt: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """128 bits of stretches of bytes, as signed numbers."""
+    return tuple(mix(hashes(prefix(raw, k), start, end) + salt.astype(np.uint64)).view(np.int64) for k in (0, 1))
+
+
+def with_found(docs: DataFrame, found: DataFrame) -> DataFrame:
+    """doc, tag, text, found: the texts that have stretches, each with the list of them."""
+    columns = [c for c in found.columns if c not in ("doc", "tag")]
+    return keyed(docs).join(found.groupBy("doc", "tag").agg(F.collect_list(F.struct(*columns)).alias("found")), ["doc", "tag"])
 
-    def cut(batches):
+
+def cores(docs: DataFrame, blocks: DataFrame) -> DataFrame:
+    """k1, k2, doc, tag, start, last: each block's windows by class of the anchor's place in them, named by their core."""
+
+    def emit(batches):
         for batch in batches:
-            found = batch.column("found")
-            flat = found.flatten()
-            rows_of = np.repeat(np.arange(batch.num_rows), np.asarray(found.value_lengths().to_numpy(zero_copy_only=False), np.int64))
-            start, end, _, gram, blocks = (flat.field(c).to_numpy() for c in fields)
-            doc, tag = (batch.column(c).to_numpy()[rows_of] for c in ("doc", "tag"))
-            texts = {}
-            out = []
-            for r, a, b in zip(rows_of.tolist(), start.tolist(), end.tolist(), strict=True):
-                if r not in texts:
-                    texts = {r: batch.column("text")[r].as_buffer().to_pybytes()}
-                out.append(texts[r][a:b])
-            salts = np.maximum(1, -(-blocks // BLOCKS))
-            salt = (mix(doc.view(np.uint64) * np.uint64(31) + start.astype(np.uint64)) % salts.astype(np.uint64)).astype(np.int32)
-            yield batch_of({"gram": gram, "salt": salt, "several": salts > 1, "doc": doc, "tag": tag, "start": start, "bytes": pa.array(out, pa.binary())})
-
-    def order(batches):
-        got = list(batches)
-        if not got:
-            return
-        t = pa.Table.from_batches(got)
-        size = 1 << 14  # blocks at once where grams end
-        gram = t.column("gram").to_numpy()
-        by = np.lexsort((t.column("salt").to_numpy(), gram))
-        t = t.take(pa.array(by)).combine_chunks()
-        gram, salt = t.column("gram").to_numpy(), t.column("salt").to_numpy()
-        heads = np.flatnonzero(np.concatenate([[True], (gram[1:] != gram[:-1]) | (salt[1:] != salt[:-1])]))
-        heads = np.append(heads, len(gram))
-        a = 0
-        while a < len(gram):
-            b = int(heads[max(np.searchsorted(heads, a + size, side="right") - 1, np.searchsorted(heads, a) + 1)])
-            yield from ordered(t.slice(a, b - a))
-            a = b
-
-    def ordered(t):
-        gram, several, doc, tag, start = (t.column(c).to_numpy() for c in ("gram", "several", "doc", "tag", "start"))
-        data = t.column("bytes").combine_chunks()
-        data = data.chunk(0) if isinstance(data, pa.ChunkedArray) else data
-        offsets = np.frombuffer(data.buffers()[1], np.int32)[data.offset : data.offset + len(data) + 1].astype(np.int64)
-        raw = np.frombuffer(data.buffers()[2], np.uint8)[offsets[0] : offsets[-1]]
-        offsets = offsets - offsets[0]
-        count = np.diff(offsets) - WINDOW + 1
-        item = np.repeat(np.arange(len(count)), count)
-        nth = np.arange(len(item)) - np.repeat(np.cumsum(count) - count, count)
-        at = offsets[item] + nth
-        own = mix(hashes(prefix(raw), at, at + WINDOW) + mix(gram.view(np.uint64))[item])
-        where = (doc[item], tag[item], start[item] + nth)
-        by = np.lexsort((where[2], where[1], where[0], own))
-        new = np.concatenate([[True], own[by][1:] != own[by][:-1]])
-        head = np.flatnonzero(new)
-        first = by[np.repeat(head, np.diff(np.append(head, len(by))))]
-        cand = np.flatnonzero((where[0][by] != where[0][first]) | (where[1][by] != where[1][first]) | (where[2][by] != where[2][first]))
-        x, y = by[cand], first[cand]
-        view = np.lib.stride_tricks.sliding_window_view(raw, WINDOW)
-        same = np.concatenate([(view[at[x[i : i + 50000]]] == view[at[y[i : i + 50000]]]).all(axis=1) for i in range(0, len(x), 50000)]) if len(x) else np.zeros(0, bool)
-        x = np.sort(x[same])
-        if len(x):  # neighbouring windows of a block as one span
-            cuts = np.concatenate([[True], (np.diff(x) != 1) | (item[x[1:]] != item[x[:-1]])])
-            a, b = x[np.flatnonzero(cuts)], x[np.append(np.flatnonzero(cuts)[1:], len(x)) - 1]
-            yield batch_of({"doc": doc[item[a]], "tag": tag[item[a]], "start": where[2][a].astype(np.int32), "end": (where[2][b] + WINDOW).astype(np.int32), "h1": np.zeros(len(a), np.int64), "h2": np.zeros(len(a), np.int64)})
-        left = by[head]
-        left = left[several[item[left]]]
-        if len(left):
-            h2 = hashes(prefix(raw, 1), at[left], at[left] + WINDOW)
-            yield batch_of({"doc": where[0][left], "tag": where[1][left], "start": where[2][left].astype(np.int32), "end": np.full(len(left), -1, np.int32), "h1": own[left].view(np.int64), "h2": h2.view(np.int64)})
-
-    def meet(batches):
-        got = [[b.column(c).to_numpy() for c in ("h1", "h2", "doc", "tag", "start")] for b in batches]
-        if not got:
-            return
-        h1, h2, doc, tag, start = (np.concatenate(x) for x in zip(*got, strict=True))
-        by = np.lexsort((start, tag, doc, h2, h1))
-        new = np.concatenate([[True], (h1[by][1:] != h1[by][:-1]) | (h2[by][1:] != h2[by][:-1])])
-        head = np.flatnonzero(new)
-        first = by[np.repeat(head, np.diff(np.append(head, len(by))))]
-        x = by[(doc[by] != doc[first]) | (tag[by] != tag[first]) | (start[by] != start[first])]
-        yield span_rows(doc[x], tag[x], start[x], start[x] + WINDOW)
+            fields = batch.column("found").flatten()
+            end, start, anchor = (fields.field(c).to_numpy().astype(np.int64) for c in ("end", "start", "anchor"))
+            for raw, at, row, which in pieces(batch):
+                most, least = (anchor - start)[which], (anchor - end)[which] + WINDOW  # places of the anchor in the windows
+                out = []
+                for low in range(0, WINDOW - GRAM + 1, CLASS):
+                    high = min(low + CLASS - 1, WINDOW - GRAM)
+                    i = np.flatnonzero((most >= low) & (least <= high))
+                    middle = at[i] + most[i]
+                    k1, k2 = both_hashes(raw, middle - low, middle + WINDOW - high, np.full(len(i), low + 1))
+                    first, last = (np.minimum(most[i], high), np.maximum(least[i], low))
+                    own = anchor[which[i]]
+                    out.append((k1, k2, row[i], own - first, own - last))
+                k1, k2, r, a, b = (np.concatenate(x) for x in zip(*out, strict=True))
+                rows = pa.array(r)
+                yield batch_of({"k1": k1, "k2": k2, "doc": batch.column("doc").take(rows), "tag": batch.column("tag").take(rows), "start": a.astype(np.int32), "last": b.astype(np.int32)})
+
+    return with_found(docs, blocks).mapInArrow(emit, "k1 long, k2 long, doc long, tag int, start int, last int")
+
+
+def windows(docs: DataFrame, stretches: DataFrame) -> DataFrame:
+    """k1, k2, doc, tag, start, covered: every window that starts in a stretch; covered ones have an equal one in the same part of a batch."""
 
-    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    cuts = rows.mapInArrow(cut, "gram long, salt int, several boolean, doc long, tag int, start int, bytes binary")
-    found = stored(cuts.repartition(parts, "gram", "salt").mapInArrow(order, "doc long, tag int, start int, end int, h1 long, h2 long"), "windows")
-    more = found.where("end < 0").repartition(parts, "h1").mapInArrow(meet, SPANS)
-    return found.where("end >= 0").select("doc", "tag", "start", "end").union(more.select("doc", "tag", "start", "end"))
+    def emit(batches):
+        for batch in batches:
+            fields = batch.column("found").flatten()
+            start, last = (fields.field(c).to_numpy().astype(np.int64) for c in ("start", "last"))
+            doc, tag = (batch.column(c).to_numpy() for c in ("doc", "tag"))
+            for raw, at, row, which in pieces(batch):
+                count = (last - start)[which] + 1
+                nth = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+                place = np.repeat(at, count) + nth
+                k1, k2 = both_hashes(raw, place, place + WINDOW, np.zeros(len(place)))
+                d, t, s = doc[np.repeat(row, count)], tag[np.repeat(row, count)], np.repeat(start[which], count) + nth
+                order = np.lexsort((s, t, d, k2, k1))
+                k1, k2, d, t, s = (x[order] for x in (k1, k2, d, t, s))
+                head = np.flatnonzero(np.concatenate([[True], (k1[1:] != k1[:-1]) | (k2[1:] != k2[:-1])]))
+                first = np.repeat(head, np.diff(np.append(head, len(k1))))
+                later = (d != d[first]) | (t != t[first]) | (s != s[first])
+                yield batch_of({"k1": k1, "k2": k2, "doc": d, "tag": t, "start": s.astype(np.int32), "covered": later})
+
+    return with_found(docs, stretches).mapInArrow(emit, "k1 long, k2 long, doc long, tag int, start int, covered boolean")
+
+
+def window_order(docs: DataFrame, blocks: DataFrame) -> DataFrame:
+    """Covered windows among those of these blocks: doc, tag, start, end."""
+    key = ["k1", "k2"]
+    middle = stored(cores(docs, blocks), "cores")
+    several = stored(middle.groupBy(key).agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "several")
+    shared = stored(meeting(middle, several, key).select("doc", "tag", "start", "last"), "shared")
+    every = stored(windows(docs, shared), "windows")
+    open_ = every.where("not covered").drop("covered")
+    place = F.struct("doc", "tag", "start")
+    first = stored(open_.groupBy(key).agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).where("n > 1"), "first")
+    later = meeting(open_, first, key).where(place != F.col("first"))
+    return later.select("doc", "tag", "start").union(every.where("covered").select("doc", "tag", "start")).select("doc", "tag", "start", (F.col("start") + WINDOW).alias("end"))
 
 
 def covered(docs: DataFrame) -> DataFrame:
     """doc, tag, start, end: spans of bytes that an earlier equal string covers; they may overlap."""
     found = stored(first_digits(docs), "blocks")
     whole = found.where("blocks = 0").select("doc", "tag", "start", "end")
-    parts = stored(window_order(docs, found.where("blocks > 0")), "spans")
+    parts = stored(window_order(docs, found.where("blocks > 0").select("doc", "tag", "start", "end", "anchor")), "spans")
     return whole.union(parts)
 
 
@@ -293,6 +340,7 @@ def without_repeats(docs: DataFrame, keep_bytes: bool = False) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and kept, the remaining bytes)."""
     spans = covered(docs).groupBy("doc", "tag").agg(F.collect_set(F.struct("start", "end")).alias("spans"))
     rows = keyed(docs).join(spans, ["doc", "tag"], "left")
+    kind = docs.schema["doc_id"].dataType.simpleString()
 
     def remove(batches):
         for batch in batches:
@@ -310,10 +358,9 @@ def without_repeats(docs: DataFrame, keep_bytes: bool = False) -> DataFrame:
                     kept = raw
                 out.append((len(raw), removed, runs, hashlib.sha256(kept).hexdigest(), *[kept] * keep_bytes))
             cols = list(zip(*out, strict=True)) or [[]] * (4 + keep_bytes)
-            yield batch_of({"doc": batch.column("doc")} | {k: pa.array(v, t) for k, v, t in zip(("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"), cols, (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()), strict=False)})
+            yield batch_of({"doc_id": batch.column("doc_id")} | {k: pa.array(v, t) for k, v, t in zip(("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"), cols, (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()), strict=False)})
 
-    out = rows.select("doc", "text", "spans").mapInArrow(remove, "doc long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_bytes)
-    return out.withColumn("doc", F.when(F.col("doc") != -(1 << 63), F.col("doc"))).withColumnRenamed("doc", "doc_id")
+    return rows.select("doc_id", "text", "spans").mapInArrow(remove, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_bytes)
 
 
 def op3_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:

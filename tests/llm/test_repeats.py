@@ -39,11 +39,44 @@ def docs(spark):
 
 
 def test_removed(spark, docs, sf_dir):
-    for rows, blocks in ((docs, 256), (docs, 4), (spark.read.parquet(f"{sf_dir}/documents.parquet"), 256)):
-        repeats.BLOCKS = blocks
+    for rows in (docs, spark.read.parquet(f"{sf_dir}/documents.parquet")):
         got = {r["doc_id"]: tuple(r)[1:] for r in repeats.without_repeats(rows).collect()}
         assert got == brute([(r["doc_id"], r["text"]) for r in rows.collect()])
-    repeats.BLOCKS = 256
+
+
+def test_frequent_grams_are_dealt(spark, docs, monkeypatch):
+    """Every gram that occurs in three sampled anchors is dealt over shares; with one row a share also equal blocks of copies must meet."""
+    for name, value in (("SAMPLED", 1), ("FREQUENT", 3), ("SHARE", 1)):
+        monkeypatch.setattr(repeats, name, value)
+    assert len(repeats.frequent_grams(docs)) > 5
+    got = {r["doc_id"]: tuple(r)[1:] for r in repeats.without_repeats(docs).collect()}
+    assert got == brute([(r["doc_id"], r["text"]) for r in docs.collect()])
+
+
+def test_rows_of_a_group_stay_linear(spark):
+    """A short passage in many surroundings: blocks differ, no core is shared, no window is looked at."""
+    rnd = random.Random(3)
+    line = "this same line of sixty odd bytes stands in each of the texts"
+    fill = lambda: "".join(rnd.choices("abcdefgh ", k=120))
+    rows = spark.createDataFrame([(i, fill() + line + fill()) for i in range(600)], "doc_id long, text string")
+    blocks = repeats.first_digits(rows).where("blocks > 0").cache()
+    cores = repeats.cores(rows, blocks.select("doc", "tag", "start", "end", "anchor"))
+    assert blocks.count() > 500 and cores.count() <= 5 * blocks.count()
+    assert cores.groupBy("k1", "k2").count().where("count > 1").count() == 0
+
+
+def test_ids(spark):
+    """Null ids are documents by their texts, before all others; one id may hold several texts."""
+    rnd = random.Random(5)
+    text = lambda n: "".join(rnd.choices("abcdefgh ", k=n))
+    shared, own = text(150), [f"{i}{text(198)}{i}" for i in range(4)]
+    rows = [(None, own[0] + shared), (None, own[0] + shared), (3, own[1] + shared), (3, own[2] + shared + own[3]), (-9, shared), (4, own[1][:120] + own[2])]
+    got = repeats.without_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    by = {}
+    for r in got:
+        by.setdefault(r["doc_id"], []).append((r["n_bytes"], r["n_removed"]))
+    assert sorted(by[None]) == [(350, 0), (350, 0)] and sorted(by[3]) == [(350, 150), (550, 150)] and by[-9] == [(150, 150)]
+    assert by[4] == [(320, 320)]
 
 
 def test_cases(spark, docs):
