@@ -47,6 +47,18 @@ def word_count(text: Column) -> Column:
     return F.regexp_count(text, F.lit(WORD)).cast("long")
 
 
+#: Bytes of the tables read (as their files say) that a shuffle partition is made for.
+PARTITION_BYTES = 128 << 20
+
+
+def partitions(df: DataFrame) -> int:
+    """The session's number of shuffle partitions, more where the tables that df reads are larger than that many tasks can hold."""
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = [int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size())]
+    size = sum(x for x in sizes if x < 1 << 60)  # tables made in memory have no known size
+    return min(max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-size // PARTITION_BYTES)), 1 << 20)
+
+
 #: A key is frequent when it has more than this part of all rows that have partners: there can't be more such keys.
 FREQUENT_KEYS = 10_000
 

@@ -7,12 +7,13 @@ what is alone under a digit is left out of the next pass:
 
 1. the gram of GRAM bytes, and the whole block of bytes that the windows of an anchor span. Equal blocks: all but
    the first are covered whole (map tasks drop theirs before the shuffle). A gram with one block needs no more.
-2. the core: windows are classed by the anchor's place in them; those of a class share all but CLASS - 1 of their bytes, whatever
-   surrounds them. A block has at most five cores, and a core that occurs once has no repeated window.
-3. the window: those under shared cores, by all WINDOW bytes. Equal groups are the repeated windows.
+2. the core, where a gram has more than BLOCKS blocks: windows are classed by the anchor's place in them, and equal ones of a class share
+   all but CLASS - 1 of their bytes, whatever surrounds them. A block has at most five cores; a core that occurs once has no repeated window.
+3. the window: the blocks of a gram, or the stretches of a core, are ordered by all WINDOW bytes. Equal groups are the repeated windows.
 
-Every pass has a row for each block, core or window at most, whatever the size of a group. Digits are compared by 128 hash bits
-(blocks: 64 beside the 64 of their gram). A digit that many rows share is no task of its own: grams that are frequent in a sample of texts are
+A pass moves a row for each block or core, not for each window. Only where more than BLOCKS stretches share a core are windows
+moved, each once from a share of SHARE stretches. Grams and blocks are told apart by 64 hash bits each, cores and those windows by 128,
+other windows by their bytes. A digit that many rows share is no task of its own: grams that are frequent in a sample of texts are
 dealt by block, cores and windows are counted with partial sums and the frequent ones met by broadcast.
 
 A window is covered when an equal one starts earlier: smaller doc_id, or the same document and an earlier start.
@@ -32,10 +33,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import meeting, stored, table, text_of
+from .common import may_match, meeting, partitions, stored, table, text_of
 from .shingles import POWERS, mix
 
 WINDOW, GRAM, CLASS = 100, 20, 17
+#: Blocks of a gram, or stretches of a core, whose windows one task orders.
+BLOCKS = 256
 TAG = 18
 #: One text of so many is sampled for frequent grams; from so many sampled anchors on a gram is frequent; rows aimed at in a share of one.
 SAMPLED, FREQUENT, SHARE = 64, 1000, 20_000
@@ -99,10 +102,14 @@ def span_rows(doc, tag, start, end, anchor=None, gram=None, blocks=None) -> pa.R
     return batch_of({k: v if k in ("doc", "gram") else np.asarray(v).astype(np.int32) for k, v in cols.items()})
 
 
+def keyed_doc():
+    """An id that is never null: rows without one by a digest of their texts."""
+    return F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63)) + F.shiftrightunsigned(F.xxhash64(F.lit(1), text_of()), 2))
+
+
 def keyed(docs: DataFrame) -> DataFrame:
     """doc_id, doc, tag, text: ids without nulls, and bits of digest that tell the texts of one id apart."""
-    unnamed = F.lit(-(1 << 63)) + F.shiftrightunsigned(F.xxhash64(F.lit(1), text_of()), 2)
-    return docs.select("doc_id", F.coalesce(F.col("doc_id").cast("long"), unnamed).alias("doc"), F.shiftrightunsigned(F.xxhash64(text_of()), 64 - TAG).cast("int").alias("tag"), text_of().alias("text"))
+    return docs.select("doc_id", keyed_doc().alias("doc"), F.shiftrightunsigned(F.xxhash64(text_of()), 64 - TAG).cast("int").alias("tag"), text_of().alias("text"))
 
 
 def slices(batch, most: int = 1 << 20):
@@ -210,7 +217,7 @@ def first_digits(docs: DataFrame) -> DataFrame:
         new_block = new_gram | np.concatenate([[True], block[1:] != block[:-1]])
         group = np.cumsum(new_gram) - 1
         distinct = np.bincount(group, new_block).astype(np.int64)[group]
-        distinct[among(gram, dealt_keys)[0]] = 2  # other blocks of the gram may be in other shares
+        distinct[among(gram, dealt_keys)[0]] = BLOCKS + 1  # other blocks of the gram are in other shares
         head = np.flatnonzero(new_block)
         first = np.repeat(head, np.diff(np.append(head, len(gram))))
         later = (doc != doc[first]) | (p != p[first])  # not an equal row
@@ -222,15 +229,14 @@ def first_digits(docs: DataFrame) -> DataFrame:
                 yield span_rows(doc[y], tag, start, end, anchor, gram[y], distinct[y]) if flagged else span_rows(doc[y], tag, start, end)
 
     dealt_keys = np.unique(np.concatenate([np.zeros(0, np.int64), *(mix(np.full(int(n), g, np.int64).view(np.uint64) + np.uint64(1) + np.arange(n, dtype=np.uint64)).view(np.int64) for g, n in zip(hot.tolist(), shares.tolist(), strict=True))]))
-    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows = keyed(docs).select("doc", "tag", "text").mapInArrow(emit, "key long, block long, doc long, p long, covered boolean")
-    return rows.repartition(parts, "key").mapInArrow(settle, SPANS)
+    return rows.repartition(partitions(docs), "key").mapInArrow(settle, SPANS)
 
 
 def pieces(batch, most: int = 1 << 20):
-    """(bytes, places of the found stretches in them, row, number of the stretch) of parts of an Arrow batch(text, found(start, ...)).
+    """(bytes, places of the found blocks in them, row, number of the block) of parts of an Arrow batch(text, found(start, ...)).
 
-    No stretch is longer than 2 * WINDOW, so parts that overlap by as much hold every one of them, however long a text is.
+    No block is longer than 2 * WINDOW, so parts that overlap by as much hold every one of them, however long a text is.
     """
     column, found = batch.column("text").cast(pa.large_string()), batch.column("found")
     offsets = np.frombuffer(column.buffers()[1], np.int64)[column.offset : column.offset + len(column) + 1]
@@ -246,85 +252,144 @@ def pieces(batch, most: int = 1 << 20):
         yield data[base : base + most], at[which] - base, row[which], which
 
 
-def both_hashes(raw: np.ndarray, start: np.ndarray, end: np.ndarray, salt: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """128 bits of stretches of bytes, as signed numbers."""
-    return tuple(mix(hashes(prefix(raw, k), start, end) + salt.astype(np.uint64)).view(np.int64) for k in (0, 1))
-
+def stretches_of(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> pa.Array:
+    """raw[start:end] of each, as an Arrow array of bytes."""
+    size = end - start
+    bounds = np.concatenate([[0], np.cumsum(size)])
+    place = np.repeat(start - bounds[:-1], size) + np.arange(bounds[-1])
+    return pa.Array.from_buffers(pa.binary(), len(start), [None, pa.py_buffer(bounds.astype(np.int32)), pa.py_buffer(raw[place])])
 
-def with_found(docs: DataFrame, found: DataFrame) -> DataFrame:
-    """doc, tag, text, found: the texts that have stretches, each with the list of them."""
-    columns = [c for c in found.columns if c not in ("doc", "tag")]
-    return keyed(docs).join(found.groupBy("doc", "tag").agg(F.collect_list(F.struct(*columns)).alias("found")), ["doc", "tag"])
 
-
-def cores(docs: DataFrame, blocks: DataFrame) -> DataFrame:
-    """k1, k2, doc, tag, start, last: each block's windows by class of the anchor's place in them, named by their core."""
+def cut(docs: DataFrame, blocks: DataFrame, by_core: bool) -> DataFrame:
+    """key, key2, doc, tag, start, bytes: the blocks' bytes under their gram, or those of each class of their windows under its core."""
 
     def emit(batches):
         for batch in batches:
             fields = batch.column("found").flatten()
-            end, start, anchor = (fields.field(c).to_numpy().astype(np.int64) for c in ("end", "start", "anchor"))
+            end, start, anchor, gram = (fields.field(c).to_numpy().astype(np.int64) for c in ("end", "start", "anchor", "gram"))
             for raw, at, row, which in pieces(batch):
                 most, least = (anchor - start)[which], (anchor - end)[which] + WINDOW  # places of the anchor in the windows
                 out = []
-                for low in range(0, WINDOW - GRAM + 1, CLASS):
+                if not by_core:
+                    out.append((gram[which], np.zeros(len(which), np.int64), row, start[which], at, at + (end - start)[which]))
+                for low in range(0, WINDOW - GRAM + 1, CLASS) if by_core else ():
                     high = min(low + CLASS - 1, WINDOW - GRAM)
                     i = np.flatnonzero((most >= low) & (least <= high))
                     middle = at[i] + most[i]
-                    k1, k2 = both_hashes(raw, middle - low, middle + WINDOW - high, np.full(len(i), low + 1))
-                    first, last = (np.minimum(most[i], high), np.maximum(least[i], low))
-                    own = anchor[which[i]]
-                    out.append((k1, k2, row[i], own - first, own - last))
-                k1, k2, r, a, b = (np.concatenate(x) for x in zip(*out, strict=True))
+                    keys = (mix(hashes(prefix(raw, k), middle - low, middle + WINDOW - high) + np.uint64(low + 1)).view(np.int64) for k in (0, 1))
+                    far, near = np.minimum(most[i], high), np.maximum(least[i], low)
+                    out.append((*keys, row[i], anchor[which[i]] - far, middle - far, middle - near + WINDOW))
+                key, key2, r, s, a, b = (np.concatenate(x) for x in zip(*out, strict=True))
                 rows = pa.array(r)
-                yield batch_of({"k1": k1, "k2": k2, "doc": batch.column("doc").take(rows), "tag": batch.column("tag").take(rows), "start": a.astype(np.int32), "last": b.astype(np.int32)})
+                yield batch_of({"key": key, "key2": key2, "doc": batch.column("doc").take(rows), "tag": batch.column("tag").take(rows), "start": s.astype(np.int32), "bytes": stretches_of(raw, a, b)})
 
-    return with_found(docs, blocks).mapInArrow(emit, "k1 long, k2 long, doc long, tag int, start int, last int")
+    found = blocks.groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end", "anchor", "gram")).alias("found"))
+    rows = keyed(docs).join(found, ["doc", "tag"]).select("doc", "tag", "text", "found")
+    return rows.mapInArrow(emit, "key long, key2 long, doc long, tag int, start int, bytes binary")
 
 
-def windows(docs: DataFrame, stretches: DataFrame) -> DataFrame:
-    """k1, k2, doc, tag, start, covered: every window that starts in a stretch; covered ones have an equal one in the same part of a batch."""
+def ordered(t: pa.Table, each_key: bool, verified: bool = True):
+    """The windows of rows(key, key2, doc, tag, start, bytes) in order: covered spans, and the first window of each group with its hashes.
 
-    def emit(batches):
-        for batch in batches:
-            fields = batch.column("found").flatten()
-            start, last = (fields.field(c).to_numpy().astype(np.int64) for c in ("start", "last"))
-            doc, tag = (batch.column(c).to_numpy() for c in ("doc", "tag"))
-            for raw, at, row, which in pieces(batch):
-                count = (last - start)[which] + 1
-                nth = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-                place = np.repeat(at, count) + nth
-                k1, k2 = both_hashes(raw, place, place + WINDOW, np.zeros(len(place)))
-                d, t, s = doc[np.repeat(row, count)], tag[np.repeat(row, count)], np.repeat(start[which], count) + nth
-                order = np.lexsort((s, t, d, k2, k1))
-                k1, k2, d, t, s = (x[order] for x in (k1, k2, d, t, s))
-                head = np.flatnonzero(np.concatenate([[True], (k1[1:] != k1[:-1]) | (k2[1:] != k2[:-1])]))
-                first = np.repeat(head, np.diff(np.append(head, len(k1))))
-                later = (d != d[first]) | (t != t[first]) | (s != s[first])
-                yield batch_of({"k1": k1, "k2": k2, "doc": d, "tag": t, "start": s.astype(np.int32), "covered": later})
-
-    return with_found(docs, stretches).mapInArrow(emit, "k1 long, k2 long, doc long, tag int, start int, covered boolean")
+    each_key: only windows of rows with one key are compared. verified: equal hashes are compared by their bytes.
+    """
+    doc, tag, start = (t.column(c).to_numpy() for c in ("doc", "tag", "start"))
+    data = t.column("bytes").combine_chunks()
+    data = data.chunk(0) if isinstance(data, pa.ChunkedArray) else data
+    offsets = np.frombuffer(data.buffers()[1], np.int32)[data.offset : data.offset + len(data) + 1].astype(np.int64)
+    raw = np.frombuffer(data.buffers()[2], np.uint8)[offsets[0] : offsets[-1]]
+    offsets = offsets - offsets[0]
+    count = np.diff(offsets) - WINDOW + 1
+    item = np.repeat(np.arange(len(count)), count)
+    nth = np.arange(len(item)) - np.repeat(np.cumsum(count) - count, count)
+    at = offsets[item] + nth
+    own = hashes(prefix(raw), at, at + WINDOW)
+    if each_key:
+        own = mix(own + mix(t.column("key").to_numpy().view(np.uint64) + mix(t.column("key2").to_numpy().view(np.uint64)))[item])
+    where = (doc[item], tag[item], start[item] + nth)
+    by = np.lexsort((where[2], where[1], where[0], own))
+    new = np.concatenate([[True], own[by][1:] != own[by][:-1]])
+    head = np.flatnonzero(new)
+    first = by[np.repeat(head, np.diff(np.append(head, len(by))))]
+    cand = np.flatnonzero((where[0][by] != where[0][first]) | (where[1][by] != where[1][first]) | (where[2][by] != where[2][first]))
+    x, y = by[cand], first[cand]
+    view = np.lib.stride_tricks.sliding_window_view(raw, WINDOW)
+    same = np.concatenate([(view[at[x[i : i + 50000]]] == view[at[y[i : i + 50000]]]).all(axis=1) for i in range(0, len(x), 50000)]) if len(x) else np.zeros(0, bool)
+    x = np.sort(x[same])
+    cuts = np.flatnonzero(np.concatenate([[True], (np.diff(x) != 1) | (item[x[1:]] != item[x[:-1]])])) if len(x) else np.zeros(0, np.int64)
+    a, b = x[cuts], x[np.append(cuts[1:], len(x)) - 1] if len(x) else x  # neighbouring windows of a row as one span
+    spans = {"doc": doc[item[a]], "tag": tag[item[a]], "start": where[2][a].astype(np.int32), "end": (where[2][b] + WINDOW).astype(np.int32)}
+    left = by[head]
+    firsts = {"key": own[left].view(np.int64), "key2": hashes(prefix(raw, 1), at[left], at[left] + WINDOW).view(np.int64), "doc": where[0][left], "tag": where[1][left], "start": where[2][left].astype(np.int32)}
+    return spans, firsts
+
+
+def runs(batches, size: int = 1 << 14):
+    """Tables of about so many rows (more where a key has more) from batches in order of key, no key in two of them."""
+    kept: list = []
+    for batch in batches:
+        if batch.num_rows:
+            kept.append(pa.Table.from_batches([batch]))
+        while sum(map(len, kept)) > size:
+            t = pa.concat_tables(kept).combine_chunks()
+            key = t.column("key").to_numpy()
+            heads = np.flatnonzero(key[1:] != key[:-1]) + 1
+            at = heads[np.searchsorted(heads, size, side="right") - 1] if len(heads) and heads[0] <= size else heads[0] if len(heads) else 0
+            kept = [t.slice(int(at))]
+            if not at:
+                break
+            yield t.slice(0, int(at)).combine_chunks()
+    if kept and sum(map(len, kept)):
+        yield pa.concat_tables(kept).combine_chunks()
+
+
+def in_order(rows: DataFrame) -> DataFrame:
+    """Covered spans (doc, tag, start, end) among the windows of the rows of each key; no key has more than BLOCKS rows."""
+
+    def order(batches):
+        for t in runs(batches):
+            spans, _ = ordered(t, True)
+            if len(spans["doc"]):
+                yield batch_of(spans)
+
+    return rows.repartition(partitions(rows), "key").sortWithinPartitions("key").mapInArrow(order, "doc long, tag int, start int, end int")
+
+
+def frequent_cores(rows: DataFrame) -> DataFrame:
+    """The same for cores of any number of rows (rows with n, that number): shares of a core give each window once, to meet by its hash."""
+
+    def order(batches):
+        for t in runs(batches):
+            spans, firsts = ordered(t, False)
+            zero = np.zeros(len(spans["doc"]), np.int64)
+            yield batch_of({"key": zero, "key2": zero} | spans)
+            yield batch_of(firsts | {"end": np.full(len(firsts["doc"]), -1, np.int32)}).select(["key", "key2", "doc", "tag", "start", "end"])
+
+    share = F.pmod(F.xxhash64("doc", "start"), F.ceil(F.col("n") / SHARE))
+    rows = rows.withColumn("key", F.xxhash64("key", "key2", share)).drop("n")
+    found = stored(rows.repartition(partitions(rows), "key").sortWithinPartitions("key").mapInArrow(order, "key long, key2 long, doc long, tag int, start int, end int"), "windows")
+    open_, place = found.where("end < 0"), F.struct("doc", "tag", "start")
+    first = stored(open_.groupBy("key", "key2").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).where("n > 1"), "first")
+    later = meeting(open_, first, ["key", "key2"]).where(place != F.col("first"))
+    return found.where("end >= 0").select("doc", "tag", "start", "end").union(later.select("doc", "tag", "start", (F.col("start") + WINDOW).alias("end")))
 
 
 def window_order(docs: DataFrame, blocks: DataFrame) -> DataFrame:
-    """Covered windows among those of these blocks: doc, tag, start, end."""
-    key = ["k1", "k2"]
-    middle = stored(cores(docs, blocks), "cores")
-    several = stored(middle.groupBy(key).agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "several")
-    shared = stored(meeting(middle, several, key).select("doc", "tag", "start", "last"), "shared")
-    every = stored(windows(docs, shared), "windows")
-    open_ = every.where("not covered").drop("covered")
-    place = F.struct("doc", "tag", "start")
-    first = stored(open_.groupBy(key).agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).where("n > 1"), "first")
-    later = meeting(open_, first, key).where(place != F.col("first"))
-    return later.select("doc", "tag", "start").union(every.where("covered").select("doc", "tag", "start")).select("doc", "tag", "start", (F.col("start") + WINDOW).alias("end"))
+    """Covered spans among the windows of these blocks (SPANS, blocks > 1): doc, tag, start, end."""
+    few, many = blocks.where(F.col("blocks") <= BLOCKS), blocks.where(F.col("blocks") > BLOCKS)
+    out = in_order(cut(docs, few, False))
+    within = may_match(docs, keyed_doc(), many, F.col("doc"))
+    cores = stored(cut(within, many, True), "cores")
+    counts = cores.groupBy("key", "key2").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    shared = stored(meeting(cores, stored(counts, "counts"), ["key", "key2"]), "shared")
+    return out.union(in_order(shared.where(F.col("n") <= BLOCKS).drop("n"))).union(frequent_cores(shared.where(F.col("n") > BLOCKS)))
 
 
 def covered(docs: DataFrame) -> DataFrame:
     """doc, tag, start, end: spans of bytes that an earlier equal string covers; they may overlap."""
     found = stored(first_digits(docs), "blocks")
     whole = found.where("blocks = 0").select("doc", "tag", "start", "end")
-    parts = stored(window_order(docs, found.where("blocks > 0").select("doc", "tag", "start", "end", "anchor")), "spans")
+    parts = stored(window_order(docs, found.where("blocks > 0")), "spans")
     return whole.union(parts)
 
 

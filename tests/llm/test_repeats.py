@@ -38,8 +38,10 @@ def docs(spark):
     return spark.createDataFrame([(i, t, 1) for i, t in enumerate(texts)], "doc_id long, text string, start int")
 
 
-def test_removed(spark, docs, sf_dir):
-    for rows in (docs, spark.read.parquet(f"{sf_dir}/documents.parquet")):
+def test_removed(spark, docs, sf_dir, monkeypatch):
+    for rows, blocks, share in ((docs, 256, 20_000), (docs, 4, 20_000), (docs, 1, 2), (spark.read.parquet(f"{sf_dir}/documents.parquet"), 256, 20_000)):
+        monkeypatch.setattr(repeats, "BLOCKS", blocks)
+        monkeypatch.setattr(repeats, "SHARE", share)
         got = {r["doc_id"]: tuple(r)[1:] for r in repeats.without_repeats(rows).collect()}
         assert got == brute([(r["doc_id"], r["text"]) for r in rows.collect()])
 
@@ -60,9 +62,9 @@ def test_rows_of_a_group_stay_linear(spark):
     fill = lambda: "".join(rnd.choices("abcdefgh ", k=120))
     rows = spark.createDataFrame([(i, fill() + line + fill()) for i in range(600)], "doc_id long, text string")
     blocks = repeats.first_digits(rows).where("blocks > 0").cache()
-    cores = repeats.cores(rows, blocks.select("doc", "tag", "start", "end", "anchor"))
-    assert blocks.count() > 500 and cores.count() <= 5 * blocks.count()
-    assert cores.groupBy("k1", "k2").count().where("count > 1").count() == 0
+    cores = repeats.cut(rows, blocks, True).cache()
+    assert blocks.where("blocks > 256").count() > 500 and cores.count() <= 5 * blocks.count()
+    assert cores.groupBy("key", "key2").count().where("count > 1").count() == 0
 
 
 def test_ids(spark):
