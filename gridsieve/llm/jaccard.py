@@ -8,10 +8,14 @@ by cost, from the number of sets and the share of tokens that several sets hold.
 tokens say nothing; a few spare ones are added so that sets needn't be indexed by their empty ones.
 
 Sets with equal contents are one node. Of all groups of nodes with an equal segment the least node is the centre, and
-the groups of one centre are one bucket, which gets each member's text once. A bucket is dealt out as pairs of
-blocks of bounded size. A task links its members exactly: pairs already connected, of sizes too far
-apart or with parity sketches too far apart (whose distance never exceeds the true difference) are passed over, and only links that
-connect are returned, so a task returns fewer rows than it gets. Nothing is capped and no group's pairs are written out.
+the groups of one centre are one bucket. A bucket is dealt out in blocks of bounded size, each with the centre, and a task links the members of
+its block exactly: pairs already connected, of sizes too far apart or with parity sketches too far apart (whose distance
+never exceeds the true difference) are passed over, and only links that connect are returned. Then components are taken, and buckets
+of several blocks whose members are all in one component are done, as copies are. In the others only members outside the bucket's largest
+component can bring a new link: their blocks meet each other and the rest, with the components known so far as a start, so a task
+returns only links between components. Nothing is capped and no group's pairs are written out.
+
+Segments that are frequent in a sample of texts are dealt in shares that know their centre, so that no segment is one task.
 
 Cases: null and blank texts have an empty set, size 0, and are alone; shorter texts than a shingle are one
 shingle; equal rows are one node; an empty table gives no rows; further columns of the input are ignored. Rows with a null doc_id
@@ -31,12 +35,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import may_match, stored, table, text_of
+from .common import FREQUENT_KEYS, may_match, partitions, stored, table, text_of
 from .graph import components
 from .shingles import common, mix, set_digest, shingle_sets
 
 #: Cost of comparing two sketches against that of one index entry, block of a group, share of tokens sampled for the cost model.
 COMPARE, BLOCK, SAMPLED = 0.002, 512, 64
+#: Shingles of a block's members together, by which blocks of long texts have fewer members.
+BLOCK_SHINGLES = 1 << 22
+#: One text of so many is sampled for frequent segments; a segment is frequent from so many sampled entries on; entries aimed at in a share of one.
+TEXTS_SAMPLED, FREQUENT, SHARE = 64, 1000, 50_000
 MOST_TOKENS = 1 << 26
 
 
@@ -184,23 +192,57 @@ def layouts_of(nodes: DataFrame) -> dict[int, Layout]:
     return {b: layout(b, sets.get(b, 0) + sets.get(b + 1, 0), min(0.95, shared.get(b, 0.0) or 0.0)) for b in wanted}
 
 
+def entry_batches(batches, layouts: dict[int, Layout]):
+    """(keys, nodes) of the index entries of each slice of batches(text); copies within a task are indexed once."""
+    seen: set[int] = set()
+    for batch in batches:
+        for _, _, texts in text_batches(batch):
+            keys, nodes = [], []
+            for s in shingle_sets(texts):
+                if len(s) and (d := set_digest(s)[0]) not in seen:
+                    if len(seen) < 1 << 20:
+                        seen.add(d)
+                    k = index_keys(s, layouts)
+                    keys.append(k)
+                    nodes.append(np.full(len(k), d, np.int64))
+            if keys:
+                yield np.concatenate(keys).view(np.int64), np.concatenate(nodes)
+
+
+def frequent_segments(docs: DataFrame, layouts: dict[int, Layout]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Keys (sorted) that many of a sample of texts have, the number of shares each is dealt in, and the node that is its centre."""
+
+    def emit(batches):
+        for keys, nodes in entry_batches(batches, layouts):
+            yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(nodes)], names=["group", "node"])
+
+    some = docs.where(F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(TEXTS_SAMPLED)) == 0).select(text_of().alias("text"))
+    found = some.mapInArrow(emit, "group long, node long").groupBy("group").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("centre")).where(F.col("n") >= FREQUENT)
+    rows = sorted((r["group"], -(-r["n"] * TEXTS_SAMPLED // SHARE), r["centre"]) for r in found.orderBy(F.desc("n")).limit(FREQUENT_KEYS).collect())
+    key, shares, centre = (np.array([r[i] for r in rows], np.int64) for i in range(3))
+    return key, shares, centre
+
+
+def share_key(key: np.ndarray, share: np.ndarray) -> np.ndarray:
+    return mix(key.view(np.uint64) + np.uint64(1) + share.astype(np.uint64)).view(np.int64)
+
+
 def segment_stars(docs: DataFrame, layouts: dict[int, Layout]) -> DataFrame:
-    """centre, node: every node with the least node of each group of nodes that have an equal segment, itself included."""
+    """centre, node: every node with the centre of each group of nodes that have an equal segment, itself included."""
+    frequent, shares, centres = frequent_segments(docs, layouts)
+    dealt = [share_key(np.full(n, k, np.int64), np.arange(n)) for k, n in zip(frequent.tolist(), shares.tolist(), strict=True)]
+    of = np.repeat(centres, shares)
+    dealt = np.concatenate([np.zeros(0, np.int64), *dealt])
+    by = np.argsort(dealt)
+    dealt, of = dealt[by], of[by]
 
     def entries(batches):
-        seen: set[int] = set()
-        for batch in batches:
-            for _, _, texts in text_batches(batch):
-                keys, nodes = [], []
-                for s in shingle_sets(texts):
-                    if len(s) and (d := set_digest(s)[0]) not in seen:  # copies within a task are indexed once
-                        if len(seen) < 1 << 20:
-                            seen.add(d)
-                        k = index_keys(s, layouts)
-                        keys.append(k)
-                        nodes.append(np.full(len(k), d, np.int64))
-                if keys:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(nodes))], names=["group", "node"])
+        for keys, nodes in entry_batches(batches, layouts):
+            if len(frequent):
+                at = np.minimum(np.searchsorted(frequent, keys), len(frequent) - 1)
+                hot = frequent[at] == keys
+                keys = np.where(hot, share_key(keys, nodes.view(np.uint64) % shares[at].view(np.uint64)), keys)
+            yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(nodes)], names=["group", "node"])
 
     def grouped(batches):
         got = [(b.column("group").to_numpy(), b.column("node").to_numpy()) for b in batches]
@@ -214,23 +256,27 @@ def segment_stars(docs: DataFrame, layouts: dict[int, Layout]) -> DataFrame:
         key, node = key[new], node[new]
         head = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
         size = np.diff(np.append(head, len(key)))
-        many = np.repeat(size > 1, size)
-        centre = np.repeat(node[head], size)
+        many, centre = size > 1, node[head]
+        if len(dealt):
+            at = np.minimum(np.searchsorted(dealt, key[head]), len(dealt) - 1)
+            share = dealt[at] == key[head]
+            many, centre = many | share, np.where(share, of[at], centre)
+        many, centre = np.repeat(many, size), np.repeat(centre, size)
         pairs = np.unique(np.stack([centre[many], node[many]]), axis=1)
         for a in range(0, pairs.shape[1], 1 << 17):
             yield pa.RecordBatch.from_arrays([pa.array(pairs[0, a : a + (1 << 17)]), pa.array(pairs[1, a : a + (1 << 17)])], names=["centre", "node"])
 
-    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows = docs.select(text_of().alias("text")).mapInArrow(entries, "group long, node long")
-    return rows.repartition(parts, "group").mapInArrow(grouped, "centre long, node long")
+    return rows.repartition(partitions(docs), "group").mapInArrow(grouped, "centre long, node long")
 
 
-def links_of(node: np.ndarray, block: np.ndarray, sets: list[np.ndarray], across: bool) -> tuple[np.ndarray, np.ndarray]:
-    """Links among nodes that connect all that are connected; across: only pairs of different blocks are looked at."""
+def links_of(root: np.ndarray, block: np.ndarray, sets: list[np.ndarray], across: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Links between members of different roots that connect all that are connected, named by the roots; across: only pairs of different blocks are looked at."""
     order = np.argsort([len(s) for s in sets], kind="stable")
-    node, block, sets = node[order], block[order], [sets[i] for i in order]
+    name, block, sets = root[order], block[order], [sets[i] for i in order]
+    root = np.unique(name, return_inverse=True)[1]
     size = np.array([len(s) for s in sets])
-    root, a, b = np.arange(len(sets)), [], []
+    a, b = [], []
     top = np.searchsorted(size, size * 5 // 4, side="right")
     i = 0
     while i < len(sets):
@@ -247,33 +293,73 @@ def links_of(node: np.ndarray, block: np.ndarray, sets: list[np.ndarray], across
                 for m in near[gap <= (size[near] + size[k]) // 9]:
                     if root[m] != root[k] and similar(size[k], size[m], common(sets[k], sets[m])):
                         root[root == root[m]] = root[k]
-                        a.append(min(node[k], node[m])), b.append(max(node[k], node[m]))
+                        a.append(min(name[k], name[m])), b.append(max(name[k], name[m]))
         i = j
     return np.array(a, np.int64), np.array(b, np.int64)
 
 
-def bucket_links(stars: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
-    """Links (a, b) among the members of each bucket of stars(centre, node)."""
-    sizes = stored(stars.groupBy("centre").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") > BLOCK), "sizes")
-    rows = stars.join(sizes, "centre", "left").withColumn("_blocks", F.ceil(F.coalesce("_n", F.lit(1)) / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("node"), "_blocks").cast("int"))
-    # A block meets itself and every other one once: tasks are pairs of blocks.
-    tasks = F.transform(F.sequence(F.lit(0), F.col("_blocks") - 1), lambda k: F.struct(F.least("block", k).alias("x"), F.greatest("block", k).alias("y")))
-    rows = rows.select("node", F.explode(tasks).alias("_task"), "centre", "block").select("node", F.struct("centre", F.col("_task.x").alias("x"), F.col("_task.y").alias("y"), "block").alias("_at"))
+def linked(rows: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """rows(centre, x, y, block, node, root) to links (a, b) between the roots in each task (centre, x, y); texts meet their nodes here."""
+    wanted = rows.select("node", F.struct("centre", "x", "y", "block", "root").alias("_at")).groupBy("node").agg(F.collect_list("_at").alias("_at"))
     # A node is in no more buckets than it has index keys; its text moves once to them and once with them.
-    wanted = stored(rows.groupBy("node").agg(F.collect_list("_at").alias("_at")).join(nodes.select("node", F.col("row").alias("_row")), "node"), "wanted")
+    wanted = stored(wanted.join(nodes.select("node", F.col("row").alias("_row")), "node"), "wanted")
     texts = may_match(docs.select(row_of().alias("row"), text_of().alias("text")), F.col("row"), wanted, F.col("_row"))
     rows = texts.join(wanted, F.col("row") == F.col("_row")).select("node", "text", F.explode("_at").alias("_at")).select("_at.*", "node", "text")
 
     def link(t: pa.Table) -> pa.Table:
-        node, block = (t.column(c).to_numpy() for c in ("node", "block"))
+        node, block, root = (t.column(c).to_numpy() for c in ("node", "block", "root"))
         sets = [shingle_sets([x.as_buffer().to_pybytes()])[0] for x in t.column("text")]
         own = np.flatnonzero([set_digest(s)[0] == n for s, n in zip(sets, node, strict=True)])  # were two rows named alike
         once = own[np.unique(node[own], return_index=True)[1]]  # a row may be repeated
         x, y = t.column("x")[0].as_py(), t.column("y")[0].as_py()
-        a, b = links_of(node[once], block[once], [sets[i] for i in once], x != y)
+        a, b = links_of(root[once], block[once], [sets[i] for i in once], x != y)
         return pa.table({"a": a, "b": b})
 
-    return rows.select("centre", "x", "y", "block", "node", "text").groupBy("centre", "x", "y").applyInArrow(link, "a long, b long")
+    return rows.select("centre", "x", "y", "block", "root", "node", "text").groupBy("centre", "x", "y").applyInArrow(link, "a long, b long")
+
+
+def by_size(rows: DataFrame, sizes: DataFrame, key: str) -> DataFrame:
+    """rows with sizes(key, _n, ...) where they have one, the frequent keys by broadcast so that none is one task."""
+    bound = sizes.agg(F.coalesce(F.sum("_n"), F.lit(0)).alias("_s")).first()["_s"] / FREQUENT_KEYS
+    met = rows.join(F.broadcast(sizes.where(F.col("_n") > bound)), key, "left")  # fewer than FREQUENT_KEYS
+    others = met.where("_n is null").select(*rows.columns).join(sizes.where(F.col("_n") <= bound), key, "left")
+    return met.where("_n is not null").unionByName(others)
+
+
+def of_nodes(nodes: DataFrame, roots: DataFrame, name: str) -> DataFrame:
+    """nodes with the root of each, itself where it has no link."""
+    return stored(nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), name)
+
+
+def node_roots(stars: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """node, root for all nodes: their components under the links within the buckets of stars(centre, node)."""
+    number = lambda n, w: F.greatest(F.ceil(F.col(n) / BLOCK), F.ceil(F.col(w) / BLOCK_SHINGLES)).cast("int")
+    stars = stored(stars.join(nodes.select("node", "n_shingles"), "node"), "members")
+    sizes = stars.groupBy("centre").agg(F.count(F.lit(1)).alias("_n"), F.sum("n_shingles").alias("_w")).withColumn("_blocks", number("_n", "_w"))
+    sizes = stored(sizes.where("_blocks > 1").drop("_w"), "sizes")
+    rows = by_size(stars, sizes, "centre").withColumn("_blocks", F.coalesce("_blocks", F.lit(1)))
+    # The centre is in every block of its bucket.
+    blocks = F.when(F.col("node") == F.col("centre"), F.sequence(F.lit(0), F.col("_blocks") - 1)).otherwise(F.array(F.pmod(F.xxhash64("node"), "_blocks").cast("int")))
+    rows = rows.select("centre", F.explode(blocks).alias("x"), "node").select("centre", "x", F.col("x").alias("y"), F.col("x").alias("block"), "node", F.col("node").alias("root"))
+    only = nodes.select("node")
+    named = of_nodes(only, components(stored(linked(rows, nodes, docs), "links")), "first roots")
+    if not sizes.limit(1).count():
+        return named
+    members = by_size(stars, sizes, "centre").where("_n is not null").join(named, "node").select("centre", "node", "root", "n_shingles")
+    members = stored(members, "members")
+    parts = members.groupBy("centre", "root").agg(F.count(F.lit(1)).alias("_m"), F.sum("n_shingles").alias("_w"))
+    most = parts.groupBy("centre").agg(F.count(F.lit(1)).alias("_parts"), F.max_by("root", F.struct("_m", "root")).alias("_main"), F.sum("_m").alias("_n"), F.max("_m").alias("_m"), F.sum("_w").alias("_all"), F.max_by("_w", F.struct("_m", "root")).alias("_w"))
+    most = most.where("_parts > 1").withColumn("_r", F.col("_n") - F.col("_m")).withColumn("_rw", F.col("_all") - F.col("_w"))
+    most = stored(most.select("centre", "_main", "_n", number("_r", "_rw").alias("_rest"), number("_m", "_w").alias("_rows")), "unsettled")
+    rows = by_size(members, most, "centre").where("_n is not null").withColumn("_in", F.col("root") == F.col("_main"))
+    place = lambda c: F.pmod(F.xxhash64(F.lit(2), "node"), c).cast("int")
+    rows = rows.withColumn("block", F.when(F.col("_in"), F.col("_rest") + place(F.col("_rows"))).otherwise(place(F.col("_rest"))))
+    # Blocks of the rest meet all blocks, those of the main component only them.
+    others = F.sequence(F.lit(0), F.when(F.col("_in"), F.col("_rest")).otherwise(F.col("_rest") + F.col("_rows")) - 1)
+    tasks = F.transform(others, lambda k: F.struct(F.least("block", k).alias("x"), F.greatest("block", k).alias("y")))
+    rows = rows.select("centre", F.explode(tasks).alias("_t"), "block", "node", "root").select("centre", "_t.x", "_t.y", "block", "node", "root")
+    more = components(stored(linked(rows, nodes, docs), "links"))
+    return stored(named.join(more.select(F.col("node").alias("root"), F.col("root").alias("_root")), "root", "left").select("node", F.coalesce("_root", "root").alias("root")), "roots")
 
 
 def grouped(docs: DataFrame) -> DataFrame:
@@ -283,8 +369,7 @@ def grouped(docs: DataFrame) -> DataFrame:
     full = every.where("n_shingles > 0")
     nodes = stored(full.groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.min("row").alias("row"), F.first("n_shingles").alias("n_shingles"), F.first("sample").alias("sample")), "nodes")
     stars = stored(segment_stars(docs, layouts_of(nodes)).distinct(), "stars")
-    roots = components(stored(bucket_links(stars, nodes, docs), "links"))
-    named = nodes.select("node", "doc_id").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    named = nodes.select("node", "doc_id").join(node_roots(stars, nodes, docs), "node")
     least = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))
     named = stored(stored(named, "named").join(stored(least, "least"), "root").select("node", "root", "component_id"), "components")
     alone = every.where("n_shingles = 0").select("doc_id", "row", "n_shingles", F.lit(None).cast("long").alias("root"), F.col("doc_id").alias("component_id"))

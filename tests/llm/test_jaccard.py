@@ -62,15 +62,43 @@ def test_components(spark, docs, sf_dir):
         assert got == brute([(r["doc_id"], r["text"]) for r in rows.orderBy("doc_id").collect()])
 
 
-def test_small_blocks(docs):
-    """Buckets dealt out in blocks of three members give the same components."""
+@pytest.mark.parametrize("changes", [{"BLOCK": 3}, {"BLOCK_SHINGLES": 200}, {"BLOCK": 5, "TEXTS_SAMPLED": 1, "FREQUENT": 4, "SHARE": 3}])
+def test_small_blocks(docs, monkeypatch, changes):
+    """Buckets in blocks of a few members, or of few shingles, and frequent segments in shares give the same components."""
     want = brute([(r["doc_id"], r["text"]) for r in docs.collect()])
-    jaccard.BLOCK = 3
+    for name, value in changes.items():
+        monkeypatch.setattr(jaccard, name, value)
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.similar_components(docs).collect()}
-    jaccard.BLOCK = 512
     assert got == want
 
 
+def test_links_of_a_large_group(spark, monkeypatch):
+    """One group of 2,000 near copies in blocks of 64: a member of a bucket brings a link at most, and components are right."""
+    rnd = random.Random(8)
+    base = [f"w{i}" for i in range(60)]
+    texts = [" ".join(base[:k] + [f"x{rnd.randint(0, 9999)}"] + base[k + 1 :]) for k in (rnd.randint(0, 59) for _ in range(2000))]
+    far = [" ".join(base[:40] + [f"y{i}x{j}" for j in range(25)]) for i in range(150)]
+    rows = spark.createDataFrame(list(enumerate(texts + far)), "doc_id long, text string")
+    monkeypatch.setattr(jaccard, "BLOCK", 64)
+    counts, members, linked, node_roots = [], [], jaccard.linked, jaccard.node_roots
+
+    def with_members(stars, *args):
+        members.append(stars.count())
+        return node_roots(stars, *args)
+
+    monkeypatch.setattr(jaccard, "node_roots", with_members)
+
+    def counted(*args):
+        out = linked(*args).cache()
+        counts.append(out.count())
+        return out
+
+    monkeypatch.setattr(jaccard, "linked", counted)
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.similar_components(rows).collect()}
+    assert got == brute(list(enumerate(texts + far)))
+    assert len(counts) == 2 and counts[0] <= members[0] <= 16 * len(got) and counts[1] <= len(got)  # a text is in at most as many buckets as it has segments
+
+
 @pytest.mark.parametrize("tolerant", [False, True])
 def test_similar_sets_share_a_key(tolerant):
     draw = np.random.default_rng(5)
