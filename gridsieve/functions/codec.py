@@ -119,9 +119,10 @@ def elias_fano_decode(payloads: list[bytes], sizes: np.ndarray, grid: int, beta:
     base = first_of(np.array([len(p) for p in payloads], np.int64)) * 8
     seg = np.repeat(np.arange(len(sizes)), sizes)
     nth = np.arange(len(seg)) - np.repeat(first_of(sizes), sizes)
-    high = np.zeros(len(seg), np.int64)
-    for i, (b, n) in enumerate(zip((base + sizes * low).tolist(), sizes.tolist(), strict=True)):
-        high[seg == i] = np.flatnonzero(bits[b : b + n + buckets]) - np.arange(n)
+    # The unary parts of all segments in a row: a segment has as many set bits as ones.
+    length = sizes + buckets
+    place = np.repeat(base + sizes * low - first_of(length), length) + np.arange(length.sum())
+    high = np.flatnonzero(bits[place]) - first_of(length)[seg] - nth
     lows = np.zeros(len(seg), np.int64)
     for k in range(low):
         lows = 2 * lows + bits[base[seg] + nth * low + k]
@@ -155,12 +156,16 @@ def decode(codec: str, payloads: list[bytes], sizes: np.ndarray, grid: int, beta
 
 
 def exact_cells(x: np.ndarray, x0: np.ndarray, x1: np.ndarray, c0: np.ndarray, c1: np.ndarray, grid: int) -> np.ndarray:
-    """c0 * grid + (x - x0) * (c1 - c0) * grid div (x1 - x0), exact; in 64 bits where the product is split, else in big integers."""
-    length, rise, run = np.maximum(x1 - x0, 1), (c1 - c0) * grid, x - x0
+    """c0 * grid + (x - x0) * (c1 - c0) * grid div (x1 - x0), exact; in 64 bits where the product is split, else in big integers.
+
+    Differences are taken as unsigned numbers: knots may be more than 2^63 apart.
+    """
     if not len(x):
         return np.zeros(0, np.int64)
+    x, x0, x1 = (np.asarray(v, np.int64).view(np.uint64) for v in (x, x0, x1))
+    length, rise, run = np.maximum(x1 - x0, np.uint64(1)), (c1 - c0) * grid, x - x0
     if length.max() < 1 << 50 and rise.max() < 1 << 24:
-        length, rise, run = (v.astype(np.uint64) for v in (length, rise, run))
+        rise = rise.astype(np.uint64)
         half = np.uint64(12)
         t = run * (rise >> half)
         rest = ((t % length) << half) + run * (rise & np.uint64(4095))

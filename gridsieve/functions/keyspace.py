@@ -8,6 +8,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -58,6 +60,7 @@ class KeySet:
     duck: str = ""
     by: str = ""
     where: str = ""
+    real: bool = False  # floating point, taken by its order-preserving image
 
     @property
     def spark_expr(self) -> str:
@@ -68,6 +71,8 @@ class KeySet:
         return self.duck or self.expr
 
 
+#: DuckDB text of ``float_key``.
+FLOAT = "(CASE WHEN {0} < 0 THEN -1 ELSE 1 END * CAST(CAST(CAST(abs({0}) AS DOUBLE) AS BIT) AS BIGINT))"
 _CELL = f"({spread('l_partkey')} * 2 + {spread('CAST(floor(l_extendedprice / 100) AS BIGINT)')})"
 KEYSETS = {
     k.name: k
@@ -88,6 +93,10 @@ KEYSETS = {
         KeySet("order_date", "orders", "CAST(unix_date(CAST(o_orderdate AS DATE)) AS BIGINT)", "CAST(date_diff('day', DATE '1970-01-01', CAST(o_orderdate AS DATE)) AS BIGINT)"),
         KeySet("ship_date", "lineitem", "CAST(unix_date(CAST(l_shipdate AS DATE)) AS BIGINT)", "CAST(date_diff('day', DATE '1970-01-01', CAST(l_shipdate AS DATE)) AS BIGINT)"),
         KeySet("balance", "customer", "CAST(round(c_acctbal * 100) AS BIGINT)"),
+        KeySet("float_balance", "customer", "c_acctbal", FLOAT.format("c_acctbal"), real=True),
+        KeySet("float_supplier", "supplier", "s_acctbal", FLOAT.format("s_acctbal"), real=True),
+        KeySet("float_price", "part", "p_retailprice", FLOAT.format("p_retailprice"), real=True),
+        KeySet("float_vector", "embeddings", "element_at(embedding, 1)", FLOAT.format("embedding[1]"), real=True),
         KeySet("text_length", "documents", "n_chars"),
         KeySet("turn_ids", "conversations", "conv_id * 1048576 + turn"),
         KeySet("by_event_type", "events", "unix_micros(CAST(ts AS TIMESTAMP))", "epoch_us(ts)", by="event_type"),
@@ -118,13 +127,26 @@ def encode_string_prefix(column: Column, width: int = 8) -> Column:
     return (high * F.lit(1 << 4 * width).cast("decimal(38,0)") + low).cast("decimal(20,0)")
 
 
+def float_key(column: Column) -> Column:
+    """The order-preserving whole number of a double: its bits, those of negative numbers turned round. Nulls and NaN have none; -0.0 is 0.0."""
+
+    @F.pandas_udf("long")
+    def image(x: pd.Series) -> pd.Series:
+        v = x.to_numpy(np.float64, na_value=np.nan) + 0.0
+        bits = v.view(np.int64)
+        return pd.Series(np.where(bits >= 0, bits, np.int64(-(1 << 63)) - bits), dtype="Int64").mask(np.isnan(v))
+
+    return image(column.cast("double"))
+
+
 def key_rows(spark: SparkSession, sf_dir: str, keyset: KeySet) -> DataFrame:
     """filter_id, k of every row with a key."""
     df = load(spark, sf_dir, keyset.table)
     if keyset.where:
         df = df.where(keyset.where)
     name = F.col(keyset.by).cast("string") if keyset.by else F.lit(keyset.name)
-    return df.select(name.alias("filter_id"), F.expr(keyset.spark_expr).alias("k")).where("k is not null")
+    k = F.expr(keyset.spark_expr)
+    return df.select(name.alias("filter_id"), (float_key(k) if keyset.real else k).alias("k")).where("k is not null")
 
 
 def distinct_keys(rows: DataFrame) -> DataFrame:

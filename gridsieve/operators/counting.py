@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.asof import asof
+from ..functions.asof import asof, cuts_for, range_number
 from . import model
 from .filter import GridFilter, running
 from .probe import cells_of
@@ -39,7 +39,8 @@ def model_count(f: GridFilter, queries: DataFrame) -> DataFrame:
 
 def exact_rows(queries: DataFrame, keys: DataFrame) -> DataFrame:
     """queries with exact: rows with a key in [p, q]."""
-    table = keys.select("filter_id", F.col("k").alias("_k"), F.sum("mult").over(Window.partitionBy("filter_id").orderBy("k")).alias("_upto"))
+    cuts = cuts_for("k", keys)
+    table = running(keys.select("filter_id", "k", "mult"), range_number(F.col("k"), cuts), "k", {"_upto": F.col("mult")}).select("filter_id", F.col("k").alias("_k"), "_upto")
     rows = asof(queries.withColumn("_p", F.col("p") - 1), table, "q", "_k", ["_upto"]).withColumnRenamed("_upto", "_hi").drop("_k")
     rows = asof(rows, table, "_p", "_k", ["_upto"])
     return rows.select(*queries.columns, (F.coalesce("_hi", F.lit(0)) - F.coalesce("_upto", F.lit(0))).cast("long").alias("exact"))

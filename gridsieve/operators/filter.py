@@ -14,8 +14,11 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, FloatType
 
 from ..functions import codec as codecs
+from ..functions.asof import SMALL
+from ..sources.tables import leaf_bytes, stored
 from . import grid as grids
 from . import model
 
@@ -132,12 +135,18 @@ def running(rows: DataFrame, chunk, order: str, sums: dict) -> DataFrame:
 
 
 def build_filter(keys: DataFrame, grid: int | None = None, bits_per_key: float | None = None, **settings) -> GridFilter:
-    """keys(filter_id, k) to a filter: rank, fit, place, ones, segments, codes."""
+    """keys(filter_id, k) to a filter: rank, fit, place, ones, segments, codes. Keys are whole numbers; see ``keyspace.float_key`` for others."""
+    if isinstance(keys.schema["k"].dataType, (DoubleType, FloatType)):
+        raise TypeError("keys of a filter are whole numbers: encode floating-point keys and ends of queries with keyspace.float_key")
     base = Settings(1, **settings)
     grid = grid or k_for_budget(bits_per_key, base.beta or 10**9, keys_per_piece=base.keys_per_piece or 10**9)
     s = replace(base, grid=grid)
-    largest = keys.groupBy("filter_id").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    largest = 0
+    if leaf_bytes(keys) >= SMALL:
+        largest = keys.groupBy("filter_id").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
     ranked = model.rank_keys(keys, "window" if largest <= ONE_TASK else "bucketed", max(64, largest // ONE_TASK))
+    if largest > ONE_TASK:  # ranks are read twice
+        ranked = stored(ranked, "ranked")
     pieces = model.fit_spline(ranked, s.keys_per_piece)
     cells = grids.ones(grids.place_ranked(ranked, pieces, grid, s.keys_per_piece, s.numeric))
     segments = encode_segments(cells, s)
@@ -185,6 +194,7 @@ class PackedFilter:
         s = self.settings
         local = codecs.decode(s.codec, payloads, sizes, s.grid, s.beta or 1)
         self.ones = np.repeat(seg, sizes) * (s.width if s.beta else 0) + local
+        self.nbytes = self.ones.nbytes + self.x.nbytes + self.c.nbytes + len(data)
 
     def cells(self, x: np.ndarray) -> np.ndarray:
         s = self.settings
@@ -192,8 +202,9 @@ class PackedFilter:
         k = np.minimum(j + 1, len(self.x) - 1)
         inside = np.clip(x, self.x[0], self.x[-1])
         if s.numeric == "double":
-            slope = (self.c[k] - self.c[j]) * float(s.grid) / np.where(self.x[k] > self.x[j], self.x[k] - self.x[j], 1)
-            pos = np.minimum(self.c[k] * s.grid, self.c[j] * s.grid + np.floor((inside - self.x[j]) * slope).astype(np.int64))
+            far = lambda a, b: (a.view(np.uint64) - b.view(np.uint64)).astype(np.float64)
+            slope = (self.c[k] - self.c[j]) * float(s.grid) / np.where(self.x[k] > self.x[j], far(self.x[k], self.x[j]), 1)
+            pos = np.minimum(self.c[k] * s.grid, self.c[j] * s.grid + np.floor(far(inside, self.x[j]) * slope).astype(np.int64))
         else:
             pos = codecs.exact_cells(inside, self.x[j], self.x[k], self.c[j], self.c[k], s.grid)
         clamp = s.edge == "clamp"

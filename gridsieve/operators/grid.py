@@ -11,10 +11,13 @@ from .model import locate
 def cell(x: Column, x0: Column, x1: Column, c0: Column, c1: Column, grid: int, numeric: str = "exact") -> Column:
     """The cell of x within a piece; exact in 38-digit integers, or in doubles capped at the piece's end."""
     if numeric == "double":
-        slope = (c1 - c0) * F.lit(float(grid)) / F.when(x1 > x0, (x1 - x0).cast("double")).otherwise(1.0)
-        return F.least(c1 * grid, c0 * grid + F.floor((x - x0).cast("double") * slope)).cast("long")
+        far = lambda a, b: (a.cast("decimal(19,0)") - b.cast("decimal(19,0)")).cast("double")
+        slope = (c1 - c0) * F.lit(float(grid)) / F.when(x1 > x0, far(x1, x0)).otherwise(1.0)
+        return F.least(c1 * grid, c0 * grid + F.floor(far(x, x0) * slope)).cast("long")
     wide = lambda c: c.cast("decimal(38,0)")
-    share = F.call_function("div", (wide(x - x0) * (c1 - c0).cast("decimal(10,0)") * F.lit(grid).cast("decimal(10,0)")).cast("decimal(38,0)"), wide(F.when(x1 > x0, x1 - x0).otherwise(1)))
+    far = lambda a, b: a.cast("decimal(19,0)") - b.cast("decimal(19,0)")  # noqa: E731  knots may be more than 2^63 apart
+    rise = ((c1 - c0).cast("decimal(19,0)") * F.lit(grid).cast("decimal(18,0)")).cast("decimal(18,0)")
+    share = F.call_function("div", wide(far(x, x0) * rise), wide(F.when(x1 > x0, far(x1, x0)).otherwise(1)))
     return (c0 * grid + share).cast("long")
 
 

@@ -91,9 +91,9 @@ def pareto(points: DataFrame, *by: str) -> DataFrame:
 
 def key_gap(queries: DataFrame, keys: DataFrame) -> DataFrame:
     """queries(filter_id, p, q) with gap: the distance to the nearest key, 0 inside."""
-    from ..functions.asof import asof
+    from ..functions.asof import asof, neighbours
 
-    table = keys.select("filter_id", F.col("k").alias("_k"), F.lead("k").over(Window.partitionBy("filter_id").orderBy("k")).alias("_next"))
+    table = neighbours(keys.select("filter_id", F.col("k").alias("_k")), "_k", None, "_next")
     first = keys.groupBy("filter_id").agg(F.min("k").alias("_first"))
     rows = asof(queries, table, "q", "_k", ["_next"]).join(first, "filter_id")
     below = F.when(F.col("_k") >= F.col("p"), 0).otherwise(F.col("p") - F.col("_k"))

@@ -39,7 +39,13 @@ def between_knots(knots: DataFrame) -> DataFrame:
 def fit_spline(ranked: DataFrame, keys_per_piece: int | None = 1000) -> DataFrame:
     """Every keys_per_piece-th key is a knot, and the last one; None draws one line from first to last."""
     inner = F.lit(False) if keys_per_piece is None else F.col("rk") % keys_per_piece == 0
-    return between_knots(ranked.where(inner | (F.col("rk") == 0) | (F.col("rk") == F.col("n") - 1)).select("filter_id", F.col("k").alias("x"), F.col("rk").alias("c"), "n"))
+    knots = ranked.where(inner | (F.col("rk") == 0) | (F.col("rk") == F.col("n") - 1)).select("filter_id", F.col("k").alias("x0"), F.col("rk").alias("c0"), "n")
+    # A knot's rank names the next one, so pieces are an equality join: no window holds the knots of a filter.
+    following = F.col("n") - 1 if keys_per_piece is None else F.least(F.col("c0") + keys_per_piece, F.col("n") - 1)
+    number = F.lit(0) if keys_per_piece is None else F.expr(f"c0 div {keys_per_piece}")
+    first = knots.where((F.col("c0") < F.col("n") - 1) | (F.col("n") == 1)).withColumn("c1", following).withColumn("piece", number.cast("long"))
+    second = knots.select("filter_id", F.col("x0").alias("x1"), F.col("c0").alias("c1"))
+    return first.join(second, ["filter_id", "c1"]).select("filter_id", "piece", "x0", "x1", "c0", "c1", "n")
 
 
 def sweep_pieces(ranked: DataFrame, sizes: list[int]) -> DataFrame:

@@ -8,20 +8,23 @@ A null endpoint, or p > q, is never maybe.
 
 from __future__ import annotations
 
-import functools
+import collections
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import codec as codecs
-from ..functions.asof import asof
+from ..functions.asof import ROWS_A_RANGE, SMALL, asof, range_number, splitters
+from ..sources.tables import leaf_bytes
 from .filter import GridFilter, PackedFilter, packed
+from .model import rank_keys
 
-#: Bytes of packed filters that may be broadcast.
-MOST_BROADCAST = 64 << 20
+#: Bytes of packed filters that may be broadcast, and of decoded ones that a worker holds.
+MOST_BROADCAST, MOST_HELD = 64 << 20, 256 << 20
 
 
 def cells_of(f: GridFilter, queries: DataFrame) -> DataFrame:
@@ -56,12 +59,11 @@ def probe_segment(f: GridFilter, queries: DataFrame) -> DataFrame:
 
     def extremes(batch, x: str, bound: np.ndarray, first: bool) -> np.ndarray:
         """Of each row's segment: the least one >= bound (first), or the least one at all."""
-        sizes = batch.column(f"ones_{x}").to_numpy(zero_copy_only=False)
-        has = ~np.isnan(sizes.astype(float))
-        out = np.full(len(sizes), np.iinfo(np.int64).max)
+        has = pc.is_valid(batch.column(f"ones_{x}")).to_numpy(zero_copy_only=False)
+        out = np.full(len(has), np.iinfo(np.int64).max)
         if has.any():
-            n = sizes[has].astype(np.int64)
-            payloads = [v for v in batch.column(f"payload_{x}").to_pylist() if v is not None]
+            n = batch.column(f"ones_{x}").drop_null().to_numpy().astype(np.int64)
+            payloads = batch.column(f"payload_{x}").drop_null().to_pylist()
             local = codecs.decode(codec, payloads, n, grid, beta)
             row = np.repeat(np.flatnonzero(has), n)
             good = local >= bound[row] if first else np.ones(len(row), bool)
@@ -72,13 +74,13 @@ def probe_segment(f: GridFilter, queries: DataFrame) -> DataFrame:
         for t in batches:
             if not t.num_rows:
                 continue
-            a, b, sa, sb = (t.column(c).to_numpy(zero_copy_only=False).astype(np.float64) for c in ("a", "b", "sa", "sb"))
-            known = ~(np.isnan(a) | np.isnan(b))
-            a, b, sa, sb = (np.where(known, v, 0).astype(np.int64) for v in (a, b, sa, sb))
+            # Cells stay whole numbers: doubles would round those beyond 2^53 and could lose a key.
+            known = pc.and_(pc.is_valid(t.column("a")), pc.is_valid(t.column("b"))).to_numpy(zero_copy_only=False)
+            a, b, sa, sb = (pc.fill_null(t.column(c), 0).to_numpy(zero_copy_only=False) for c in ("a", "b", "sa", "sb"))
             la, lb = a - sa * width, b - sb * width
             right = extremes(t, "a", la, True)  # least one from a on in a's segment
             left = extremes(t, "b", np.zeros_like(lb), False)
-            between = np.array([bool(x) for x in t.column("between").to_pylist()])
+            between = pc.fill_null(t.column("between"), False).to_numpy(zero_copy_only=False)
             same = sa == sb
             hit = np.where(same, right <= lb, (right < width) | (left <= lb) | between)
             yield pa.RecordBatch.from_arrays([*[t.column(c) for c in columns], pa.array(hit & known)], names=[*columns, "maybe"])
@@ -88,9 +90,21 @@ def probe_segment(f: GridFilter, queries: DataFrame) -> DataFrame:
     return out.withColumn("maybe", F.col("maybe") & (F.col("p") <= F.col("q")))
 
 
-@functools.lru_cache(64)
+_opened: collections.OrderedDict[bytes, PackedFilter] = collections.OrderedDict()
+_held = 0
+
+
 def opened(data: bytes) -> PackedFilter:
-    return PackedFilter(data)
+    """The filter of these bytes, decoded once a worker: the last ones used are held, up to MOST_HELD bytes."""
+    global _held
+    if data in _opened:
+        _opened.move_to_end(data)
+        return _opened[data]
+    f = _opened[data] = PackedFilter(data)
+    _held += f.nbytes
+    while _held > MOST_HELD and len(_opened) > 1:
+        _held -= _opened.popitem(last=False)[1].nbytes
+    return f
 
 
 def probe_arrow(f: GridFilter, queries: DataFrame) -> DataFrame:
@@ -152,23 +166,41 @@ def probe_point(f: GridFilter, points: DataFrame, at: str = "x") -> DataFrame:
     return placed.join(f.ones().select("filter_id", "pos", F.lit(True).alias("_in")), ["filter_id", "pos"], "left").select(*points.columns, F.col("_in").isNotNull().alias("maybe"))
 
 
-def candidates(queries: DataFrame, fences: DataFrame, bins: int = 256) -> DataFrame:
-    """queries(qid, p, q) x fences(filter_id, lo, hi) that overlap: both sides in bins of the key range, then the exact condition.
+def candidates(queries: DataFrame, fences: DataFrame, fences_a_bin: int = 16) -> DataFrame:
+    """queries(qid, p, q) x fences(filter_id, lo, hi) that overlap: both sides in bins, then the exact condition.
 
-    A pair is kept in the first bin that it shares, so it comes once.
+    Bins are quantiles of the fences' starts, so that each holds as many whatever the keys' distribution; their number follows the number
+    of fences. A pair is kept in the first bin that it shares, so it comes once. For single keys instead of fences see ``range_pairs``.
     """
     span = fences.agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).first()
     if span["lo"] is None:
         return queries.crossJoin(F.broadcast(fences.limit(0)))
-    step = max(1, (int(span["hi"]) - int(span["lo"])) // bins + 1)
     low, high = int(span["lo"]), int(span["hi"])
-    number = lambda c: F.floor((F.greatest(F.least(c, F.lit(high)), F.lit(low)) - F.lit(low)) / step).cast("long")
+    cuts = splitters(fences, "lo", fences_a_bin)
+    number = lambda c: range_number(c, cuts)
     left = queries.where((F.col("q") >= low) & (F.col("p") <= high) & (F.col("p") <= F.col("q"))).withColumn("_b0", number(F.col("p"))).withColumn("_bin", F.explode(F.sequence("_b0", number(F.col("q")))))
     right = fences.withColumn("_f0", number(F.col("lo"))).withColumn("_bin", F.explode(F.sequence("_f0", number(F.col("hi")))))
     rows = left.join(right, "_bin").where((F.col("p") <= F.col("hi")) & (F.col("lo") <= F.col("q")) & (F.col("_bin") == F.greatest("_b0", "_f0")))
     return rows.drop("_bin", "_b0", "_f0")
 
 
+def range_pairs(queries: DataFrame, keys: DataFrame) -> DataFrame:
+    """queries(qid, p, q, ...) with each distinct k of keys(k) in the range.
+
+    By ranks: as-of lookups give the ranks of a query's first and last key, and the run between them is joined by equality, so
+    the work is that of the result whatever the distribution.
+    """
+    one = keys.select(F.lit("").alias("filter_id"), "k").distinct()
+    largest = one.count() if leaf_bytes(one) >= SMALL else 0
+    ranked = rank_keys(one, "window" if largest <= ROWS_A_RANGE else "bucketed", max(2, largest // ROWS_A_RANGE))
+    table = ranked.select("filter_id", F.col("k").alias("_k"), "rk")
+    rows = queries.where("p <= q").withColumn("filter_id", F.lit("")).withColumn("_p", F.when(F.col("p") > -(1 << 63), F.col("p") - 1))
+    rows = asof(rows, table, "q", "_k", ["rk"]).drop("_k").withColumnRenamed("rk", "_last").where("_last is not null")
+    rows = asof(rows, table, "_p", "_k", ["rk"]).drop("_k").withColumn("_first", F.coalesce(F.col("rk") + 1, F.lit(0))).drop("rk")
+    rows = rows.where("_first <= _last").withColumn("rk", F.explode(F.sequence("_first", "_last")))
+    return rows.join(ranked.select("rk", "k"), "rk").select(*queries.columns, "k")
+
+
 def probe_all(f: GridFilter, queries: DataFrame, engine: str = "asof") -> DataFrame:
     """Every query against every filter whose fences it meets: qid, p, q, filter_id, maybe."""
     return probe(f, candidates(queries, f.meta.select("filter_id", "lo", "hi")).drop("lo", "hi"), engine)

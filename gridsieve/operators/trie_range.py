@@ -1,15 +1,15 @@
 """Baseline: a compact trie of truncated keys that answers ranges.
 
-Every key (non-negative, eight bytes) is cut one byte behind the longest prefix that it shares with a neighbour; the
+Every key (eight bytes, of either sign) is cut one byte behind the longest prefix that it shares with a neighbour; the
 stored prefix stands for an interval of keys, and intervals are disjoint. A range is maybe when it meets one.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.asof import asof
+from ..functions.asof import asof, neighbours
 from ..functions.keyspace import mix, spark_text
 
 EDGE_BITS = 10
@@ -26,14 +26,13 @@ def shared_bytes(a: Column, b: Column) -> Column:
 
 def build(ranked_or_keys: DataFrame, suffix: str = "none", bits: int = 0) -> DataFrame:
     """filter_id, k, depth (bytes kept), lo, hi, tag (hash suffix)."""
-    order = Window.partitionBy("filter_id").orderBy("k")
     k = F.col("k")
-    depth = 1 + F.greatest(shared_bytes(k, F.lag("k").over(order)), shared_bytes(k, F.lead("k").over(order)))
+    depth = 1 + F.greatest(shared_bytes(k, F.col("_before")), shared_bytes(k, F.col("_after")))
     free = 64 - 8 * F.col("depth") - (bits if suffix == "real" else 0)
-    rows = ranked_or_keys.select("filter_id", "k").withColumn("depth", depth).withColumn("_free", F.greatest(F.lit(0), free))
+    rows = neighbours(ranked_or_keys.select("filter_id", "k"), "k", "_before", "_after").withColumn("depth", depth).withColumn("_free", F.greatest(F.lit(0), free))
     size = F.pow(F.lit(2), F.col("_free")).cast("long")
     tag = F.expr(spark_text(f"{mix('k % 2147483647', 90)} % {1 << bits}")) if suffix == "hash" else F.lit(0)
-    return rows.select("filter_id", "k", "depth", (k - k % size).alias("lo"), (k - k % size + size - 1).alias("hi"), tag.cast("long").alias("tag"))
+    return rows.select("filter_id", "k", "depth", (k - F.pmod(k, size)).alias("lo"), (k - F.pmod(k, size) + (size - 1)).alias("hi"), tag.cast("long").alias("tag"))
 
 
 def probe(trie: DataFrame, queries: DataFrame, suffix: str = "none", bits: int = 0) -> DataFrame:

@@ -7,6 +7,7 @@ import math
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from ..functions.asof import neighbours
 from ..functions.keyspace import key_rows, keys, mix, spark_text
 from ..operators import bloom_ladder, bloom_point, cuckoo_point, drift, exact, grid, measure, model, probe, trie_range, update
 from ..operators.filter import build_filter, packed
@@ -176,7 +177,7 @@ def trie_ctes(suffix_bits: int = 0, real: bool = False, name: str = TRIE_KEYS) -
         "keys": o.keys(name),
         "nb": "SELECT filter_id, k, lag(k) OVER w AS pre, lead(k) OVER w AS nxt FROM keys WINDOW w AS (PARTITION BY filter_id ORDER BY k)",
         "dep": f"SELECT filter_id, k, 1 + greatest({cp('pre')}, {cp('nxt')}) AS depth FROM nb",
-        "trie": f"SELECT *, k - k % sz AS lo, k - k % sz + sz - 1 AS hi FROM (SELECT *, CAST(1 AS BIGINT) << greatest(0, 64 - 8 * depth - {suffix_bits if real else 0})::INT AS sz FROM dep)",
+        "trie": f"SELECT *, k - (k % sz + sz) % sz AS lo, k - (k % sz + sz) % sz + sz - 1 AS hi FROM (SELECT *, CAST(1 AS BIGINT) << greatest(0, 64 - 8 * depth - {suffix_bits if real else 0})::INT AS sz FROM dep)",
     }
 
 
@@ -310,13 +311,13 @@ def bloom_range_naive(spark, d):
 
 @query("bloom_spark_builtin", "SELECT 0::BIGINT AS missed, true AS below_three_percent")
 def bloom_spark_builtin(spark, d):
-    """Spark's own filter, read through the JVM on a bounded set of probes: it misses no key."""
+    """Spark's own filter, read through the JVM for every key, in batches: it misses none."""
     ks = keys(spark, d, "price")
     f = bloom_point.spark_filter(ks, 0.01)
-    known = [r["k"] for r in ks.orderBy("k").limit(2000).collect()]
+    missed = sum(not f.mightContainLong(r["k"]) for r in ks.select("k").toLocalIterator())
     other = [r["p"] for r in exact.exact_truth(workload.uniform(ks, "price", 2000, [0]), ks).where("not truth").select("p").collect()]
     wrong = sum(f.mightContainLong(x) for x in other) / max(1, len(other))
-    return spark.createDataFrame([(sum(not f.mightContainLong(x) for x in known), wrong < 0.03)], "missed long, below_three_percent boolean")
+    return spark.createDataFrame([(missed, wrong < 0.03)], "missed long, below_three_percent boolean")
 
 
 @query("cuckoo_point_probe", "SELECT 0::BIGINT AS missed, true AS below_bound")
@@ -409,7 +410,7 @@ def gap_profile(spark, d):
     rows = None
     for n in ("price", "ids"):
         ks = keys(spark, d, n)
-        gaps = ks.select((F.col("k") - F.lag("k").over(Window.partitionBy("filter_id").orderBy("k"))).alias("gap")).where("gap is not null")
+        gaps = neighbours(ks.select("filter_id", "k"), "k", "_before", None).select((F.col("k") - F.col("_before")).alias("gap")).where("gap is not null")
         total = gaps.agg(F.max("gap").alias("widest"), F.sum("gap").alias("_span"), F.round(F.avg("gap"), 4).alias("mean"))
         top = gaps.orderBy(F.desc("gap")).limit(100).agg(F.sum("gap").alias("_top"))  # TakeOrdered: the profile's hundred widest
         part = total.crossJoin(top).select(F.lit(n).alias("filter_id"), "widest", F.round(F.col("_top") / F.col("_span"), 6).alias("share_of_100"), "mean")

@@ -391,7 +391,7 @@ def datasource_guarded(spark, d):
     skip.write_guarded(load(spark, d, "orders").select("o_orderkey", F.expr(KEYSETS["price"].spark_expr).alias("k")), root, "k", 16)
     datasource.register(spark, root)
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
-    return spark.read.format("gridsieve").option("path", root.removeprefix("file://")).option("key", "k").load().where(F.col("k").between(20_000_000, 20_010_000))
+    return spark.read.format("gridsieve").option("path", root).option("key", "k").load().where(F.col("k").between(20_000_000, 20_010_000))
 
 
 @query("predicate_interval", "SELECT * FROM (VALUES ('a', 4::BIGINT, 9::BIGINT), ('b', 7::BIGINT, 7::BIGINT), ('c', 5::BIGINT, 3::BIGINT)) v(name, lo, hi)")

@@ -107,7 +107,7 @@ RANGE_JOIN = o.chain({"keys": o.keys("price"), "q": o.uniform("price", 200, [200
 def join_range(spark, d):
     ks = keys(spark, d, "price").select("k")
     qs = workload.uniform(ks.withColumn("filter_id", F.lit("price")), "price", 200, [20000]).select("qid", "p", "q")
-    return probe.candidates(qs, ks.select(c("k").cast("string").alias("filter_id"), c("k").alias("lo"), c("k").alias("hi"))).select("qid", c("lo").alias("k"))
+    return probe.range_pairs(qs, ks).select("qid", "k")
 
 
 @query("join_theta_nested_loop", "SELECT a.r_name AS a, b.r_name AS b FROM region a JOIN region b ON a.r_regionkey < b.r_regionkey")
@@ -132,9 +132,9 @@ def join_cross(spark, d):
     return load(spark, d, "region").select("r_name").crossJoin(F.broadcast(spark.createDataFrame([(1,), (16,), (256,)], "w int")))
 
 
-@query("join_lateral", "SELECT o_orderkey, x FROM orders, range(3) r(x) WHERE o_orderkey % 500 = 0 AND x < o_orderkey % 3 + 1")
+@query("join_lateral", "SELECT o_orderkey, x FROM orders, range(3) r(x) WHERE x < o_orderkey % 3 + 1")
 def join_lateral(spark, d):
-    rows = load(spark, d, "orders").where("o_orderkey % 500 = 0").select("o_orderkey", F.sequence(F.lit(0), c("o_orderkey") % 3).alias("xs"))
+    rows = load(spark, d, "orders").select("o_orderkey", F.sequence(F.lit(0), c("o_orderkey") % 3).alias("xs"))
     return rows.lateralJoin(spark.tvf.explode(c("xs").outer()).toDF("x")).select("o_orderkey", "x")
 
 

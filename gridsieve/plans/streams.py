@@ -45,14 +45,14 @@ def stream_session(spark, d):
     return streams.run_to_table(started(streams.windowed(streams.table_stream(spark, d, "events"), "session", *aggs()), "user_id"), "complete").drop("_batch")
 
 
-@query("stream_late_data", "SELECT epoch_us(date_trunc('day', ts)) AS start, count(*) AS n FROM events WHERE event_id % 2 = 0 OR event_id % 5 = 0 AND epoch_us(ts) >= (SELECT max(epoch_us(ts)) FROM events WHERE event_id % 2 = 0) - 86400000000 * 2 GROUP BY 1")
+@query("stream_late_data", "SELECT epoch_us(date_trunc('day', ts)) AS start, count(*) AS n FROM events WHERE event_id % 2 = 0 OR epoch_us(ts) >= (SELECT max(epoch_us(ts)) FROM events WHERE event_id % 2 = 0) - 86400000000 * 2 GROUP BY 1")
 def stream_late_data(spark, d):
     """Two batches: the second comes late. Rows behind the watermark, which the first batch's newest row set, are dropped."""
     src = shared_path(spark, "late")
     e = load(spark, d, "events").select("event_id", c("ts").cast("timestamp").alias("ts"))
     newest = e.where("event_id % 2 = 0").agg(F.max(F.unix_micros("ts")).alias("m")).first()["m"]
     e.where("event_id % 2 = 0").coalesce(1).write.parquet(f"{src}/a")
-    e.where("event_id % 2 = 1 and event_id % 5 = 0").coalesce(1).write.parquet(f"{src}/b")
+    e.where("event_id % 2 = 1").coalesce(1).write.parquet(f"{src}/b")
     out, marks = shared_path(spark, "late-out"), shared_path(spark, "late-marks")
 
     def write(batch, number):

@@ -1,19 +1,36 @@
 """A Python data source over a guarded table: pushed comparisons on the key skip whole files.
 
 The session needs ``spark.sql.python.filterPushdown.enabled``; without it all files are read, with the same rows.
-Options: path (as written by ``skip.write_guarded``), key. Files are read by Spark-independent Parquet readers, so the path
-must be one that executors can open.
+Options: path (as written by ``skip.write_guarded``), key. Files are listed and opened by Arrow's file systems, so the path may be any
+address that Arrow knows, not only a local one.
 """
 
 from __future__ import annotations
 
-import glob
-
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, GreaterThan, GreaterThanOrEqual, InputPartition, LessThan, LessThanOrEqual
 
 from .skip import interval_of
 
 SIGNS = {EqualTo: "=", GreaterThan: ">", GreaterThanOrEqual: ">=", LessThan: "<", LessThanOrEqual: "<="}
+#: The whole numbers that filters hold.
+LEAST, MOST = -(1 << 63), (1 << 63) - 1
+
+
+def located(path: str):
+    """Arrow's file system and the path in it, of an address or a plain path."""
+    from pyarrow import fs
+
+    if "://" in path or path.startswith("file:"):
+        scheme, _, rest = path.partition(":")
+        return fs.FileSystem.from_uri(f"{scheme}://{rest.lstrip('/')}" if scheme != "file" else "file:///" + rest.lstrip("/"))
+    return fs.LocalFileSystem(), path
+
+
+def parquet_files(path: str) -> list[str]:
+    from pyarrow import fs
+
+    system, base = located(path)
+    return sorted(f.path for f in system.get_file_info(fs.FileSelector(base)) if f.path.endswith(".parquet"))
 
 
 class GuardedSource(DataSource):
@@ -25,7 +42,9 @@ class GuardedSource(DataSource):
         import pyarrow.parquet as pq
         from pyspark.sql.pandas.types import from_arrow_schema
 
-        return from_arrow_schema(pq.read_schema(sorted(glob.glob(f"{self.options['path']}/data/*.parquet"))[0]))
+        folder = f"{self.options['path']}/data"
+        system, _ = located(folder)
+        return from_arrow_schema(pq.read_schema(system.open_input_file(parquet_files(folder)[0])))
 
     def reader(self, schema):
         return GuardedReader(self.options["path"], self.options["key"], schema)
@@ -43,22 +62,24 @@ class GuardedReader(DataSourceReader):
         yield from filters
 
     def partitions(self):
+        import numpy as np
         import pyarrow.parquet as pq
 
         from ..operators.filter import PackedFilter
 
-        packs = pq.read_table(f"{self.path}/packed").to_pylist()
-        import numpy as np
-
-        p, q = np.array([self.lo]), np.array([self.hi])
-        names = [r["filter_id"].removeprefix("file://") for r in packs if PackedFilter(r["packed"]).might_contain(np.maximum(p, -(1 << 62)), np.minimum(q, 1 << 62))[0]]
-        return [InputPartition(n) for n in names]
+        out = []
+        p, q = np.array([max(self.lo, LEAST)]), np.array([min(self.hi, MOST)])
+        system, _ = located(self.path)
+        for name in parquet_files(f"{self.path}/packed"):
+            for batch in pq.ParquetFile(system.open_input_file(name)).iter_batches(64):
+                out += [InputPartition(r["filter_id"]) for r in batch.to_pylist() if PackedFilter(r["packed"]).might_contain(p, q)[0]]
+        return out
 
     def read(self, partition):
         import pyarrow.parquet as pq
 
-        for batch in pq.ParquetFile(partition.value).iter_batches():
-            yield batch
+        system, name = located(partition.value)
+        yield from pq.ParquetFile(system.open_input_file(name)).iter_batches()
 
 
 def register(spark, root: str) -> None:

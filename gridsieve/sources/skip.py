@@ -45,6 +45,4 @@ def prefilter_range_join(left: DataFrame, right: DataFrame, f: GridFilter) -> Da
     """left(qid, p, q) with right(k, ...) rows in the range; left rows that meet no key are dropped before the join."""
     name = f.meta.select("filter_id")
     hit = probe.probe(f, left.crossJoin(F.broadcast(name))).where("maybe").select(*left.columns)  # one filter
-    fences = right.select("k").distinct().select(F.col("k").alias("lo"), F.col("k").alias("hi"), F.col("k"))
-    pairs = probe.candidates(hit, fences.select(F.col("k").cast("string").alias("filter_id"), "lo", "hi"))
-    return pairs.select(*left.columns, F.col("lo").alias("k")).join(right, "k")
+    return probe.range_pairs(hit, right).join(right, "k")

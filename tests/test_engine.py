@@ -1,14 +1,18 @@
 """Golden examples, invariants, agreement of engines and plans of the grid filter."""
 
+import re
+
 import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
+from gridsieve.functions import asof as asof_module
 from gridsieve.functions import codec
-from gridsieve.functions.keyspace import keys
+from gridsieve.functions.keyspace import float_key, keys
 from gridsieve.operators import bloom_ladder, cuckoo_point, exact, grid, measure, model, probe, trie_range, update
+from gridsieve.operators import filter as filter_module
 from gridsieve.operators.filter import GridFilter, Settings, build_filter, k_for_budget, packed, PackedFilter
 from gridsieve.plans import ORACLES, QUERIES, workload
 from gridsieve.sources import skip
@@ -97,6 +101,98 @@ def test_no_false_negatives_and_engines_agree(spark, numeric):
         assert all(answers[0][k] for k, t in truth.items() if t) and answers[0][("one", len(pairs) - 1)] is False
 
 
+def agreed(spark, ks, pairs, **settings):
+    """Answers of the three engines, which must be equal and deny no key."""
+    f = build_filter(table(spark, ks), **settings).stored()
+    qs = ranges(spark, pairs)
+    answers = [{r["qid"]: r["maybe"] for r in probe.probe(f, qs, e).collect()} for e in ("asof", "segment", "arrow")]
+    assert answers[0] == answers[1] == answers[2]
+    for i, (p, q) in enumerate(pairs):
+        assert answers[0][i] or p > q or not any(p <= k <= q for k in ks), (p, q)
+    return answers[0]
+
+
+@pytest.mark.parametrize("numeric", ["exact", "double"])
+def test_keys_of_the_whole_range(spark, numeric):
+    """Knots more than 2^63 apart, as of signed hash values."""
+    ks = [-(1 << 63) + 5, -(1 << 62), -7, 12, 1 << 40, (1 << 63) - 9]
+    pairs = [(k, k) for k in ks] + [(k - 2, k + 2) for k in ks] + [(-(1 << 61), -(1 << 60)), (20, 1 << 39), (1 << 61, 1 << 62)]
+    for s in (None, 2):
+        got = agreed(spark, ks, pairs, grid=64, keys_per_piece=s, numeric=numeric)
+        assert sum(got[i] for i in range(12, 15)) < 3
+
+
+def test_cells_beyond_doubles(spark):
+    """Cells above 2^53 stay exact in all engines."""
+    ks = [3, 1 << 58, (1 << 58) + 1, (1 << 59) + 12345, (1 << 60) + 1]
+    got = agreed(spark, ks, [(k + d, k + d) for k in ks for d in (-1, 0, 1)], grid=1 << 52, keys_per_piece=None, beta=1)
+    assert not all(got.values())
+
+
+def test_negative_keys_in_the_trie(spark):
+    ks = [-(10**12), -5000, -3, 7, 10**9, -(1 << 63), (1 << 63) - 1]
+    qs = ranges(spark, [(k, k) for k in ks] + [(k - 1 if k > -(1 << 63) else k, k) for k in ks] + [(-4000, -2000), (8, 10**8)])
+    for suffix, bits in (("none", 0), ("real", 5), ("hash", 5)):
+        got = {r["qid"]: r["maybe"] for r in trie_range.probe(trie_range.build(table(spark, ks), suffix, bits), qs, suffix, bits).collect()}
+        assert all(got[i] for i in range(14)), suffix
+
+
+def test_float_keys(spark):
+    """Doubles by their image: order is kept, and filters over them deny no key."""
+    xs = [-1e300, -2.5, -2.4999999, -1e-310, -0.0, 0.0, 5e-324, 0.3, 0.33, 0.6, 1e17, 1e300]
+    rows = spark.createDataFrame([(x,) for x in [*xs, None, float("nan")]], "x double").select("x", float_key(F.col("x")).alias("k")).collect()
+    image = {r["x"]: r["k"] for r in rows if r["k"] is not None}
+    assert len([r for r in rows if r["k"] is None]) == 2 and image[-0.0] == image[0.0] == 0
+    assert [image[x] for x in xs] == sorted(image[x] for x in xs) and len(set(image.values())) == len(xs) - 1
+    far = [tuple(r["k"] for r in spark.createDataFrame([(1e40,), (1e250,)], "x double").select(float_key(F.col("x")).alias("k")).collect())]
+    got = agreed(spark, sorted(set(image.values())), [(image[x], image[x]) for x in xs] + far, grid=32, keys_per_piece=4)
+    assert sum(got.values()) == len(xs)
+    with pytest.raises(TypeError):
+        build_filter(spark.createDataFrame([("g", 0.5)], "filter_id string, k double"), 8)
+
+
+def test_many_segments_decode_fast():
+    import time
+
+    draw = np.random.default_rng(2)
+    sizes = np.full(8000, 100)
+    local = np.sort(draw.integers(0, 1600, (8000, 100)), axis=1).ravel()
+    payloads, _ = codec.encode("elias_fano", local, sizes, 16, 100)
+    start = time.time()
+    assert (codec.decode("elias_fano", payloads, sizes, 16, 100) == local).all()
+    assert time.time() - start < 1
+
+
+def test_ranges_of_large_tables(spark, monkeypatch):
+    """As-of lookups, neighbours, ranks and range joins in many key ranges equal their plain forms; no window holds a whole filter."""
+    for name, value in (("SMALL", 0), ("ROWS_A_RANGE", 40)):
+        monkeypatch.setattr(asof_module, name, value)
+    monkeypatch.setattr(probe, "SMALL", 0)
+    monkeypatch.setattr(probe, "ROWS_A_RANGE", 40)
+    rnd = np.random.default_rng(6)
+    ks = sorted({*rnd.integers(0, 500, 200).tolist(), *rnd.integers(0, 10**6, 300).tolist()})
+    points = [*rnd.integers(-5, 10**6, 100).tolist(), *[77] * 90]
+    t = table(spark, ks)
+    got = asof_module.asof(spark.createDataFrame([("g", x) for x in points], "filter_id string, x long"), t, "x", "k", [])
+    assert sorted((r["x"], r["k"]) for r in got.collect()) == sorted((x, max((k for k in ks if k <= x), default=None)) for x in points)
+    near = asof_module.neighbours(t, "k", "a", "b")
+    assert {r["k"]: (r["a"], r["b"]) for r in near.collect()} == {k: (ks[i - 1] if i else None, ks[i + 1] if i + 1 < len(ks) else None) for i, k in enumerate(ks)}
+    qs = ranges(spark, [(0, 40), (300, 900), (5, 3), (-9, -1), (10**6, 10**7), (400, 500_000)])
+    pairs = probe.range_pairs(qs, t)
+    want = sorted((i, k) for i, (p, q) in enumerate([(0, 40), (300, 900), (5, 3), (-9, -1), (10**6, 10**7), (400, 500_000)]) for k in ks if p <= k <= q)
+    assert sorted((r["qid"], r["k"]) for r in pairs.collect()) == want
+    monkeypatch.setattr(filter_module, "SMALL", 0)
+    monkeypatch.setattr(filter_module, "ONE_TASK", 100)
+    f = build_filter(t, 16, keys_per_piece=20)
+    assert f.meta.first()["n"] == len(ks) and {r["pos"] for r in f.ones().collect()} == {r["pos"] for r in build_filter(t, 16, keys_per_piece=20).stored().ones().collect()}
+    for df in (f.segments, f.pieces, near, trie_range.build(t), pairs):
+        plan = df._jdf.queryExecution().optimizedPlan().toString()
+        assert not re.search(r"Window .*\[filter_id#\d+\], \[(k|_k|pos|c0|x0)#", plan), plan
+    cuts = sorted(rnd.integers(0, 1000, 900).tolist())
+    values = spark.range(-5, 1005).select("id", asof_module.range_number(F.col("id"), cuts[::3]).alias("a"), asof_module.range_number(F.col("id"), cuts).alias("b")).collect()
+    assert all(r["a"] == sum(c <= r["id"] for c in cuts[::3]) and r["b"] == sum(c <= r["id"] for c in cuts) for r in values)
+
+
 def test_laws(spark, sf_dir):
     ks = keys(spark, sf_dir, "uni50").cache()
     n = ks.count()
