@@ -219,40 +219,53 @@ def trie_space(spark, d):
 LEVELS, LBITS = 9, 15.0
 
 
-def ladder_sql(split: list[float], queries: str, confirm: bool = True, by: str = "width") -> str:
-    """Independent of the descent: a query is maybe when some number in it passes its own and all coarser levels up to its piece."""
-    n = "(SELECT count(*) FROM keys)"
-    ctes = {"keys": o.keys(TRIE_KEYS), "ranked": o.ranked(), "queries": queries, "truth": o.hit("queries", "keys", "k", "p", "q", "truth")}
+def ladder_sql(split: list[float], queries: str, confirm: bool = True, by: str = "width", name: str = TRIE_KEYS, where: str = "true") -> str:
+    return o.chain(ladder_ctes(split, queries, confirm, name, where), o.fpr(by))
+
+
+def ladder_ctes(split: list[float], queries: str, confirm: bool = True, name: str = TRIE_KEYS, where: str = "true") -> dict[str, str]:
+    """Ends in answers(..., truth, maybe)."""
+    ctes = {"keys": o.keys(name, where), "ranked": o.ranked(), "queries": queries, "truth": o.hit("queries", "keys", "k", "p", "q", "truth")} | ladder_steps(split, confirm)
+    return ctes | {"answers": "SELECT t.*, (t.filter_id, t.qid) IN (SELECT filter_id, qid FROM ladder_hits) AS maybe FROM truth t"}
+
+
+def ladder_steps(split: list[float], confirm: bool = True) -> dict[str, str]:
+    """From keys(filter_id, k) and queries to ladder_hits(filter_id, qid), the maybes.
+
+    Independent of the descent: a query is maybe when some number in it passes its own and all coarser levels up to its piece.
+    """
+    size = lambda b: f"(SELECT filter_id, CAST(ceil(count(*) * {b}::DOUBLE) AS BIGINT) AS m FROM keys GROUP BY 1)"
+    ctes = {}
     for j, b in enumerate(split):
         if b:
             h = bloom_point.hash_count(b)
             pos = lambda x: ", ".join(bloom_point.hash_text(f"({x}) + {j}", i, "m") for i in range(h))  # noqa: B023, E731
-            ctes[f"bits{j}"] = f"SELECT DISTINCT unnest([{pos('v')}]) AS pos FROM (SELECT DISTINCT k >> {j} AS v, (SELECT CAST(ceil({n} * {b}::DOUBLE) AS BIGINT)) AS m FROM keys)"
+            ctes[f"bits{j}"] = f"SELECT DISTINCT filter_id, unnest([{pos('v')}]) AS pos FROM (SELECT DISTINCT filter_id, k >> {j} AS v, m FROM keys JOIN {size(b)} USING (filter_id))"
     cover = []
     for j in range(len(split)):
         low, high = f"((p + {(1 << j) - 1}) // {1 << j})", f"((q + 1) // {1 << j} - 1)"
         if j == len(split) - 1:
-            cover.append(f"SELECT qid, {j} AS level, unnest(range({low}, {high} + 1)) AS v FROM queries WHERE {low} <= {high}")
+            cover.append(f"SELECT filter_id, qid, {j} AS level, unnest(range({low}, {high} + 1)) AS v FROM queries WHERE {low} <= {high}")
         else:
-            cover.append(f"SELECT qid, {j} AS level, {low} AS v FROM queries WHERE {low} <= {high} AND {low} % 2 = 1")
-            cover.append(f"SELECT qid, {j} AS level, {high} AS v FROM queries WHERE {low} <= {high} AND {high} % 2 = 0")
-    ctes["pieces"] = " UNION ".join(cover)
+            cover.append(f"SELECT filter_id, qid, {j} AS level, {low} AS v FROM queries WHERE {low} <= {high} AND {low} % 2 = 1")
+            cover.append(f"SELECT filter_id, qid, {j} AS level, {high} AS v FROM queries WHERE {low} <= {high} AND {high} % 2 = 0")
+    ctes["cover"] = " UNION ".join(cover)
     if confirm:
-        ctes["leaves"] = "SELECT qid, level, unnest(range(v << level::INT, (v + 1) << level::INT)) AS x FROM pieces"
+        ctes["leaves"] = "SELECT filter_id, qid, level, unnest(range(v << level::INT, (v + 1) << level::INT)) AS x FROM cover"
         src, cond = "leaves", lambda j: f"level < {j}"
         value = lambda j: f"x >> {j}"
     else:
-        src, cond = "pieces", lambda j: f"level <> {j}"
+        src, cond = "cover", lambda j: f"level <> {j}"
         value = lambda j: "v"
     last = src
     for j, b in reversed(list(enumerate(split))):
         if b:
             h = bloom_point.hash_count(b)
-            tests = " AND ".join(f"{bloom_point.hash_text(f'({value(j)}) + {j}', i, f'(SELECT CAST(ceil({n} * {b}::DOUBLE) AS BIGINT))')} IN (SELECT pos FROM bits{j})" for i in range(h))
-            ctes[f"pass{j}"] = f"SELECT * FROM {last} WHERE {cond(j)} OR ({tests})"
+            tests = " AND ".join(f"(filter_id, {bloom_point.hash_text(f'({value(j)}) + {j}', i, 'm')}) IN (SELECT filter_id, pos FROM bits{j})" for i in range(h))
+            ctes[f"pass{j}"] = f"SELECT * EXCLUDE (m) FROM (SELECT * FROM {last} JOIN {size(b)} USING (filter_id)) WHERE {cond(j)} OR ({tests})"
             last = f"pass{j}"
-    ctes["answers"] = f"SELECT t.*, t.qid IN (SELECT qid FROM {last}) AS maybe FROM truth t"
-    return o.chain(ctes, o.fpr(by))
+    ctes["ladder_hits"] = f"SELECT DISTINCT filter_id, qid FROM {last}"
+    return ctes
 
 
 LQ = o.uniform50_queries(TRIE_KEYS, 60, [0, 16, 64])
@@ -384,12 +397,6 @@ def measure_space(spark, d):
     return measure.space(f.segments, f.pieces)
 
 
-@query("measure_analytic", "SELECT grid, round(1.0::DOUBLE / grid, 9) AS fpr, round(1 - exp(-1.0::DOUBLE / grid), 9) AS occupancy, round(2.392::DOUBLE + log2(grid), 6) AS bpk FROM (VALUES (16::DOUBLE), (256), (3104), (8192)) v(grid)")
-def measure_analytic(spark, d):
-    rows = [(float(k), round(a["fpr"], 9), round(a["occupancy"], 9), round(a["bpk"], 6)) for k in (16, 256, 3104, 8192) for a in [measure.analytic(k)]]
-    return spark.createDataFrame(rows, "grid double, fpr double, occupancy double, bpk double")
-
-
 @query("model_error", o.chain({"keys": o.keys("price"), "ranked": o.ranked(), "pieces": o.pieces(S), "ends": o.ends(),
     "e": "SELECT s.filter_id, abs((c0 + (s.k - x0) / CASE WHEN x1 > x0 THEN (x1 - x0)::DOUBLE ELSE 1 END * (c1 - c0)) / s.n - rk / s.n::DOUBLE) AS err FROM ranked s ASOF LEFT JOIN pieces p ON s.filter_id = p.filter_id AND s.k >= p.x0"},
     "SELECT filter_id, round(max(err), 8) AS most, round(avg(err), 8) AS mean FROM e GROUP BY 1"))

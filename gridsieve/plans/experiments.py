@@ -8,10 +8,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.keyspace import KEYSETS, keys, mix, spark_text
-from ..operators import bloom_ladder, exact, measure, model, probe, trie_range, update
-from ..operators.filter import build_filter
+from ..operators import exact, measure, model, probe, update
+from ..operators.filter import build_filter, k_for_budget
 from ..sources import blockstore, skip
-from ..sources.tables import load, shared_path
+from ..sources.tables import load, shared_path, stored
 from . import baselines
 from . import oracle as o
 from . import workload
@@ -20,114 +20,6 @@ from .registry import query
 BITS50 = 1 << 50
 
 
-class Work:
-    """A workload in both forms."""
-
-    def __init__(self, sql, make):
-        self.sql, self.make = sql, make
-
-
-def uniform(m, widths, low=None, span=None):
-    return Work(lambda n: o.uniform(n, m, widths, low, span), lambda spark, d, n, ks: workload.uniform(ks, n, m, widths, low, span))
-
-
-def uniform50(m, widths):
-    return Work(lambda n: o.uniform50_queries(n, m, widths), lambda spark, d, n, ks: workload.uniform50_queries(spark, n, m, widths))
-
-
-def exponential(widths):
-    return Work(lambda n: o.exponential(n, widths), lambda spark, d, n, ks: workload.exponential(spark, d, n, widths))
-
-
-def correlated(m, width, spread):
-    return Work(lambda n: o.correlated(n, m, width, spread), lambda spark, d, n, ks: workload.correlated(model.rank_keys(ks), m, width, spread))
-
-
-def halves(widths):
-    return Work(lambda n: o.halves(n, widths), lambda spark, d, n, ks: workload.halves(keys(spark, d, n), widths))
-
-
-def grid_sql(name, s, k, work, where="true", by="width", edge="clamp"):
-    return o.chain(o.filter_ctes(name, s, k, edge, where) | o.probe_ctes(work.sql(name), k, edge), o.fpr(by))
-
-
-def trie_sql(name, bits, work, where="true", by="width"):
-    ctes = baselines.trie_ctes(bits, True, name) | {"keys": o.keys(name, where)}
-    ctes |= {"ranked": o.ranked()}
-    order = ["keys", "ranked", "nb", "dep", "trie"]
-    ctes = {c: ctes[c] for c in order} | baselines.range_answer_ctes(work.sql(name), baselines.TRIE_HIT)
-    return o.chain(ctes, o.fpr(by))
-
-
-def rows_of(spark, d, kind, name, param, work, where="true", by="width", s=150, ks=None, edge="clamp"):
-    ks = keys(spark, d, name).where(spark_text(where)) if ks is None else ks
-    qs = work.make(spark, d, name, ks)
-    if kind == "grid":
-        answers = probe.probe(build_filter(ks, param, keys_per_piece=s, edge=edge), qs)
-    elif kind == "trie":
-        answers = trie_range.probe(trie_range.build(ks, "real", param), qs)
-    else:
-        answers = bloom_ladder.probe(bloom_ladder.build(ks, param), qs, param)
-    return measure.fpr(exact.exact_truth(answers, ks), *([by] if by else []))
-
-
-def experiment(name: str, arms: list[tuple[dict, str, str, object, Work]], where: str = "true", by: str = "width", s: int = 150, edge: str = "guard"):
-    """Registers a query over arms (labels, filter kind, key set, parameter, workload).
-
-    Guarded edges by default: workloads over a whole domain mostly lie outside a narrow key set's hull, where a clamped
-    edge shares the first key's cell.
-    """
-    text = lambda v: f"'{v}'" if isinstance(v, str) else f"CAST({v} AS DOUBLE)"
-
-    def sql_of(labels, kind, keyset, param, work):
-        inner = grid_sql(keyset, s, param, work, where, by, edge) if kind == "grid" else trie_sql(keyset, param, work, where, by) if kind == "trie" else baselines.ladder_sql(param, work.sql(keyset), by=by)
-        return "SELECT " + ", ".join(f"{text(v)} AS {k}" for k, v in labels.items()) + f", '{kind}' AS kind, * FROM ({inner})"
-
-    @query(name, " UNION ALL ".join(sql_of(*a) for a in arms))
-    def run(spark, d):
-        parts = [rows_of(spark, d, kind, keyset, param, work, where, by, s, edge=edge).select(*[F.lit(v if isinstance(v, str) else float(v)).alias(k) for k, v in labels.items()], F.lit(kind).alias("kind"), "*") for labels, kind, keyset, param, work in arms]
-        return reduce(DataFrame.union, parts)
-
-    return run
-
-
-U, X = uniform50(800, [0, 256]), exponential([0, 256])
-experiment("w1_synthetic_pareto", [
-    ({"keyset": n, "workload": w, "param": p}, kind, n, p, work)
-    for n in ("uni50", "norm") for w, work in (("uniform", U), ("exponential", X)) for kind, ps in (("grid", (16, 256)), ("trie", (0, 6))) for p in ps
-])
-experiment("w2_real_pareto", [({"keyset": n, "param": p}, kind, n, p, halves([0, 256])) for n in ("time", "cell", "ids") for kind, p in (("grid", 64), ("trie", 4))], where=o.HALF, s=30)
-experiment("w3_correlation", [({"keyset": "uni50", "degree": g}, kind, "uni50", p, correlated(1000, 1, int(42 * (1 - g)))) for g in (0.0, 0.2, 0.4, 0.6, 0.8, 1.0) for kind, p in (("grid", 4096), ("trie", 6))])
-experiment("w3_correlation_ladder", [({"keyset": "uni50", "degree": g}, "ladder", "uni50", baselines.TWO, correlated(60, 1, int(42 * (1 - g)))) for g in (0.0, 1.0)])
-experiment("w4_range_width", [({"keyset": "uni50", "param": p}, kind, "uni50", p, uniform50(800, [10**i for i in range(7)])) for kind, p in (("grid", 4096), ("trie", 6))])
-experiment("w4_range_width_ladder", [({"keyset": "uni50"}, "ladder", "uni50", baselines.TWO, uniform50(40, [1, 10, 100, 1000]))])
-experiment("w18_ablation_grid", [({"param": p}, "grid", "price", p, uniform(1000, [0, 16])) for p in (4, 16, 64, 256, 1024)])
-
-
-@query("w18_ablation_pieces", " UNION ALL ".join(f"SELECT {s} AS keys_per_piece, * FROM ({grid_sql('exp', s, 16, uniform(1000, [0]))})" for s in (50, 150, 1000)))
-def w18_ablation_pieces(spark, d):
-    return reduce(DataFrame.union, [rows_of(spark, d, "grid", "exp", 16, uniform(1000, [0]), s=s).select(F.lit(s).alias("keys_per_piece"), "*") for s in (50, 150, 1000)])
-
-
-@query("w18_ablation_edge", " UNION ALL ".join(f"SELECT '{e}' AS edge, * FROM ({grid_sql('price', 150, 16, uniform(1500, [0], -40_000_000, 130_000_000), edge=e)})" for e in ("clamp", "guard")))
-def w18_ablation_edge(spark, d):
-    ks = keys(spark, d, "price")
-    qs = workload.uniform(ks, "price", 1500, [0], -40_000_000, 130_000_000)
-    return reduce(DataFrame.union, [measure.fpr(exact.exact_truth(probe.probe(build_filter(ks, 16, keys_per_piece=150, edge=e), qs), ks), "width").select(F.lit(e).alias("edge"), "*") for e in ("clamp", "guard")])
-
-
-@query("measure_pareto", f"""WITH g AS (SELECT 'grid' AS filter, 2.392::DOUBLE + log2(v.k) AS bpk, f.fpr FROM (VALUES (16::DOUBLE), (256)) v(k) JOIN (SELECT 16 AS k, * FROM ({grid_sql('uni50', 150, 16, uniform50(3000, [0]))}) UNION ALL SELECT 256, * FROM ({grid_sql('uni50', 150, 256, uniform50(3000, [0]))})) f ON v.k = f.k),
-    t AS (SELECT 'trie' AS filter, 11.1::DOUBLE + 6 AS bpk, fpr FROM ({trie_sql('uni50', 6, uniform50(3000, [0]))})), p AS (SELECT * FROM g UNION ALL SELECT * FROM t)
-    SELECT filter, round(bpk, 6) AS bpk, fpr FROM p WHERE NOT EXISTS (SELECT 1 FROM p b WHERE b.bpk <= p.bpk AND b.fpr <= p.fpr AND (b.bpk < p.bpk OR b.fpr < p.fpr))""")
-def measure_pareto(spark, d):
-    """Sizes from the design formulas; a filter stays when none is smaller and better."""
-    work, parts = uniform50(3000, [0]), []
-    for k in (16, 256):
-        parts.append(rows_of(spark, d, "grid", "uni50", k, work).select(F.lit("grid").alias("filter"), F.lit(measure.analytic(k)["bpk"]).alias("bpk"), "fpr"))
-    parts.append(rows_of(spark, d, "trie", "uni50", 6, work).select(F.lit("trie").alias("filter"), F.lit(17.1).alias("bpk"), "fpr"))
-    return measure.pareto(reduce(DataFrame.union, parts)).select("filter", F.round("bpk", 6).alias("bpk"), "fpr")
-
-
 def code_sql(k, beta, codec):
     d = f"SELECT filter_id, seg, local - coalesce(lag(local) OVER (PARTITION BY filter_id, seg ORDER BY local), 0) AS d FROM (SELECT filter_id, pos // {k * beta} AS seg, pos % {k * beta} AS local FROM ones)"
     b = (k - 1).bit_length()
@@ -194,41 +86,50 @@ def w8_updates(spark, d):
 
 # ---- the block store
 
-RUNS, BLOCK, SK, SS = 3, 500, 256, 100
+RUNS, BLOCK, SS = 3, 500, 100
+#: Cells a key that 14 bits a key allow; the trie's suffix bits and the ladder's split are of about the same size.
+SK, TB = k_for_budget(14, keys_per_piece=SS), 4
+ARMS = ("grid", "trie", "ladder", "fence", "none")
 
 
-def store_ctes(name, work_sql, where="true", trie=False):
-    base = {"base": o.keys(name, where), "rn": f"SELECT k, {blockstore.RUN} % {RUNS} AS run FROM base",
+def store_ctes(name, work_sql, where="true", kinds=ARMS, base_ctes=None, visible="true"):
+    """Blocks as filters, and every query against the blocks whose fences it meets: grid answers, and those of other kinds."""
+    base = base_ctes or {"base": o.keys(name, where), "rn": f"SELECT k, {blockstore.RUN} % {RUNS} AS run FROM base"}
+    base = base | {
         "keys": f"SELECT CAST(run AS VARCHAR) || '-' || CAST((row_number() OVER (PARTITION BY run ORDER BY k) - 1) // {BLOCK} AS VARCHAR) AS filter_id, k FROM rn",
         "ranked": o.ranked(), "pieces": o.pieces(SS), "ends": o.ends(), "kpos": o.place("keys", "k", "pos", SK), "ones": o.ones(),
-        "raw": work_sql, "queries": "SELECT e.filter_id, qid, width, p, q FROM raw JOIN ends e ON p <= e.hi AND e.lo <= q",
+        "raw": work_sql, "queries": f"SELECT e.filter_id, raw.* FROM raw JOIN ends e ON p <= e.hi AND e.lo <= q WHERE {visible}",
         "pa": o.place("queries", "p", "a", SK), "pb": o.place("pa", "q", "b", SK), "truth": o.hit("pb", "keys", "k", "p", "q", "truth"), "answers": o.hit("truth")}
-    if trie:
-        t = baselines.trie_ctes(6, True)
+    if "trie" in kinds:
+        t = baselines.trie_ctes(TB, True)
         base |= {k: t[k] for k in ("nb", "dep", "trie")} | {"tanswers": baselines.TRIE_HIT}
+    if "ladder" in kinds:
+        base |= baselines.ladder_steps(list(blockstore.SPLIT)) | {"lanswers": "SELECT t.*, (t.filter_id, t.qid) IN (SELECT filter_id, qid FROM ladder_hits) AS maybe FROM truth t"}
     return base
 
 
-def io_sql(ctes, kinds=("grid", "trie", "fence", "none")):
-    per = {"grid": "SELECT width, count(*) FILTER (maybe) AS reads FROM answers GROUP BY 1", "trie": "SELECT width, count(*) FILTER (maybe) AS reads FROM tanswers GROUP BY 1", "fence": "SELECT width, count(*) AS reads FROM queries GROUP BY 1", "none": "SELECT width, count(*) * (SELECT count(*) FROM ends) AS reads FROM raw GROUP BY 1"}
-    return o.chain(ctes, " UNION ALL ".join(f"SELECT '{k}' AS kind, t.width, t.queries, coalesce(r.reads, 0) AS reads FROM (SELECT width, count(*) AS queries FROM raw GROUP BY 1) t LEFT JOIN ({per[k]}) r USING (width)" for k in kinds))
+def io_sql(ctes, kinds=ARMS):
+    source = {"grid": "answers", "trie": "tanswers", "ladder": "lanswers", "fence": "(SELECT *, true AS maybe FROM truth)"}
+    per = {k: f"SELECT width, count(*) AS probes, count(*) FILTER (maybe) AS reads, count(*) FILTER (truth) AS needed, round(count(*) FILTER (maybe AND NOT truth) / nullif(count(*) FILTER (NOT truth), 0)::DOUBLE, 9) AS fpr FROM {v} GROUP BY 1" for k, v in source.items()}
+    per["none"] = "SELECT width, 0 AS probes, count(*) * (SELECT count(*) FROM ends) AS reads, 0 AS needed, CAST(NULL AS DOUBLE) AS fpr FROM raw GROUP BY 1"
+    parts = " UNION ALL ".join(f"SELECT '{k}' AS kind, t.width, t.queries, coalesce(r.probes, 0) AS probes, coalesce(r.reads, 0) AS reads, coalesce(r.needed, 0) AS needed, r.fpr FROM (SELECT width, count(*) AS queries FROM raw GROUP BY 1) t LEFT JOIN ({per[k]}) r USING (width)" for k in kinds)
+    return o.chain(ctes, f"SELECT *, round(reads * 0.1::DOUBLE + probes * 0.001::DOUBLE, 6) AS cost_ms FROM ({parts})")
 
 
 def store_of(spark, d, name="uni50", where="true"):
     return blockstore.load(keys(spark, d, name).where(spark_text(where)).select("k"), RUNS, BLOCK, SK, keys_per_piece=SS)
 
 
-def io_rows(store, qs, kinds=("grid", "trie", "fence", "none")):
-    qs = qs.select("qid", "width", "p", "q")
-    return reduce(DataFrame.union, [blockstore.io_count(store, qs, k) for k in kinds])
+def io_rows(store, qs, kinds=ARMS, visible=None):
+    return blockstore.io_table(store, qs, kinds, visible)
 
 
 EMPTY_WIDTHS = [1, 16, 64, 256]
-SQ = o.uniform50_queries("uni50", 150, EMPTY_WIDTHS)
+SQ = o.uniform50_queries("uni50", None, EMPTY_WIDTHS)
 
 
-def store_queries(spark, m=150, widths=None):
-    return workload.uniform50_queries(spark, "uni50", m, widths or EMPTY_WIDTHS)
+def store_queries(spark, d, m=None, widths=None):
+    return workload.uniform50_queries(spark, "uni50", workload.count_of(spark, d, m), widths or EMPTY_WIDTHS)
 
 
 @query("store_catalog", o.chain(store_ctes("uni50", SQ), "SELECT filter_id, min(k) AS min_k, max(k) AS max_k, count(*) AS n FROM keys GROUP BY 1"))
@@ -246,92 +147,117 @@ def store_range_read(spark, d):
     return blockstore.range_read(blockstore.load(rows, RUNS, BLOCK, SK, keys_per_piece=SS), qs).select("qid", "k", "o_orderkey")
 
 
-@query("store_block_io", io_sql(store_ctes("uni50", SQ, trie=True)))
+@query("store_block_io", io_sql(store_ctes("uni50", SQ)))
 def store_block_io(spark, d):
-    return io_rows(store_of(spark, d), store_queries(spark))
+    return io_rows(store_of(spark, d), store_queries(spark, d))
+
 
+COSTED = ("grid", "trie", "fence", "none")
+SHARES = "round(reads * 0.1::DOUBLE, 6) AS io_ms, round(probes * 0.001::DOUBLE, 6) AS probe_ms, round(reads * 0.02::DOUBLE, 6) AS open_ms"
 
-@query("store_cost_model", o.chain({"io": io_sql(store_ctes("uni50", SQ), ("grid", "fence", "none"))}, "SELECT *, round(reads * 100.0::DOUBLE / 1000, 6) AS io_ms, round(queries / 1000.0::DOUBLE, 6) AS cpu_ms, round(round(reads * 100.0::DOUBLE / 1000, 6) / (round(reads * 100.0::DOUBLE / 1000, 6) + round(queries / 1000.0::DOUBLE, 6)), 6) AS io_share FROM io"))
+
+@query("store_cost_model", o.chain({"io": io_sql(store_ctes("uni50", SQ, kinds=COSTED), COSTED)}, f"SELECT *, round(io_ms / (io_ms + probe_ms + open_ms), 6) AS io_share FROM (SELECT kind, width, queries, probes, reads, {SHARES} FROM io)"))
 def store_cost_model(spark, d):
-    return blockstore.cost_model(io_rows(store_of(spark, d), store_queries(spark), ("grid", "fence", "none")))
+    """Time by a model of 100 us a block read, 1 us a probe of a filter and 20 us to open a block that was read."""
+    return blockstore.cost_model(io_rows(store_of(spark, d), store_queries(spark, d), COSTED).select("kind", "width", "queries", "probes", "reads"))
 
 
-query("fence_only_probe", io_sql(store_ctes("uni50", SQ), ("fence",)))(lambda spark, d: io_rows(store_of(spark, d), store_queries(spark), ("fence",)))
-query("no_filter_io", io_sql(store_ctes("uni50", SQ), ("none",)))(lambda spark, d: io_rows(store_of(spark, d), store_queries(spark), ("none",)))
+query("fence_only_probe", io_sql(store_ctes("uni50", SQ, kinds=()), ("fence",)))(lambda spark, d: io_rows(store_of(spark, d), store_queries(spark, d), ("fence",)))
+query("no_filter_io", io_sql(store_ctes("uni50", SQ, kinds=()), ("none",)))(lambda spark, d: io_rows(store_of(spark, d), store_queries(spark, d), ("none",)))
 
 
-@query("filter_serde", o.chain(store_ctes("uni50", SQ), "SELECT qid, filter_id, maybe FROM answers"))
+@query("filter_serde", o.chain(store_ctes("uni50", o.uniform50_queries("uni50", 150, EMPTY_WIDTHS), kinds=()), "SELECT qid, filter_id, maybe FROM answers"))
 def filter_serde(spark, d):
     """Every block's filter as a byte string, opened in the workers."""
     store = store_of(spark, d)
     fences = store.grid.meta.select("filter_id", "lo", "hi")
-    rows = probe.candidates(store_queries(spark).select("qid", "p", "q"), fences).drop("lo", "hi")
+    rows = probe.candidates(store_queries(spark, d, 150).select("qid", "p", "q"), fences).drop("lo", "hi")
     return probe.probe_arrow(store.grid, rows).select("qid", "filter_id", "maybe")
 
 
-@query("w9_store_empty", io_sql(store_ctes("uni50", f"SELECT * FROM ({SQ}) x WHERE NOT EXISTS (SELECT 1 FROM base WHERE k BETWEEN x.p AND x.q)", trie=True)))
+def empty_only(sql):
+    """The queries without a key, by the predecessor of the right end."""
+    return f"SELECT x.* FROM ({sql}) x ASOF LEFT JOIN base b ON x.filter_id = b.filter_id AND x.q >= b.k WHERE coalesce(b.k < x.p, true)"
+
+
+@query("w9_store_empty", io_sql(store_ctes("uni50", empty_only(SQ))))
 def w9_store_empty(spark, d):
     ks = keys(spark, d, "uni50")
-    return io_rows(store_of(spark, d), exact.exact_truth(store_queries(spark), ks).where("not truth"))
+    return io_rows(store_of(spark, d), exact.exact_truth(store_queries(spark, d), ks).where("not truth"))
+
+
+REAL = ("time", "cell", "ids")
 
 
 def w10_one(name):
-    return f"SELECT '{name}' AS keyset, * FROM ({io_sql(store_ctes(name, f'SELECT * FROM ({o.halves(name, [1, 256])}) x WHERE qid % 5 = 0 AND NOT EXISTS (SELECT 1 FROM base WHERE k BETWEEN x.p AND x.q)', o.HALF, trie=True))})"
+    return f"SELECT '{name}' AS keyset, * FROM ({io_sql(store_ctes(name, empty_only(o.halves(name, [1, 16])), o.HALF))})"
 
 
-@query("w10_store_real", " UNION ALL ".join(w10_one(n) for n in ("time", "ids")))
+@query("w10_store_real", " UNION ALL ".join(w10_one(n) for n in REAL))
 def w10_store_real(spark, d):
     parts = []
-    for n in ("time", "ids"):
+    for n in REAL:
         ks = keys(spark, d, n)
         half = ks.where(workload.HALF)
-        qs = exact.exact_truth(workload.halves(ks, [1, 256]).where("qid % 5 = 0"), half).where("not truth")
+        qs = exact.exact_truth(workload.halves(ks, [1, 16]), half).where("not truth")
         parts.append(io_rows(store_of(spark, d, n, o.HALF), qs).select(F.lit(n).alias("keyset"), "*"))
     return reduce(DataFrame.union, parts)
 
 
-def w11_one(g):
-    return f"SELECT CAST({g} AS DOUBLE) AS degree, * FROM ({io_sql(store_ctes('uni50', 'SELECT * FROM (' + o.chain({'keys': o.keys('uni50'), 'ranked': o.ranked()}, o.correlated('uni50', 300, 1, int(42 * (1 - g)))) + ')', trie=True), ('grid', 'trie', 'fence'))})"
+def near_sql(g, w, i):
+    return f"SELECT filter_id, qid * 3 + {i} AS qid, width, p, q FROM ({o.chain({'keys': o.keys('uni50'), 'ranked': o.ranked()}, o.correlated('uni50', None, w, int(42 * (1 - g))))})"
+
+
+W11 = [(g, " UNION ALL ".join(near_sql(g, w, i) for i, w in enumerate((1, 16, 64)))) for g in (0.0, 0.5, 1.0)]
 
 
-@query("w11_store_correlated", " UNION ALL ".join(w11_one(g) for g in (0.0, 0.5, 1.0)))
+@query("w11_store_correlated", " UNION ALL ".join(f"SELECT CAST({g} AS DOUBLE) AS degree, * FROM ({io_sql(store_ctes('uni50', q))})" for g, q in W11))
 def w11_store_correlated(spark, d):
-    ranked, store = model.rank_keys(keys(spark, d, "uni50")), store_of(spark, d)
-    return reduce(DataFrame.union, [io_rows(store, workload.correlated(ranked, 300, 1, int(42 * (1 - g))), ("grid", "trie", "fence")).select(F.lit(g).alias("degree"), "*") for g in (0.0, 0.5, 1.0)])
+    ranked, store, m, parts = model.rank_keys(keys(spark, d, "uni50")), store_of(spark, d), workload.count_of(spark, d, None), []
+    for g, _ in W11:
+        qs = [workload.correlated(ranked, m, w, int(42 * (1 - g))).withColumn("qid", F.col("qid") * 3 + i) for i, w in enumerate((1, 16, 64))]
+        parts.append(io_rows(store, reduce(DataFrame.union, qs)).select(F.lit(g).alias("degree"), "*"))
+    return reduce(DataFrame.union, parts)
+
+
+def mixed_share(e):
+    """e in ten left ends anywhere, the others just before a key, for every order."""
+    return f"SELECT 'uni50' AS filter_id, id AS qid, CAST(16 AS BIGINT) AS width, p, p + 16 AS q FROM (SELECT id, CASE WHEN id % 10 < {e} THEN {o.uniform50('id', 9)} ELSE r.k - 3 END AS p FROM {o.ids(None)} JOIN ranked r ON r.rk = {mix('id', 70)} % r.n)"
 
 
-MIXED = "SELECT 'uni50' AS filter_id, id AS qid, CAST(16 AS BIGINT) AS width, p, p + 16 AS q FROM (SELECT id, CASE WHEN id % 10 < {e} THEN " + f"{o.uniform50('id', 9)}" + " ELSE r.k - 3 END AS p FROM (SELECT {id} AS id FROM {range}) JOIN ranked r ON r.rk = " + mix("id", 70) + " % r.n)"
+SHARED = ("grid", "trie", "fence")
 
 
-@query("w12_store_empty_share", " UNION ALL ".join(f"SELECT {e * 10} AS empty_pct, * FROM ({io_sql(store_ctes('uni50', 'SELECT * FROM (' + o.chain({'keys': o.keys('uni50'), 'ranked': o.ranked()}, MIXED.format(e=e, id='range', range='range(400)')) + ')'), ('grid', 'fence'))})" for e in (1, 5, 10)))
+@query("w12_store_empty_share", " UNION ALL ".join(f"SELECT {e * 10} AS empty_pct, * FROM ({io_sql(store_ctes('uni50', 'SELECT * FROM (' + o.chain({'keys': o.keys('uni50'), 'ranked': o.ranked()}, mixed_share(e)) + ')', kinds=SHARED), SHARED)})" for e in range(1, 11)))
 def w12_store_empty_share(spark, d):
     ranked, store, parts = model.rank_keys(keys(spark, d, "uni50")).select("filter_id", "k", "rk", "n"), store_of(spark, d), []
     n = ranked.agg(F.max("n").alias("_n"))
-    for e in (1, 5, 10):
-        ids = spark.range(400).crossJoin(n).withColumn("rk", F.expr(mix("id", 70)) % F.col("_n")).join(ranked.drop("n"), "rk")  # n is one row
+    for e in range(1, 11):
+        ids = spark.range(workload.count_of(spark, d, None)).crossJoin(n).withColumn("rk", F.expr(mix("id", 70)) % F.col("_n")).join(ranked.drop("n"), "rk")  # n is one row
         p = F.when(F.col("id") % 10 < e, F.expr(o.uniform50("id", 9))).otherwise(F.col("k") - 3)
         qs = ids.select(F.col("id").alias("qid"), F.lit(16).cast("long").alias("width"), p.alias("p"), (p + 16).alias("q"))
-        parts.append(io_rows(store, qs, ("grid", "fence")).select(F.lit(e * 10).alias("empty_pct"), "*"))
+        parts.append(io_rows(store, qs, SHARED).select(F.lit(e * 10).alias("empty_pct"), "*"))
     return reduce(DataFrame.union, parts)
 
 
-WIDER = [10**i for i in (6, 8, 10, 11)]
+WIDER = [10**i for i in range(3, 11)]
+WIDE_KINDS = ("grid", "trie", "fence", "none")
 
 
-@query("w14_store_wide", io_sql(store_ctes("uni50", o.uniform50_queries("uni50", 80, WIDER)), ("grid", "fence", "none")))
+@query("w14_store_wide", io_sql(store_ctes("uni50", o.uniform50_queries("uni50", None, WIDER), kinds=WIDE_KINDS), WIDE_KINDS))
 def w14_store_wide(spark, d):
-    return io_rows(store_of(spark, d), store_queries(spark, 80, WIDER), ("grid", "fence", "none"))
+    return io_rows(store_of(spark, d), store_queries(spark, d, None, WIDER), WIDE_KINDS)
 
 
 ITEMS = o.uniform50("(l_orderkey * 8 + l_linenumber)", 0)
-FLUSH = f"SELECT DISTINCT {ITEMS} AS k FROM lineitem WHERE l_linenumber = 1 AND l_orderkey % 4 = 0"
+FLUSH = f"SELECT DISTINCT {ITEMS} AS k FROM lineitem"
 
 
 @query("store_flush", f"WITH a AS (SELECT DISTINCT {o.uniform50('o_orderkey')} AS k FROM orders), b AS ({FLUSH}), q AS ({o.uniform50_queries('uni50', 200, [10**10])}) SELECT qid, count(*) AS found FROM q JOIN (SELECT k FROM a UNION ALL SELECT k FROM b) x ON x.k BETWEEN q.p AND q.q GROUP BY 1")
 def store_flush(spark, d):
-    new = load(spark, d, "lineitem").where("l_linenumber = 1 and l_orderkey % 4 = 0").select(F.expr(ITEMS).alias("k")).distinct()
+    new = load(spark, d, "lineitem").select(F.expr(ITEMS).alias("k")).distinct()
     store = blockstore.write_batch(store_of(spark, d), new)
-    qs = store_queries(spark, 200, [10**10]).select("qid", "p", "q")
+    qs = store_queries(spark, d, 200, [10**10]).select("qid", "p", "q")
     return blockstore.range_read(store, qs).groupBy("qid").agg(F.count(F.lit(1)).alias("found"))
 
 
@@ -343,17 +269,17 @@ def store_compact(spark, d):
     return blockstore.compact(store).data.select("k", "seq")
 
 
-MIX_SQL = f"""WITH ops AS (SELECT (l_orderkey * 8 + l_linenumber) AS seq, {ITEMS} AS k FROM lineitem WHERE l_orderkey % 3 = 0), w AS (SELECT * FROM ops WHERE seq % 100 <> 0), r AS (SELECT seq, k AS p, k + 10000000000 AS q FROM ops WHERE seq % 100 = 0),
-    base AS (SELECT DISTINCT {o.uniform50('o_orderkey')} AS k FROM orders) SELECT r.seq, (SELECT count(*) FROM base WHERE k BETWEEN r.p AND r.q) + (SELECT count(DISTINCT k) FROM w WHERE k BETWEEN r.p AND r.q AND w.seq // 40000 < r.seq // 40000) AS found FROM r"""
+MIX_SQL = f"""WITH ops AS (SELECT (l_orderkey * 8 + l_linenumber) AS seq, {ITEMS} AS k FROM lineitem), w AS (SELECT * FROM ops WHERE seq % 100 <> 0), r AS (SELECT seq, k AS p, k + 10000000000 AS q FROM ops WHERE seq % 100 = 0),
+    base AS (SELECT DISTINCT {o.uniform50('o_orderkey')} AS k FROM orders) SELECT r.seq, (SELECT count(*) FROM base WHERE k BETWEEN r.p AND r.q) + (SELECT count(DISTINCT k) FROM w WHERE k BETWEEN r.p AND r.q AND w.seq * 4 // t < r.seq * 4 // t) AS found FROM r, (SELECT max(seq) + 1 AS t FROM ops)"""
 
 
 def mixed_run(spark, d):
     """Reads after every batch of writes see all flushed batches and the base."""
-    ops = load(spark, d, "lineitem").where("l_orderkey % 3 = 0").select(F.expr("l_orderkey * 8 + l_linenumber").alias("seq"), F.expr(ITEMS).alias("k"))
+    ops = load(spark, d, "lineitem").select(F.expr("l_orderkey * 8 + l_linenumber").alias("seq"), F.expr(ITEMS).alias("k"))
     top = ops.agg(F.max("seq")).first()[0]
     store, parts = store_of(spark, d), []
-    for batch in range(top // 40000 + 1):
-        here = ops.where(F.expr("seq div 40000") == batch)
+    for batch in range(4):
+        here = ops.where(F.expr(f"seq * 4 div {top + 1}") == batch)
         reads = here.where("seq % 100 = 0").select(F.col("seq").alias("qid"), F.col("k").alias("p"), (F.col("k") + 10**10).alias("q"))
         got = blockstore.range_read(store, reads).groupBy("qid").agg(F.countDistinct("k").alias("found"))
         parts.append(reads.join(got, "qid", "left").select(F.col("qid").alias("seq"), F.coalesce("found", F.lit(0)).alias("found")))
@@ -362,7 +288,35 @@ def mixed_run(spark, d):
 
 
 query("store_mixed_rw", MIX_SQL)(mixed_run)
-query("w13_store_rw", MIX_SQL)(mixed_run)
+RW = ("grid", "trie", "ladder", "fence")
+RW_CTES = {
+    "ops": f"SELECT l_orderkey * 8 + l_linenumber AS seq, {ITEMS} AS k FROM lineitem", "t": "SELECT max(seq) + 1 AS t FROM ops",
+    "dealt": f"SELECT k, {blockstore.RUN} % {RUNS} AS run FROM (SELECT DISTINCT {o.uniform50('o_orderkey')} AS k FROM orders) UNION ALL SELECT DISTINCT k, {RUNS} + seq * 4 // t AS run FROM ops, t WHERE seq % 100 <> 0",
+    "rn": "SELECT * FROM dealt", "base": "SELECT DISTINCT 'x' AS filter_id, k FROM dealt",
+}
+RW_READS = f"SELECT 'x' AS filter_id, seq * 4 + i AS qid, width, seq * 4 // t AS batch, p, p + width AS q FROM (SELECT seq, {o.uniform50('seq', 9)} AS p FROM ops WHERE seq % 100 = 0), t, (SELECT width, row_number() OVER (ORDER BY width) - 1 AS i FROM {o.widths_of([1, 16, 64, 256])})"
+
+
+@query("w13_store_rw", f"SELECT *, (SELECT count(*) FROM ({o.chain(store_ctes('', empty_only(RW_READS), kinds=RW, base_ctes=RW_CTES), 'SELECT * FROM ends')})) AS built FROM ({io_sql(store_ctes('', empty_only(RW_READS), kinds=RW, base_ctes=RW_CTES, visible=f'CAST(split_part(e.filter_id, chr(45), 1) AS BIGINT) < {RUNS} + raw.batch'), RW)})")
+def w13_store_rw(spark, d):
+    """99 in 100 operations write, in four flushed batches, each a run with filters of its own; the others read empty ranges of four widths.
+
+    Blocks never change, so that all reads are answered at the end, each from the blocks that were there when it came. built counts filters.
+    """
+    ops = stored(load(spark, d, "lineitem").select(F.expr("l_orderkey * 8 + l_linenumber").alias("seq"), F.expr(ITEMS).alias("k")), "ops")
+    top = ops.agg(F.max("seq")).first()[0] or 0
+    batch = F.expr(f"seq * 4 div {top + 1}")
+    store = store_of(spark, d)
+    for b in range(4):
+        store = blockstore.write_batch(store, ops.where((batch == b) & (F.col("seq") % 100 != 0)).select("k").distinct())
+    reads = ops.where("seq % 100 = 0").select(F.lit("x").alias("filter_id"), F.col("seq").alias("id"), batch.alias("batch"), F.expr(o.uniform50("seq", 9)).alias("p"))
+    widths = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), F.lit(w).cast("long").alias("w")) for i, w in enumerate((1, 16, 64, 256))]))
+    reads = reads.withColumn("_w", widths).select("filter_id", (F.col("id") * 4 + F.col("_w.i")).alias("qid"), F.col("_w.w").alias("width"), "batch", "p", (F.col("p") + F.col("_w.w")).alias("q"))
+    every = store.data.select(F.lit("x").alias("filter_id"), "k").distinct()
+    reads = exact.exact_truth(reads, every).where("not truth").drop("truth", "filter_id")
+    seen = F.split("filter_id", "-")[0].cast("long") < RUNS + F.col("batch")
+    return io_rows(store, reads, RW, seen).withColumn("built", F.lit(store.catalog.count()))
+
 
 DAY = 86_400_000_000
 

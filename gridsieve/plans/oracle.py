@@ -34,9 +34,10 @@ def ends(src: str = "pieces") -> str:
 
 def place(src: str, at: str, out: str, grid, edge: str = "clamp", model: str = "pieces", hull: str = "ends", numeric: str = "exact") -> str:
     left, right = ("0", f"e.fn * {grid} - 1") if edge == "clamp" else ("-1", f"e.fn * {grid}")
-    inside = f"p.c0 * {grid} + CAST(s.{at} - p.x0 AS {WIDE}) * (p.c1 - p.c0) * {grid} // greatest(p.x1 - p.x0, 1)"
+    far = lambda a, b: f"(CAST({a} AS {WIDE}) - {b})"
+    inside = f"p.c0 * {grid} + {far(f's.{at}', 'p.x0')} * (p.c1 - p.c0) * {grid} // greatest({far('p.x1', 'p.x0')}, 1)"
     if numeric == "double":
-        inside = f"least(p.c1 * {grid}, p.c0 * {grid} + floor(CAST(s.{at} - p.x0 AS DOUBLE) * ((p.c1 - p.c0) * CAST({grid} AS DOUBLE) / CASE WHEN p.x1 > p.x0 THEN CAST(p.x1 - p.x0 AS DOUBLE) ELSE 1.0::DOUBLE END)))"
+        inside = f"least(p.c1 * {grid}, p.c0 * {grid} + floor(CAST({far(f's.{at}', 'p.x0')} AS DOUBLE) * ((p.c1 - p.c0) * CAST({grid} AS DOUBLE) / CASE WHEN p.x1 > p.x0 THEN CAST({far('p.x1', 'p.x0')} AS DOUBLE) ELSE 1.0::DOUBLE END)))"
     return f"""SELECT s.*, CAST(CASE WHEN s.{at} < e.lo THEN {left} WHEN s.{at} > e.hi THEN {right} ELSE {inside} END AS BIGINT) AS {out}
         FROM {src} s JOIN {hull} e ON s.filter_id = e.filter_id ASOF LEFT JOIN {model} p ON s.filter_id = p.filter_id AND s.{at} >= p.x0"""
 
@@ -74,10 +75,15 @@ def widths_of(widths: list[int], name: str = "w") -> str:
     return "(VALUES " + ", ".join(f"({w})" for w in widths) + f") {name}(width)"
 
 
-def uniform(name: str, m: int, widths: list[int], low: int | None = None, span: int | None = None, salt: int = 5) -> str:
+def ids(m: int | None) -> str:
+    """0..m-1, or a number for each order."""
+    return f"(SELECT range AS id FROM range({m}))" if m is not None else "(SELECT row_number() OVER () - 1 AS id FROM orders)"
+
+
+def uniform(name: str, m: int | None, widths: list[int], low: int | None = None, span: int | None = None, salt: int = 5) -> str:
     """Left ends uniform over the keys' hull, or over [low, low + span); every width for every left end."""
     hull = f"(SELECT {low} AS lo, {span} AS span)" if span is not None else "(SELECT min(k) AS lo, max(k) - min(k) + 1 AS span FROM keys)"
-    return f"SELECT '{name}' AS filter_id, qid, width, p, p + width AS q FROM (SELECT id * {len(widths)} + i AS qid, width, {uniform_text(salt)} AS p FROM (SELECT range AS id FROM range({m})), {hull}, (SELECT width, row_number() OVER (ORDER BY width) - 1 AS i FROM {widths_of(widths)}))"
+    return f"SELECT '{name}' AS filter_id, qid, width, p, p + width AS q FROM (SELECT id * {len(widths)} + i AS qid, width, {uniform_text(salt)} AS p FROM {ids(m)}, {hull}, (SELECT width, row_number() OVER (ORDER BY width) - 1 AS i FROM {widths_of(widths)}))"
 
 
 def uniform_text(salt: int) -> str:
@@ -86,13 +92,13 @@ def uniform_text(salt: int) -> str:
     return f"(lo + least(span - 1, {u} * (span // {P}) + {u} * (span % {P}) // {P} + {v} % (span // {P} + 1)))"
 
 
-def uniform50_queries(name: str, m: int, widths: list[int]) -> str:
-    return f"SELECT '{name}' AS filter_id, qid, width, p, p + width AS q FROM (SELECT id * {len(widths)} + i AS qid, width, {uniform50('id', 9)} AS p FROM (SELECT range AS id FROM range({m})), (SELECT width, row_number() OVER (ORDER BY width) - 1 AS i FROM {widths_of(widths)}))"
+def uniform50_queries(name: str, m: int | None, widths: list[int]) -> str:
+    return f"SELECT '{name}' AS filter_id, qid, width, p, p + width AS q FROM (SELECT id * {len(widths)} + i AS qid, width, {uniform50('id', 9)} AS p FROM {ids(m)}, (SELECT width, row_number() OVER (ORDER BY width) - 1 AS i FROM {widths_of(widths)}))"
 
 
-def correlated(name: str, m: int, width: int, spread: int) -> str:
+def correlated(name: str, m: int | None, width: int, spread: int) -> str:
     return f"""SELECT filter_id, qid, CAST({width} AS BIGINT) AS width, p, p + {width} AS q FROM (SELECT r.filter_id, id AS qid, r.k + 1 + {mix("id", 71)} % {1 << min(spread, 30)} * {1 << max(0, spread - 30)} AS p
-        FROM (SELECT range AS id FROM range({m})) JOIN ranked r ON r.rk = {mix("id", 70)} % r.n)"""
+        FROM {ids(m)} JOIN ranked r ON r.rk = {mix("id", 70)} % r.n)"""
 
 
 def exponential(name: str, widths: list[int], low: int = 0, span: int = 1 << 50) -> str:

@@ -20,6 +20,11 @@ def with_widths(rows: DataFrame, widths: list[int]) -> DataFrame:
     return rows.select("filter_id", (F.col("id") * len(widths) + F.col("_w.i")).alias("qid"), F.col("_w.width").alias("width"), "p", (F.col("p") + F.col("_w.width")).alias("q"))
 
 
+def count_of(spark: SparkSession, sf_dir: str, m: int | None) -> int:
+    """m, or a number for each order, as counts of queries follow the tables."""
+    return m if m is not None else load(spark, sf_dir, "orders").count()
+
+
 def uniform(keys: DataFrame, name: str, m: int, widths: list[int], low: int | None = None, span: int | None = None, salt: int = 5) -> DataFrame:
     spark = keys.sparkSession
     if span is not None:

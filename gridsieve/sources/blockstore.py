@@ -8,16 +8,20 @@ meets queries with fences, asks the filters of the blocks that remain, and reads
 from __future__ import annotations
 
 from dataclasses import dataclass, replace
+from functools import reduce
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.keyspace import mix, spark_text
-from ..operators import probe, trie_range
+from ..operators import bloom_ladder, probe, trie_range
+from ..operators.exact import exact_truth
 from ..operators.filter import GridFilter, build_filter
 from ..operators.model import rank_keys
-from .tables import shared_path
+from .tables import shared_path, stored
 
+#: Bits per key of a ladder's levels where none are given: 14 together.
+SPLIT = (11.2, 0.0, 0.0, 0.0, 2.8)
 RUN = mix("(k % 2147483647)", 91)
 
 
@@ -52,15 +56,29 @@ def load(rows: DataFrame, runs: int = 4, keys_per_block: int = 1000, grid: int =
     return BlockStore(data, f, keys_per_block, runs)
 
 
-def guarded(store: BlockStore, queries: DataFrame, kind: str = "grid", bits: int = 6) -> DataFrame:
-    """queries(qid, width, p, q) against blocks: qid, width, p, q, filter_id, maybe for every block inside the fences."""
+def fenced(store: BlockStore, queries: DataFrame) -> DataFrame:
+    """queries(qid, width, p, q, ...) with filter_id for every block whose fences they meet."""
     fences = store.catalog.select("filter_id", F.col("min_k").alias("lo"), F.col("max_k").alias("hi"))
-    rows = probe.candidates(queries, fences).drop("lo", "hi")
+    return probe.candidates(queries, fences).drop("lo", "hi")
+
+
+def answered(store: BlockStore, rows: DataFrame, kind: str, bits: int = 4, split: tuple[float, ...] = SPLIT) -> DataFrame:
+    """rows of ``fenced`` with maybe, by the blocks' filters of one kind: grid, trie (suffix bits), ladder (bits per level) or fence."""
+    keys = store.data.select("filter_id", "k").distinct()
     if kind == "fence":
         return rows.withColumn("maybe", F.lit(True))
     if kind == "trie":
-        return trie_range.probe(trie_range.build(store.data.select("filter_id", "k").distinct(), "real", bits), rows)
-    return probe.probe(store.grid, rows)
+        return trie_range.probe(trie_range.build(keys, "real", bits), rows, "real", bits)
+    if kind == "ladder":
+        return bloom_ladder.probe(stored(bloom_ladder.build(keys, list(split)), "ladder"), rows, list(split))
+    if kind == "grid":
+        return probe.probe(store.grid, rows, "arrow")
+    raise ValueError(f"no filters of kind {kind!r}")
+
+
+def guarded(store: BlockStore, queries: DataFrame, kind: str = "grid") -> DataFrame:
+    """queries(qid, width, p, q) against blocks: qid, width, p, q, filter_id, maybe for every block inside the fences."""
+    return answered(store, fenced(store, queries), kind)
 
 
 def range_read(store: BlockStore, queries: DataFrame, kind: str = "grid") -> DataFrame:
@@ -71,6 +89,8 @@ def range_read(store: BlockStore, queries: DataFrame, kind: str = "grid") -> Dat
 
 def io_count(store: BlockStore, queries: DataFrame, kind: str) -> DataFrame:
     """Per width: queries, blocks read, and blocks that hold a key of the range."""
+    if kind not in ("none", "fence", "grid", "trie", "ladder"):
+        raise ValueError(f"no filters of kind {kind!r}")
     if kind == "none":
         rows = queries.crossJoin(store.catalog.groupBy().agg(F.count(F.lit(1)).alias("blocks")))  # one row
         return rows.groupBy("width").agg(F.count(F.lit(1)).alias("queries"), F.sum("blocks").alias("reads")).select(F.lit(kind).alias("kind"), "width", "queries", "reads")
@@ -79,15 +99,41 @@ def io_count(store: BlockStore, queries: DataFrame, kind: str) -> DataFrame:
     return total.join(reads, "width", "left").select(F.lit(kind).alias("kind"), "width", "queries", F.coalesce("reads", F.lit(0)).alias("reads"))
 
 
-def cost_model(io: DataFrame, io_us: float = 100.0, probe_us: float = 1.0) -> DataFrame:
-    """Time of a workload: block reads against filter probes."""
-    rows = io.withColumn("io_ms", F.round(F.col("reads") * io_us / 1000, 6)).withColumn("cpu_ms", F.round(F.col("queries") * probe_us / 1000, 6))
-    return rows.withColumn("io_share", F.round(F.col("io_ms") / (F.col("io_ms") + F.col("cpu_ms")), 6))
+def io_table(store: BlockStore, queries: DataFrame, kinds: tuple[str, ...], visible=None, io_us: float = 100.0, probe_us: float = 1.0) -> DataFrame:
+    """Per kind of filter and width: queries, probes of filters, block reads, reads needed, the rate of empty blocks read, and cost.
+
+    Fences are met, and the truth of every block taken, once for all kinds. visible(rows) may leave out blocks that a query can't see yet.
+    """
+    queries = stored(queries.select("qid", "width", "p", "q", *[c for c in queries.columns if c == "batch"]), "reads")
+    rows = fenced(store, queries)
+    rows = rows.where(visible) if visible is not None else rows
+    rows = stored(exact_truth(rows, store.data.select("filter_id", "k").distinct()), "fenced")
+    total = queries.groupBy("width").agg(F.count(F.lit(1)).alias("queries"))
+    blocks = store.catalog.count()
+    out = []
+    for kind in kinds:
+        if kind == "none":
+            per = total.select("width", F.lit(0).cast("long").alias("probes"), (F.col("queries") * blocks).alias("reads"), F.lit(0).cast("long").alias("needed"), F.lit(None).cast("double").alias("fpr"))
+        else:
+            false = F.col("maybe") & ~F.col("truth")
+            per = answered(store, rows, kind).groupBy("width").agg(F.count(F.lit(1)).alias("probes"), F.count_if("maybe").alias("reads"), F.count_if("truth").alias("needed"), F.round(F.count_if(false) / F.nullif(F.count_if(~F.col("truth")), F.lit(0)), 9).alias("fpr"))
+        zero = lambda c: F.coalesce(c, F.lit(0)).cast("long").alias(c)
+        part = total.join(per, "width", "left").select(F.lit(kind).alias("kind"), "width", "queries", zero("probes"), zero("reads"), zero("needed"), "fpr")
+        out.append(part.withColumn("cost_ms", F.round(F.col("reads") * (io_us / 1000) + F.col("probes") * (probe_us / 1000), 6)))
+    return reduce(DataFrame.union, out)
+
+
+def cost_model(io: DataFrame, io_us: float = 100.0, probe_us: float = 1.0, open_us: float = 20.0) -> DataFrame:
+    """io(reads, probes, ...) with time for block reads, filter probes and opening what was read, and the reads' share."""
+    for name, column, us in (("io_ms", "reads", io_us), ("probe_ms", "probes", probe_us), ("open_ms", "reads", open_us)):
+        io = io.withColumn(name, F.round(F.col(column) * (us / 1000), 6))
+    return io.withColumn("io_share", F.round(F.col("io_ms") / (F.col("io_ms") + F.col("probe_ms") + F.col("open_ms")), 6))
 
 
 def write_batch(store: BlockStore, rows: DataFrame) -> BlockStore:
     """A flush: new rows become a run of their own with new filters; older runs stay as they are."""
-    first = (store.data.agg(F.max("run")).first()[0] or 0) + 1
+    last = store.data.agg(F.max("run")).first()[0]
+    first = store.runs if last is None else max(store.runs, last + 1)
     new = load(rows, 1, store.keys_per_block, store.grid.settings.grid, first, keys_per_piece=store.grid.settings.keys_per_piece)
     both = lambda a, b: a.unionByName(b)
     return replace(store, data=both(store.data, new.data), grid=replace(store.grid, pieces=both(store.grid.pieces, new.grid.pieces), segments=both(store.grid.segments, new.grid.segments), meta=both(store.grid.meta, new.grid.meta)))
