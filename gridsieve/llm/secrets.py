@@ -20,7 +20,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import stored, table, text_of
+from .common import shared_dir, stored, table, text_of
 
 
 @dataclass(frozen=True)
@@ -94,7 +94,18 @@ def findings(ledger: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """All spans of each blob that has any, by the current rule versions, in order of start, then kind."""
     current = F.array(*[F.struct(F.lit(r.kind).alias("rule"), F.lit(r.version).alias("version")) for r in rules])
     rows = ledger.where(F.array_contains(current, F.struct("rule", "version")) & (F.size("spans") > 0))
-    return rows.groupBy("blob").agg(F.array_sort(F.flatten(F.collect_list("spans"))).alias("spans"))
+    every = F.collect_set(F.struct("rule", "version", "spans"))  # an entry may stand twice in a ledger that two runs have written
+    return rows.groupBy("blob").agg(F.array_sort(F.flatten(F.transform(every, lambda x: x["spans"]))).alias("spans"))
+
+
+def kept_ledger(docs: DataFrame, path: str, rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """The ledger at path, brought up to date: what it lacks of these documents and rule versions is scanned and appended."""
+    spark = docs.sparkSession
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    known = place.getFileSystem(spark._jsc.hadoopConfiguration()).exists(place)
+    new = scan(docs, spark.read.schema(LEDGER).parquet(path) if known else None, rules)
+    new.write.mode("append").parquet(path)
+    return spark.read.schema(LEDGER).parquet(path)
 
 
 def by_path(docs: DataFrame, ledger: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
@@ -129,8 +140,23 @@ def redacted(docs: DataFrame, mark: str = "[SECRET]", rules: tuple[Rule, ...] =
     return rows.select(*docs.columns)
 
 
+def spans_sql(kind: str, order: int, pattern: str, group: int, least: int) -> str:
+    parts = f"SELECT doc_id, regexp_split_to_array(t, '{pattern}') AS gap, regexp_extract_all(t, '{pattern}', 0) AS whole, regexp_extract_all(t, '{pattern}', {group}) AS judged FROM d"
+    at = f"SELECT doc_id, gap, whole, judged, unnest(range(1, len(whole) + 1)) AS i FROM ({parts})"
+    start = "list_sum(list_transform(gap[1:i], lambda x: len(x))) + coalesce(list_sum(list_transform(whole[1:i - 1], lambda x: len(x))), 0)"
+    return f"SELECT doc_id, '{kind}' AS kind, {order} AS kind_no, CAST({start} AS BIGINT) AS a, CAST({start} + len(whole[i]) AS BIGINT) AS b FROM ({at}) WHERE len(judged[i]) >= {least}"
+
+
+ORACLE = (
+    "WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), s AS ("
+    + " UNION ALL ".join(spans_sql(r.kind, r.order, r.pattern.replace("'", "''"), r.group, r.least) for r in RULES)
+    + "), j AS (SELECT doc_id, count(*) FILTER (kind = 'assign') AS n_assign, count(*) FILTER (kind = 'access') AS n_access, count(*) FILTER (kind = 'hex') AS n_hex, string_agg(kind || ':' || a || ':' || b, ',' ORDER BY a, kind_no) AS spans FROM s GROUP BY 1) "
+    "SELECT d.doc_id, coalesce(n_assign, 0) AS n_assign, coalesce(n_access, 0) AS n_access, coalesce(n_hex, 0) AS n_hex, sha256(coalesce(spans, '')) AS base_sha256, coalesce(spans, '') AS spans FROM d LEFT JOIN j ON d.doc_id = j.doc_id"
+)
+
+
 def op1_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    rows = by_path(docs, stored(scan(docs), "ledger"))
+    rows = by_path(docs, kept_ledger(docs, f"{shared_dir(spark)}/secret-ledger"))
     count = lambda kind: F.size(F.filter("spans", lambda x: x["kind"] == kind)).cast("long").alias(f"n_{kind}")
     return rows.select("doc_id", *[count(r.kind) for r in RULES], F.sha2(joined(F.col("spans")), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"))

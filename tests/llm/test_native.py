@@ -50,6 +50,19 @@ def test_ledger_scans_only_the_unseen(spark, docs):
     assert [tuple(r) for r in again] == [("hex", 2)]
 
 
+def test_kept_ledger(docs, tmp_path):
+    """A second run scans nothing; a third one only what is new to it."""
+    path = f"{tmp_path}/ledger"
+    first = secrets.kept_ledger(docs.where("doc_id < 6"), path)
+    n = first.count()
+    assert n == 3 * len({t or "" for t in ODD[:6]})
+    assert secrets.kept_ledger(docs.where("doc_id < 6"), path).count() == n
+    again = secrets.kept_ledger(docs, path)
+    assert again.count() == 3 * len({t or "" for t in ODD})
+    got = {r["doc_id"]: r["j"] for r in secrets.by_path(docs, again.union(again)).select("doc_id", secrets.joined(secrets.F.col("spans")).alias("j")).collect()}
+    assert got == {i: spans_of(t) for i, t in enumerate(ODD)}
+
+
 def test_redacted(docs):
     out = {r["doc_id"]: r["text"] for r in secrets.redacted(docs).collect()}
     assert out[2] == '[SECRET]" and [SECRET] x' and out[1] is None and out[6] == ODD[6]
