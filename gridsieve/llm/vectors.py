@@ -204,7 +204,9 @@ def linked(nodes: DataFrame, most: int, threshold: float = THRESHOLD) -> DataFra
 
     def compared(t, width):
         one = lambda c: t.column(c).chunk(0)
-        values = np.frombuffer(b"".join(one("vector").to_pylist()), kind).reshape(-1, width)
+        values = np.frombuffer(b"".join(one("vector").to_pylist()), kind).reshape(-1, width).astype(np.float64)
+        # Powers of two change no quotient, and keep sums of squares of very small and large vectors in range.
+        values = np.ldexp(values, -np.frexp(np.abs(values).max(axis=1, keepdims=True))[1])
         lists = [np.frombuffer(v, np.int64) for v in one("passed").to_pylist()]
         label = one("label").dictionary_encode().indices.to_numpy()
         keys = [t.column(c).to_numpy() for c in ("y", "x", "filter")] + [label]
@@ -216,13 +218,13 @@ def linked(nodes: DataFrame, most: int, threshold: float = THRESHOLD) -> DataFra
         node, copies, block = (t.column(c).to_numpy()[by] for c in ("node", "copies", "block"))
         row = lambda rows, links, least: pa.RecordBatch.from_arrays([pa.array(node[rows]), pa.array(links.astype(np.int64)), pa.array(node[least])], names=["node", "links", "least"])
         for a, b in zip(heads[sizes > SMALL].tolist(), (heads + sizes)[sizes > SMALL].tolist(), strict=True):
-            links, least = meet(values[by[a:b]].astype(np.float64), copies[a:b], [lists[i] for i in by[a:b].tolist()], int(key[2, a]), block[a:b] if key[0, a] != key[1, a] else None, threshold)
+            links, least = meet(values[by[a:b]], copies[a:b], [lists[i] for i in by[a:b].tolist()], int(key[2, a]), block[a:b] if key[0, a] != key[1, a] else None, threshold)
             some = np.flatnonzero((least != np.arange(b - a)) | (links > 0))
             yield row(a + some, links[some], a + least[some])
         rows = np.flatnonzero(np.repeat((sizes > 1) & (sizes <= SMALL), sizes))
         if len(rows):
             group = np.repeat(np.arange(len(heads)), sizes)[rows]
-            links, least = meet_small(values[by[rows]].astype(np.float64), group, copies[rows], [lists[i] for i in by[rows].tolist()], key[2, rows], block[rows], (key[0] != key[1])[rows], threshold)
+            links, least = meet_small(values[by[rows]], group, copies[rows], [lists[i] for i in by[rows].tolist()], key[2, rows], block[rows], (key[0] != key[1])[rows], threshold)
             some = np.flatnonzero((least != np.arange(len(rows))) | (links > 0))
             yield row(rows[some], links[some], rows[least[some]])
 
@@ -255,5 +257,14 @@ def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFra
     return out.union(alone).withColumn("kept", F.col("vec_id") == F.col("component_id"))
 
 
+ORACLE = """
+WITH RECURSIVE v AS (SELECT row_number() OVER () AS row, vec_id, label, list_transform(embedding, lambda x: CAST(x AS DOUBLE)) AS e, coalesce(label IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0, false) AS valid FROM embeddings),
+l AS (SELECT a.row AS a, b.row AS b, a.vec_id AS va, b.vec_id AS vb FROM v a JOIN v b ON a.label = b.label AND a.row <> b.row AND len(a.e) = len(b.e) AND a.valid AND b.valid WHERE list_cosine_similarity(a.e, b.e) >= 0.93),
+reach AS (SELECT row AS a, row AS b FROM v UNION SELECT r.a, l.b FROM reach r JOIN l ON r.b = l.a),
+c AS (SELECT a, min(vec_id) AS component_id FROM reach JOIN v ON v.row = reach.b GROUP BY 1)
+SELECT vec_id, (SELECT count(*) FROM l WHERE l.a = v.row) AS n_links, component_id, vec_id = component_id AS kept FROM v JOIN c ON c.a = v.row
+"""
+
+
 def op7_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings"))

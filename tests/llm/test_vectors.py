@@ -48,6 +48,14 @@ def table(spark):
     return spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
 
 
+def test_very_small_and_large_vectors(spark):
+    """Squares that leave the range of doubles change no cosine."""
+    rows = [(k, [x * s for x in v], 1) for k, (v, s) in enumerate([([1.0, 0.0, 0.2], 1e-170), ([1.0, 0.05, 0.2], 1e-170), ([0.0, 1.0, 0.0], 1e-170), ([1.0, 0.0, 0.2], 1e200), ([0.0, 1.0, 0.0], 1e250), ([0.0, 0.0, -1.0], 1.0)])]
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in vectors.near_duplicates(table).collect()}
+    assert got == {0: (2, 0), 1: (2, 0), 2: (1, 2), 3: (2, 0), 4: (1, 2), 5: (0, 5)}
+
+
 def test_links(spark, table, sf_dir):
     for rows, block, small in ((table, 1024, 24), (table, 3, 24), (table, 1024, 1), (spark.read.parquet(f"{sf_dir}/embeddings.parquet"), 1024, 24)):
         vectors.BLOCK, vectors.SMALL = block, small
