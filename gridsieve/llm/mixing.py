@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table, text_of, word_count
+from .common import stored, table, text_of, word_count
 
 WEIGHTS, BUDGET, MAX_EPOCHS, SEED = (5, 2, 1), 1.5, 2, "mix-1"
 #: Documents aimed at in each slice of a source, and the most sources that are broadcast.
@@ -57,7 +57,7 @@ def water_filling(sources: DataFrame, weights=WEIGHTS, budget: float = BUDGET, m
 
 def plan_mix(docs: DataFrame, seed: str = SEED, weights=WEIGHTS, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS) -> DataFrame:
     """Per document: size, source_size, target, whole (full passes) and part (words of one more)."""
-    rows = docs.select("doc_id", "source", word_count(text_of()).alias("size"))
+    rows = stored(docs.select("doc_id", "source", word_count(text_of()).alias("size")), "sizes")  # words are counted once
     targets = water_filling(source_sizes(rows, F.col("size")), weights, budget, max_epochs)
     targets = targets.withColumn("_name", F.struct(F.col("source").isNull(), F.coalesce("source", F.lit(""))))
     if targets.count() <= MOST_BROADCAST:

@@ -25,4 +25,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_mixing": mixing.ORACLE}
+    return {"op1_secrets": secrets.ORACLE, "op2_warc": warc.ORACLE, "op6_jaccard": jaccard.ORACLE, "op7_vectors": vectors.ORACLE, "op8_mixing": mixing.ORACLE}
