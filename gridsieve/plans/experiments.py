@@ -120,8 +120,8 @@ def store_of(spark, d, name="uni50", where="true"):
     return blockstore.load(keys(spark, d, name).where(spark_text(where)).select("k"), RUNS, BLOCK, SK, keys_per_piece=SS)
 
 
-def io_rows(store, qs, kinds=ARMS, visible=None):
-    return blockstore.io_table(store, qs, kinds, visible)
+def io_rows(store, qs, kinds=ARMS, visible=None, by=()):
+    return blockstore.io_table(store, qs, kinds, visible, by=by)
 
 
 EMPTY_WIDTHS = [1, 16, 64, 256]
@@ -215,9 +215,10 @@ W11 = [(g, " UNION ALL ".join(near_sql(g, w, i) for i, w in enumerate((1, 16, 64
 def w11_store_correlated(spark, d):
     ranked, store, m, parts = model.rank_keys(keys(spark, d, "uni50")), store_of(spark, d), workload.count_of(spark, d, None), []
     for g, _ in W11:
-        qs = [workload.correlated(ranked, m, w, int(42 * (1 - g))).withColumn("qid", F.col("qid") * 3 + i) for i, w in enumerate((1, 16, 64))]
-        parts.append(io_rows(store, reduce(DataFrame.union, qs)).select(F.lit(g).alias("degree"), "*"))
-    return reduce(DataFrame.union, parts)
+        for w in (1, 16, 64):
+            qs = workload.correlated(ranked, m, w, int(42 * (1 - g)))
+            parts.append(qs.select((F.col("qid") * 9 + len(parts)).alias("qid"), F.lit(g).alias("degree"), "width", "p", "q"))
+    return io_rows(store, reduce(DataFrame.union, parts), by=("degree",))
 
 
 def mixed_share(e):
@@ -235,9 +236,8 @@ def w12_store_empty_share(spark, d):
     for e in range(1, 11):
         ids = spark.range(workload.count_of(spark, d, None)).crossJoin(n).withColumn("rk", F.expr(mix("id", 70)) % F.col("_n")).join(ranked.drop("n"), "rk")  # n is one row
         p = F.when(F.col("id") % 10 < e, F.expr(o.uniform50("id", 9))).otherwise(F.col("k") - 3)
-        qs = ids.select(F.col("id").alias("qid"), F.lit(16).cast("long").alias("width"), p.alias("p"), (p + 16).alias("q"))
-        parts.append(io_rows(store, qs, SHARED).select(F.lit(e * 10).alias("empty_pct"), "*"))
-    return reduce(DataFrame.union, parts)
+        parts.append(ids.select((F.col("id") * 10 + len(parts)).alias("qid"), F.lit(e * 10).alias("empty_pct"), F.lit(16).cast("long").alias("width"), p.alias("p"), (p + 16).alias("q")))
+    return io_rows(store, reduce(DataFrame.union, parts), SHARED, by=("empty_pct",))
 
 
 WIDER = [10**i for i in range(3, 11)]

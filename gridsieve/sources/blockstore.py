@@ -99,26 +99,28 @@ def io_count(store: BlockStore, queries: DataFrame, kind: str) -> DataFrame:
     return total.join(reads, "width", "left").select(F.lit(kind).alias("kind"), "width", "queries", F.coalesce("reads", F.lit(0)).alias("reads"))
 
 
-def io_table(store: BlockStore, queries: DataFrame, kinds: tuple[str, ...], visible=None, io_us: float = 100.0, probe_us: float = 1.0) -> DataFrame:
-    """Per kind of filter and width: queries, probes of filters, block reads, reads needed, the rate of empty blocks read, and cost.
+def io_table(store: BlockStore, queries: DataFrame, kinds: tuple[str, ...], visible=None, io_us: float = 100.0, probe_us: float = 1.0, by: tuple[str, ...] = ()) -> DataFrame:
+    """Per kind of filter, width and columns ``by``: queries, probes of filters, block reads, reads needed, the rate of empty blocks read, and cost.
 
-    Fences are met, and the truth of every block taken, once for all kinds. visible(rows) may leave out blocks that a query can't see yet.
+    Fences are met, and the truth of every block taken, once for all kinds; each kind's filters are built once, so runs that share a store
+    belong in one call, told apart by a column. visible(rows) may leave out blocks that a query can't see yet.
     """
-    queries = stored(queries.select("qid", "width", "p", "q", *[c for c in queries.columns if c == "batch"]), "reads")
+    of = [*by, "width"]
+    queries = stored(queries.select("qid", *of, "p", "q", *[c for c in queries.columns if c == "batch"]), "reads")
     rows = fenced(store, queries)
     rows = rows.where(visible) if visible is not None else rows
     rows = stored(exact_truth(rows, store.data.select("filter_id", "k").distinct()), "fenced")
-    total = queries.groupBy("width").agg(F.count(F.lit(1)).alias("queries"))
+    total = queries.groupBy(*of).agg(F.count(F.lit(1)).alias("queries"))
     blocks = store.catalog.count()
     out = []
     for kind in kinds:
         if kind == "none":
-            per = total.select("width", F.lit(0).cast("long").alias("probes"), (F.col("queries") * blocks).alias("reads"), F.lit(0).cast("long").alias("needed"), F.lit(None).cast("double").alias("fpr"))
+            per = total.select(*of, F.lit(0).cast("long").alias("probes"), (F.col("queries") * blocks).alias("reads"), F.lit(0).cast("long").alias("needed"), F.lit(None).cast("double").alias("fpr"))
         else:
             false = F.col("maybe") & ~F.col("truth")
-            per = answered(store, rows, kind).groupBy("width").agg(F.count(F.lit(1)).alias("probes"), F.count_if("maybe").alias("reads"), F.count_if("truth").alias("needed"), F.round(F.count_if(false) / F.nullif(F.count_if(~F.col("truth")), F.lit(0)), 9).alias("fpr"))
+            per = answered(store, rows, kind).groupBy(*of).agg(F.count(F.lit(1)).alias("probes"), F.count_if("maybe").alias("reads"), F.count_if("truth").alias("needed"), F.round(F.count_if(false) / F.nullif(F.count_if(~F.col("truth")), F.lit(0)), 9).alias("fpr"))
         zero = lambda c: F.coalesce(c, F.lit(0)).cast("long").alias(c)
-        part = total.join(per, "width", "left").select(F.lit(kind).alias("kind"), "width", "queries", zero("probes"), zero("reads"), zero("needed"), "fpr")
+        part = total.join(per, of, "left").select(*by, F.lit(kind).alias("kind"), "width", "queries", zero("probes"), zero("reads"), zero("needed"), "fpr")
         out.append(part.withColumn("cost_ms", F.round(F.col("reads") * (io_us / 1000) + F.col("probes") * (probe_us / 1000), 6)))
     return reduce(DataFrame.union, out)
 
