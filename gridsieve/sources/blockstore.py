@@ -81,10 +81,10 @@ def guarded(store: BlockStore, queries: DataFrame, kind: str = "grid") -> DataFr
     return answered(store, fenced(store, queries), kind)
 
 
-def range_read(store: BlockStore, queries: DataFrame, kind: str = "grid") -> DataFrame:
-    """The stored rows in each query's range, read from surviving blocks only: qid and the data's columns."""
+def range_read(store: BlockStore, queries: DataFrame, kind: str = "grid", keep: tuple[str, ...] = ()) -> DataFrame:
+    """The stored rows in each query's range, read from surviving blocks only: qid, the data's columns, and those of a block named in keep."""
     hit = guarded(store, queries, kind).where("maybe").select("qid", "p", "q", "filter_id")
-    return hit.join(store.data, "filter_id").where((F.col("k") >= F.col("p")) & (F.col("k") <= F.col("q"))).drop("p", "q", "filter_id", "run", "block_id")
+    return hit.join(store.data, "filter_id").where((F.col("k") >= F.col("p")) & (F.col("k") <= F.col("q"))).drop("p", "q", *[c for c in ("filter_id", "run", "block_id") if c not in keep])
 
 
 def io_count(store: BlockStore, queries: DataFrame, kind: str) -> DataFrame:
