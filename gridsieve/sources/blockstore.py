@@ -70,7 +70,7 @@ def answered(store: BlockStore, rows: DataFrame, kind: str, bits: int = 4, split
     if kind == "trie":
         return trie_range.probe(trie_range.build(keys, "real", bits), rows, "real", bits)
     if kind == "ladder":
-        return bloom_ladder.probe(stored(bloom_ladder.build(keys, list(split)), "ladder"), rows, list(split))
+        return bloom_ladder.answer(keys, rows, list(split))
     if kind == "grid":
         return probe.probe(store.grid, rows, "arrow")
     raise ValueError(f"no filters of kind {kind!r}")
@@ -109,7 +109,8 @@ def io_table(store: BlockStore, queries: DataFrame, kinds: tuple[str, ...], visi
     queries = stored(queries.select("qid", *of, "p", "q", *[c for c in queries.columns if c == "batch"]), "reads")
     rows = fenced(store, queries)
     rows = rows.where(visible) if visible is not None else rows
-    rows = stored(exact_truth(rows, store.data.select("filter_id", "k").distinct()), "fenced")
+    rows = exact_truth(rows, store.data.select("filter_id", "k").distinct()).sortWithinPartitions("filter_id")  # a batch of rows then meets few filters
+    rows = stored(rows, "fenced")
     total = queries.groupBy(*of).agg(F.count(F.lit(1)).alias("queries"))
     blocks = store.catalog.count()
     out = []
