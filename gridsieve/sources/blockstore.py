@@ -22,6 +22,8 @@ from .tables import shared_path, stored
 
 #: Bits per key of a ladder's levels where none are given: 14 together.
 SPLIT = (11.2, 0.0, 0.0, 0.0, 2.8)
+#: A trie's suffix bits where none are given.
+TRIE_BITS = 4
 RUN = mix("(k % 2147483647)", 91)
 
 
@@ -62,7 +64,7 @@ def fenced(store: BlockStore, queries: DataFrame) -> DataFrame:
     return probe.candidates(queries, fences).drop("lo", "hi")
 
 
-def answered(store: BlockStore, rows: DataFrame, kind: str, bits: int = 4, split: tuple[float, ...] = SPLIT) -> DataFrame:
+def answered(store: BlockStore, rows: DataFrame, kind: str, bits: int = TRIE_BITS, split: tuple[float, ...] = SPLIT) -> DataFrame:
     """rows of ``fenced`` with maybe, by the blocks' filters of one kind: grid, trie (suffix bits), ladder (bits per level) or fence."""
     keys = store.data.select("filter_id", "k").distinct()
     if kind == "fence":
@@ -109,7 +111,10 @@ def io_table(store: BlockStore, queries: DataFrame, kinds: tuple[str, ...], visi
     queries = stored(queries.select("qid", *of, "p", "q", *[c for c in queries.columns if c == "batch"]), "reads")
     rows = fenced(store, queries)
     rows = rows.where(visible) if visible is not None else rows
-    rows = exact_truth(rows, store.data.select("filter_id", "k").distinct()).sortWithinPartitions("filter_id")  # a batch of rows then meets few filters
+    keys = store.data.select("filter_id", "k").distinct()
+    # The as-of lookup of the truth answers for tries as well.
+    rows = trie_range.probe_suffixes(stored(trie_range.depths(keys), "trie"), rows, [TRIE_BITS], truth=True) if "trie" in kinds else exact_truth(rows, keys)
+    rows = rows.sortWithinPartitions("filter_id")  # a batch of rows then meets few filters
     rows = stored(rows, "fenced")
     total = queries.groupBy(*of).agg(F.count(F.lit(1)).alias("queries"))
     blocks = store.catalog.count()
@@ -119,7 +124,8 @@ def io_table(store: BlockStore, queries: DataFrame, kinds: tuple[str, ...], visi
             per = total.select(*of, F.lit(0).cast("long").alias("probes"), (F.col("queries") * blocks).alias("reads"), F.lit(0).cast("long").alias("needed"), F.lit(None).cast("double").alias("fpr"))
         else:
             false = F.col("maybe") & ~F.col("truth")
-            per = answered(store, rows, kind).groupBy(*of).agg(F.count(F.lit(1)).alias("probes"), F.count_if("maybe").alias("reads"), F.count_if("truth").alias("needed"), F.round(F.count_if(false) / F.nullif(F.count_if(~F.col("truth")), F.lit(0)), 9).alias("fpr"))
+            per = rows.withColumn("maybe", F.col("maybe_0")) if kind == "trie" else answered(store, rows, kind)
+            per = per.groupBy(*of).agg(F.count(F.lit(1)).alias("probes"), F.count_if("maybe").alias("reads"), F.count_if("truth").alias("needed"), F.round(F.count_if(false) / F.nullif(F.count_if(~F.col("truth")), F.lit(0)), 9).alias("fpr"))
         zero = lambda c: F.coalesce(c, F.lit(0)).cast("long").alias(c)
         part = total.join(per, of, "left").select(*by, F.lit(kind).alias("kind"), "width", "queries", zero("probes"), zero("reads"), zero("needed"), "fpr")
         out.append(part.withColumn("cost_ms", F.round(F.col("reads") * (io_us / 1000) + F.col("probes") * (probe_us / 1000), 6)))
